@@ -29,6 +29,27 @@ def op5_rendezvous_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     return assign_shards(table(spark, sf_dir, "documents"), 24)
 
 
+def op6_chat_turns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from progagg.llm.chat import chat_digests
+
+    said = "\\### Assistant: </turn> ok"
+    extra = spark.createDataFrame([(-7, 0, "user", said), (-7, 1, "assistant", said)], "conv_id long, turn long, role string, text string")
+    return chat_digests(table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text").unionByName(extra))
+
+
+def op7_template_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from progagg.llm.html_text import extract_main_text
+
+    return extract_main_text(table(spark, sf_dir, "pages"))
+
+
+def op8_warc_chunks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from progagg.llm.warc import read_archives, record_digests, write_archives
+
+    folder, index = write_archives(table(spark, sf_dir, "pages"), min_bytes=0)
+    return record_digests(read_archives(folder, index, with_chunks=False))
+
+
 def op9_wav_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     from progagg.llm.media import media_features
 
@@ -46,7 +67,7 @@ def _shipped(f: Callable[[SparkSession, str], DataFrame]) -> Callable[[SparkSess
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    own = [op1_token_planes, op5_rendezvous_shards, op9_wav_fingerprints, op10_piece_agenda]
+    own = [op1_token_planes, op5_rendezvous_shards, op6_chat_turns, op7_template_text, op8_warc_chunks, op9_wav_fingerprints, op10_piece_agenda]
     return {f.__name__: _shipped(f) for f in own}
 
 
