@@ -23,6 +23,12 @@ def op1_token_planes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return read_token_files(folder, index)
 
 
+def op3_window_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from progagg.llm.decontaminate import contamination
+
+    return contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op5_rendezvous_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     from progagg.llm.sharding import assign_shards
 
@@ -67,9 +73,32 @@ def _shipped(f: Callable[[SparkSession, str], DataFrame]) -> Callable[[SparkSess
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    own = [op1_token_planes, op5_rendezvous_shards, op6_chat_turns, op7_template_text, op8_warc_chunks, op9_wav_fingerprints, op10_piece_agenda]
+    own = [op1_token_planes, op3_window_decontamination, op5_rendezvous_shards, op6_chat_turns, op7_template_text, op8_warc_chunks, op9_wav_fingerprints, op10_piece_agenda]
     return {f.__name__: _shipped(f) for f in own}
 
 
+_CHAT_SQL = r"""
+with t as (
+    select conv_id, turn, coalesce(role, '') as role, coalesce(text, '') as text from conversations
+    union all select -7, 0, 'user', '\### Assistant: </turn> ok'
+    union all select -7, 1, 'assistant', '\### Assistant: </turn> ok'
+), o as (
+    select *, lag(role) over (partition by conv_id order by turn nulls first, role, text) as before,
+           row_number() over (partition by conv_id order by turn nulls first, role, text) as k from t
+), e as (
+    select *, length(role) + length(role) - length(replace(replace(replace(role, chr(92), ''), '<', ''), '>', ''))
+           + length(text) + length(text) - length(replace(replace(replace(text, chr(92), ''), '<', ''), '>', '')) + 7 as chars from o
+)
+select conv_id, cast(count(*) as bigint) as n_turns,
+       sha256(string_agg(role || chr(10) || text || chr(10), '' order by k)) as turns_sha256,
+       cast(coalesce(sum(length(text)) filter (role = 'assistant'), 0) as bigint) as loss_chars,
+       sha256(coalesce(string_agg(text, '' order by k) filter (role = 'assistant'), '')) as loss_sha256,
+       cast(sum(chars) + 8 * count(*) filter (k = 1 or role <> before) as bigint) as formatted_chars
+from e group by conv_id
+"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {}
+    from progagg.llm import decontaminate
+
+    return {"op3_window_decontamination": decontaminate.ORACLE_SQL, "op6_chat_turns": _CHAT_SQL}
