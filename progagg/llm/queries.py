@@ -23,6 +23,12 @@ def op1_token_planes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return read_token_files(folder, index)
 
 
+def op2_parity_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from progagg.llm.jaccard_join import similarity_components
+
+    return similarity_components(table(spark, sf_dir, "documents"))
+
+
 def op3_window_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     from progagg.llm.decontaminate import contamination
 
@@ -73,7 +79,7 @@ def _shipped(f: Callable[[SparkSession, str], DataFrame]) -> Callable[[SparkSess
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    own = [op1_token_planes, op3_window_decontamination, op5_rendezvous_shards, op6_chat_turns, op7_template_text, op8_warc_chunks, op9_wav_fingerprints, op10_piece_agenda]
+    own = [op1_token_planes, op2_parity_join, op3_window_decontamination, op5_rendezvous_shards, op6_chat_turns, op7_template_text, op8_warc_chunks, op9_wav_fingerprints, op10_piece_agenda]
     return {f.__name__: _shipped(f) for f in own}
 
 
