@@ -35,6 +35,13 @@ def op3_window_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
+def op4_cotrained_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from progagg.llm.quality import score_documents, train
+
+    docs = table(spark, sf_dir, "documents")
+    return score_documents(docs, train(docs, table(spark, sf_dir, "labels")))
+
+
 def op5_rendezvous_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     from progagg.llm.sharding import assign_shards
 
@@ -79,7 +86,7 @@ def _shipped(f: Callable[[SparkSession, str], DataFrame]) -> Callable[[SparkSess
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    own = [op1_token_planes, op2_parity_join, op3_window_decontamination, op5_rendezvous_shards, op6_chat_turns, op7_template_text, op8_warc_chunks, op9_wav_fingerprints, op10_piece_agenda]
+    own = [op1_token_planes, op2_parity_join, op3_window_decontamination, op4_cotrained_quality, op5_rendezvous_shards, op6_chat_turns, op7_template_text, op8_warc_chunks, op9_wav_fingerprints, op10_piece_agenda]
     return {f.__name__: _shipped(f) for f in own}
 
 

@@ -74,16 +74,9 @@ def words(data: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return np.concatenate(starts), np.concatenate(hashes)
 
 
-def shingle_sets(offsets: np.ndarray, data: np.ndarray, n_words: int = WORDS) -> list[np.ndarray]:
-    """Sorted distinct shingle hashes of each text; text k is data[offsets[k]:offsets[k + 1]].
-
-    Texts of fewer words have their whole sequence as one shingle; texts
-    without words have none.
-    """
-    step = _STEP if n_words <= len(_STEP) else [*(mix(np.arange(1, n_words + 1, dtype=_U)) | _U(1))]
-    out: list[np.ndarray] = []
+def word_blocks(offsets: np.ndarray, data: np.ndarray):
+    """(hashes, bounds) of consecutive texts' words; text k is data[offsets[k]:offsets[k + 1]], its words hashes[bounds[k]:bounds[k + 1]]."""
     k, n = 0, len(offsets) - 1
-    empty = np.empty(0, _U)
     while k < n:
         last = max(k + 1, int(np.searchsorted(offsets, offsets[k] + BLOCK_BYTES // 2, "right")) - 1)
         last = min(last, n)
@@ -94,7 +87,20 @@ def shingle_sets(offsets: np.ndarray, data: np.ndarray, n_words: int = WORDS) ->
         for a, b, c in zip(at.tolist(), offsets[k:last].tolist(), offsets[k + 1 : last + 1].tolist()):
             own[a : a + c - b] = data[b:c]
         start, h = words(own)
-        bound = np.append(np.searchsorted(start, at), len(h)).tolist()
+        yield h, np.append(np.searchsorted(start, at), len(h)).tolist()
+        k = last
+
+
+def shingle_sets(offsets: np.ndarray, data: np.ndarray, n_words: int = WORDS) -> list[np.ndarray]:
+    """Sorted distinct shingle hashes of each text.
+
+    Texts of fewer words have their whole sequence as one shingle; texts
+    without words have none.
+    """
+    step = _STEP if n_words <= len(_STEP) else [*(mix(np.arange(1, n_words + 1, dtype=_U)) | _U(1))]
+    out: list[np.ndarray] = []
+    empty = np.empty(0, _U)
+    for h, bound in word_blocks(offsets, data):
         wide = len(h) - n_words + 1
         if wide > 0:
             s = h[:wide] * step[0]
@@ -114,18 +120,22 @@ def shingle_sets(offsets: np.ndarray, data: np.ndarray, n_words: int = WORDS) ->
                 out.append(x)
             else:
                 out.append(empty)
-        k = last
     return out
 
 
-def arrow_sets(column, n_words: int = WORDS) -> list[np.ndarray]:
-    """Shingle sets of an Arrow string column without nulls."""
+def arrow_buffers(column) -> tuple[np.ndarray, np.ndarray]:
+    """(offsets, bytes) of an Arrow string column without nulls."""
     import pyarrow as pa
 
     column = column.cast(pa.large_string())
     _, offsets, data = column.buffers()
     off = np.frombuffer(offsets, np.int64)[column.offset : column.offset + len(column) + 1]
-    return shingle_sets(off, np.frombuffer(data, np.uint8) if data is not None else np.empty(0, np.uint8), n_words)
+    return off, np.frombuffer(data, np.uint8) if data is not None else np.empty(0, np.uint8)
+
+
+def arrow_sets(column, n_words: int = WORDS) -> list[np.ndarray]:
+    """Shingle sets of an Arrow string column without nulls."""
+    return shingle_sets(*arrow_buffers(column), n_words)
 
 
 def most_difference(a: int, b: int, num: int, den: int) -> int:
