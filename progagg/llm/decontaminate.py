@@ -11,7 +11,8 @@ SET_BYTES = 16 << 20
 
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 _BREAKS = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
-_LETTERS = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
+_RAW_BREAKS = r"[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"  # of text that still has capitals
+_RAW_WORDS = r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
 
 
 def words_of(text: Column) -> Column:
@@ -94,7 +95,11 @@ def _scanned(docs: DataFrame, tests: TestWindows) -> DataFrame:
     if tests.small:
         hits = base.select("nth", "doc_id", F.size("words").alias("n_words"), hit_windows("words", tests).alias("hits"))
         return hits.select("nth", "doc_id", "n_words", F.size(hit_words(F.col("hits"))).alias("n_hit"), F.array_distinct(F.transform("hits", lambda h: h["w"])).alias("ws"))
-    every = F.concat(*[F.transform(windows_at(F.col("words"), n), lambda w, i, n=n: F.struct((i + 1).alias("pos"), F.lit(n).alias("len"), w.alias("w"))) for n in tests.lengths])
+
+    def placed(n: int) -> Column:
+        return F.transform(windows_at(F.col("words"), n), lambda w, i: F.struct((i + 1).alias("pos"), F.lit(n).alias("len"), w.alias("w")))
+
+    every = F.concat(*[placed(n) for n in tests.lengths])
     each = base.select("nth", F.explode(every).alias("h")).select("nth", "h.*")
     met = each.join(tests.table.select("w", "len").distinct(), ["w", "len"], "left_semi")
     rows = met.groupBy("nth").agg(F.collect_list(F.struct("pos", "len", "w")).alias("hits"))
@@ -127,8 +132,9 @@ def remove_documents(docs: DataFrame, items: DataFrame, length: int = WINDOW, se
     """The rows without a hit, all columns kept; judged row by row, nothing is shuffled while the test set is small."""
     tests = TestWindows(items, length, set_bytes)
     if tests.small:
-        kept = docs.withColumn("_words", words_of(docs["text"]))
-        return kept.where(F.size(hit_windows("_words", tests)) == 0).select(*[docs[c] for c in docs.columns])
+        # the row number keeps the optimiser from moving the filter below the word list, which would split the text for every word
+        kept = docs.withColumns({"_words": words_of(docs["text"]), "_nth": F.monotonically_increasing_id()})
+        return kept.where((F.size(hit_windows("_words", tests)) == 0) & (F.col("_nth") >= 0)).select(*docs.columns)
     marked = docs.withColumn("_nth", F.monotonically_increasing_id())
     bad = _scanned(docs, tests).where("n_hit > 0").select(F.col("nth").alias("_nth"))
     return marked.join(bad, "_nth", "left_anti").select(*docs.columns)
@@ -141,7 +147,7 @@ def remove_spans(docs: DataFrame, items: DataFrame, length: int = WINDOW) -> Dat
         raise ValueError("the test windows are too large to cut spans row by row; remove documents instead")
     text = F.coalesce(docs["text"], F.lit(""))
     cut = docs.withColumn("_words", words_of(docs["text"])).withColumn("_hit", hit_words(hit_windows("_words", tests)))
-    cut = cut.withColumn("_seps", F.split(text, _LETTERS)).withColumn("_plain", F.array_remove(F.split(text, _BREAKS), ""))
+    cut = cut.withColumn("_seps", F.split(text, _RAW_WORDS)).withColumn("_plain", F.array_remove(F.split(text, _RAW_BREAKS), ""))
     pieces = F.expr("transform(_plain, (w, i) -> case when array_contains(_hit, i + 1) then case when array_contains(_hit, i) then '' else _seps[i] end else concat(_seps[i], w) end)")
     whole = F.concat(F.array_join(pieces, ""), F.coalesce(F.expr("_seps[size(_plain)]"), F.lit("")))
     return cut.withColumn("_new", F.when(F.size("_hit") == 0, docs["text"]).otherwise(whole)).select(*[F.col("_new").alias("text") if c == "text" else F.col(c) for c in docs.columns])
