@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 from dataclasses import dataclass
+from math import ceil, exp, factorial
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -117,8 +118,6 @@ def second_phase(rows: DataFrame, opts: TwoPhase, role: str) -> DataFrame:
         return rows.where(hash_below(f"{opts.seeds[2]}:{role}", opts.f2, "rid")).withColumn("w", F.lit(1))
     if opts.draw == "poisson":
         u = hash_number(digest) / F.lit(2.0**32)
-        from math import exp, factorial
-
         cdf = [sum(exp(-opts.f2) * opts.f2**i / factorial(i) for i in range(k + 1)) for k in range(8)]
         return rows.withColumn("w", sum((F.when(u >= c, 1).otherwise(0) for c in cdf), F.lit(0))).where("w > 0")
     cell = ["block_id", "h"] if opts.draw == "proportional" else ["h"]
@@ -295,9 +294,9 @@ def progressive_join(q: JoinQuery, schedule: Schedule = Schedule(every=10), opts
         raise ValueError("a curve takes product weights and nested draws")
     rank_r, rank_s, big_r, big_s = _ranked(q, opts)
     r, s = join_sides(q, opts)
-    steps = len(schedule.counts(100 * 100))
-    by_share = [c / (100 * 100) for c in schedule.counts(100 * 100)]
-    at_r, at_s = ([max(1, -(-round(n * f * 10000) // 10000)) for f in by_share] for n in (big_r, big_s))
+    shares = [c / 10_000 for c in schedule.counts(10_000)]  # of either side's blocks
+    steps = len(shares)
+    at_r, at_s = ([max(1, ceil(n * f - 1e-9)) for f in shares] for n in (big_r, big_s))
     stepped = []
     for rows, ranks, at, role in ((r, rank_r, at_r, "r"), (s, rank_s, at_s, "s")):
         one = first_phase(rows, ranks).withColumn("step", F.lit(1) + sum((F.when(F.col("rank") > c, 1).otherwise(0) for c in at[:-1]), F.lit(0)))

@@ -513,7 +513,7 @@ def join_curve(spark, d, m: int = 10, f2: float = 1.0) -> DataFrame:
 def _curve_join_sql(m: int) -> str:
     parts = []
     for k in range(1, 11):
-        share = f"greatest(1, (round(big * {k} / 10.0 * 10000) + 9999) // 10000)"
+        share = f"greatest(1, cast(ceil(big * {k} / 10.0 - 1e-9) as bigint))"
         parts.append(f"select {k} as step, lang10, n_units, estimate from ({sql.join_sql(_LEFT, _RIGHT, 'u', m, (share, share), 'lang10')})")
     return " union all ".join(parts)
 
