@@ -272,13 +272,14 @@ def join_estimate_at(q: JoinQuery, fraction: float | tuple[int, int], opts: TwoP
     r2, s2 = second_phase(r1, opts, "r"), second_phase(s1, opts, "s")
     stats = stratum_stats_pairs(r2, s2, q) if pairs else stratum_stats_factorised(r2, s2, q)
     sizes = stratum_sizes(r1, r2, "r").join(stratum_sizes(s1, s2, "s"), "h")
-    if opts.weight == "ratio_known_n":
-        pop = r.where("k is not null").count() * s.where("k is not null").count()
-        every = Window.partitionBy(F.lit(1))
-        sizes = sizes.withColumn("pop", F.lit(float(pop))).withColumn("cross_all", F.sum(F.col("n1r").cast("double") * F.col("n1s")).over(every))
-    elif opts.weight == "known":
+    if opts.weight != "product":
         whole = r.groupBy("h").agg(F.count(F.lit(1)).alias("wr")).join(s.groupBy("h").agg(F.count(F.lit(1)).alias("ws")), "h")
-        sizes = sizes.join(whole.select("h", (F.col("wr").cast("double") * F.col("ws")).alias("pop_h")), "h")
+        whole = whole.select("h", (F.col("wr").cast("double") * F.col("ws")).alias("pop_h"))
+        if opts.weight == "known":
+            sizes = sizes.join(whole, "h")
+        else:
+            every = Window.partitionBy(F.lit(1))  # strata, not rows
+            sizes = sizes.withColumn("cross_all", F.sum(F.col("n1r").cast("double") * F.col("n1s")).over(every)).crossJoin(whole.agg(F.sum("pop_h").alias("pop")))
     stats = stats.join(F.broadcast(sizes), "h").withColumn("fr", F.lit(n_r / big_r)).withColumn("fs", F.lit(n_s / big_s))
     closed = F.lit(n_r >= big_r and n_s >= big_s)
     return combine_strata(stats, q, opts, conf, [], closed)
