@@ -27,9 +27,9 @@ def o02_logical_blocks(spark, d):
     return rel.with_blocks(table(spark, d, "orders"), "o_orderkey", 150).groupBy("block_id").agg(F.count(F.lit(1)).alias("n"))
 
 
-@R.add("select l_orderkey, round(l_extendedprice * (1 - l_discount), 2) as net from lineitem where l_quantity > 45")
+@R.add("select l_orderkey, round(l_extendedprice * (1 - l_discount), 6) as net from lineitem where l_quantity > 45")
 def o10_computed_columns(spark, d):
-    return table(spark, d, "lineitem").where("l_quantity > 45").select("l_orderkey", F.round(F.expr("l_extendedprice * (1 - l_discount)"), 2).alias("net"))
+    return table(spark, d, "lineitem").where("l_quantity > 45").select("l_orderkey", F.round(F.expr("l_extendedprice * (1 - l_discount)"), 6).alias("net"))
 
 
 @R.add("select p_partkey from part where p_size between 10 and 20 and p_brand in ('Brand#11', 'Brand#12', 'Brand#21') and p_name like '%a%' and regexp_matches(p_type, '^[A-Z]') and p_retailprice is not null and p_brand is not distinct from p_brand")
@@ -214,16 +214,16 @@ def o53_moving(spark, d):
     return win.moving(e, ["user_id"], ["ts", "event_id"], 2, 0, {"mean3": F.avg("c")}).select("event_id", F.round("mean3", 6).alias("mean3"))
 
 
-@R.add("select event_id, count(*) over (partition by user_id order by epoch(ts) // 86400 range between 6 preceding and current row) as week from (select event_id, user_id, ts from events)")
+@R.add("select event_id, count(*) over (partition by user_id order by datediff('day', date '1970-01-01', cast(ts as date)) range between 6 preceding and current row) as week from (select event_id, user_id, ts from events)")
 def o54_range_frame(spark, d):
     e = table(spark, d, "events").withColumn("day", F.datediff(F.to_date("ts"), F.lit("1970-01-01").cast("date")))
     return win.range_frame(e, ["user_id"], "day", -6, 0, {"week": F.count(F.lit(1))}).select("event_id", "week")
 
 
-@R.add("select event_id, round(var_samp(cast(round(value * 100) as bigint)) over (partition by user_id order by ts, event_id rows between unbounded preceding and current row), 2) as v from events")
+@R.add("select event_id, round(var_samp(cast(round(value * 100) as bigint)) over (partition by user_id order by ts, event_id rows between unbounded preceding and current row), 4) as v from events")
 def o55_running_variance(spark, d):
     e = table(spark, d, "events").withColumn("c", F.round(F.col("value") * 100).cast("bigint"))
-    return win.running(e, ["user_id"], ["ts", "event_id"], {"v": F.var_samp("c")}).select("event_id", F.round("v", 2).alias("v"))
+    return win.running(e, ["user_id"], ["ts", "event_id"], {"v": F.var_samp("c")}).select("event_id", F.round("v", 4).alias("v"))
 
 
 # ---- order, limits, sets ------------------------------------------------------------------------
@@ -248,19 +248,19 @@ SCALARS = {
         "len": ("length(p_name)", "cast(length(p_name) as int)"), "rep": ("replace(p_name, 'a', 'b')",) * 2, "rx": ("regexp_extract(p_brand, '([0-9]+)', 1)",) * 2, "sp": ("element_at(split(p_brand, '#'), 2)", "split_part(p_brand, '#', 2)"), "h": ("md5(p_name)",) * 2,
     }),
     "o81_dates": ("orders", "o_orderkey", {
-        "m": ("cast(date_trunc('month', o_orderdate) as date)",) * 2, "y": ("year(o_orderdate)", "cast(year(o_orderdate) as int)"), "mo": ("month(o_orderdate)", "cast(month(o_orderdate) as int)"), "h": ("hour(o_orderdate)", "cast(hour(o_orderdate) as int)"),
-        "dow": ("dayofweek(o_orderdate)", "cast(dayofweek(o_orderdate) + 1 as int)"), "dd": ("datediff(o_orderdate, date'1992-01-01')", "cast(datediff('day', date '1992-01-01', cast(o_orderdate as date)) as int)"), "plus": ("cast(o_orderdate + interval 3 days as date)", "cast(o_orderdate + interval 3 day as date)"),
+        "m": ("cast(cast(date_trunc('month', o_orderdate) as date) as string)",) * 2, "y": ("year(o_orderdate)", "cast(year(o_orderdate) as int)"), "mo": ("month(o_orderdate)", "cast(month(o_orderdate) as int)"), "h": ("hour(o_orderdate)", "cast(hour(o_orderdate) as int)"),
+        "dow": ("dayofweek(o_orderdate)", "cast(dayofweek(o_orderdate) + 1 as int)"), "dd": ("datediff(o_orderdate, date'1992-01-01')", "cast(datediff('day', date '1992-01-01', cast(o_orderdate as date)) as int)"), "plus": ("cast(cast(o_orderdate + interval 3 days as date) as string)", "cast(cast(o_orderdate + interval 3 day as date) as varchar)"),
     }),
     "o82_math": ("part", "p_partkey", {
         "r": ("round(p_retailprice, 1)",) * 2, "f": ("cast(floor(p_retailprice) as bigint)",) * 2, "c": ("cast(ceil(p_retailprice) as bigint)",) * 2, "a": ("abs(p_size - 25)",) * 2, "s": ("round(sqrt(p_retailprice), 6)",) * 2, "p": ("power(p_size, 2)", "pow(p_size, 2)"),
         "l": ("round(ln(p_retailprice), 6)",) * 2, "e": ("round(exp(p_size / 10D), 4)", "round(exp(p_size / cast(10 as double)), 4)"), "pm": ("pmod(p_size - 25, 7)", "((p_size - 25) % 7 + 7) % 7"), "lo": ("least(p_size, 10)",) * 2, "hi": ("greatest(p_size, 10)",) * 2, "sg": ("cast(sign(p_size - 25) as int)",) * 2,
     }),
     "o83_arrays": ("embeddings", "vec_id", {
-        "n": ("size(embedding)", "cast(len(embedding) as int)"), "e1": ("element_at(embedding, 1)", "embedding[1]"), "sl": ("size(slice(embedding, 2, 3))", "cast(len(embedding[2:4]) as int)"), "tot": ("round(aggregate(embedding, 0D, (a, x) -> a + x), 4)", "round(list_sum(list_transform(embedding, x -> cast(x as double))), 4)"),
-        "big": ("size(filter(embedding, x -> x > 0))", "cast(len(list_filter(embedding, x -> x > 0)) as int)"), "has": ("array_contains(embedding, element_at(embedding, 2))", "list_contains(embedding, embedding[2])"), "top": ("element_at(sort_array(embedding, false), 1)", "list_reverse_sort(embedding)[1]"), "tw": ("round(element_at(transform(embedding, x -> cast(x as double) * 2), 1), 5)", "round(cast(embedding[1] as double) * 2, 5)"),
+        "n": ("size(embedding)", "cast(len(embedding) as int)"), "e1": ("element_at(embedding, 1)", "embedding[1]"), "sl": ("size(slice(embedding, 2, 3))", "cast(len(embedding[2:4]) as int)"), "tot": ("round(aggregate(embedding, 0D, (a, x) -> a + x), 4)", "round(list_sum(list_transform(embedding, lambda x: cast(x as double))), 4)"),
+        "big": ("size(filter(embedding, x -> x > 0))", "cast(len(list_filter(embedding, lambda x: x > 0)) as int)"), "has": ("array_contains(embedding, element_at(embedding, 2))", "list_contains(embedding, embedding[2])"), "top": ("element_at(sort_array(embedding, false), 1)", "list_reverse_sort(embedding)[1]"), "tw": ("round(element_at(transform(embedding, x -> cast(x as double) * 2), 1), 5)", "round(cast(embedding[1] as double) * 2, 5)"),
     }),
     "o85_json": ("events", "event_id", {"k": ("cast(get_json_object(props, '$.k') as bigint)", "cast(json_extract_string(props, '$.k') as bigint)"), "f": ("from_json(props, 'k bigint').k", "cast(json_extract(props, '$.k') as bigint)")}),
-    "o87_casts": ("orders", "o_orderkey", {"s": ("cast(o_orderkey as string)", "cast(o_orderkey as varchar)"), "b": ("cast(o_totalprice as bigint)", "cast(trunc(o_totalprice) as bigint)"), "d": ("cast(o_orderdate as date)",) * 2, "t": ("try_cast(o_orderpriority as int)", "try_cast(o_orderpriority as int)"), "q": ("cast(cast(o_totalprice as decimal(18,2)) as double)",) * 2}),
+    "o87_casts": ("orders", "o_orderkey", {"s": ("cast(o_orderkey as string)", "cast(o_orderkey as varchar)"), "b": ("cast(o_totalprice as bigint)", "cast(trunc(o_totalprice) as bigint)"), "d": ("cast(cast(o_orderdate as date) as string)",) * 2, "t": ("try_cast(o_orderpriority as int)", "try_cast(o_orderpriority as int)"), "q": ("cast(cast(o_totalprice as decimal(18,2)) as double)",) * 2}),
 }
 for _n, (_t, _k, _e) in SCALARS.items():
     R.put(

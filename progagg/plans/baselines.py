@@ -82,7 +82,7 @@ def ripple_reference(r: Sequence[tuple], s: Sequence[tuple], every: int = 1) ->
 def salted_join(big: DataFrame, small: DataFrame, key: str, salts: int = 16) -> DataFrame:
     """Inner join with a hot key spread over ``salts`` parts; the other side is repeated as often."""
     left = big.withColumn("_salt", F.pmod(F.xxhash64(*big.columns), F.lit(salts)))
-    right = small.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))).cast("bigint"))
+    right = small.withColumn("_salt", F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(salts - 1).cast("bigint"))))
     return left.join(right, [key, "_salt"]).drop("_salt")
 
 

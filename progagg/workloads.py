@@ -514,14 +514,14 @@ def _curve_join_sql(m: int) -> str:
     parts = []
     for k in range(1, 11):
         share = f"greatest(1, cast(ceil(big * {k} / 10.0 - 1e-9) as bigint))"
-        parts.append(f"select {k} as step, lang10, n_units, estimate from ({sql.join_sql(_LEFT, _RIGHT, 'u', m, (share, share), 'lang10')})")
+        parts.append(f"select {k} as step, lang10, n_units, estimate from ({sql.join_sql(_LEFT, _RIGHT, 'u', m, (share, share), 'lang10', digits=(6, 1))})")
     return " union all ".join(parts)
 
 
 for _m, _name in ((10, "w4_stratified_curve"), (1, "w4_unstratified_curve")):
     R.put(
         _name,
-        lambda spark, d, m=_m: join_curve(spark, d, m).select("step", "lang10", F.col("n_units").cast("bigint").alias("n_units"), F.round("estimate", 3).alias("estimate")),
+        lambda spark, d, m=_m: join_curve(spark, d, m).select("step", "lang10", F.col("n_units").cast("bigint").alias("n_units"), F.round("estimate", 6).alias("estimate")),
         _curve_join_sql(_m),
     )
 
