@@ -9,8 +9,9 @@
    sets themselves meet the threshold. Links give components.
 4. A group that still spans components may hide a link between two of its other
    members. Only such groups are compared member by member, in blocks, by their
-   sketches, and what passes is checked like the pairs before. So no link
-   between sets of different components is lost.
+   sketches: each member's nearest first, then, in what still spans components,
+   every pair. What passes is checked like the pairs before. So no link between
+   sets of different components is lost.
 """
 
 from __future__ import annotations
@@ -32,7 +33,7 @@ BROADCAST_IDS = 2_000_000
 BLOCK = 512
 ROWS_OUT = 200_000
 
-_SETS = "doc_id long, n_shingles long, f1 long, f2 long, sketch binary"
+_SETS = "doc_id long, n_shingles long, f1 long, f2 long, sketch binary, thin binary"
 _HOLDERS = "sig long, leader long, member long"
 
 
@@ -48,16 +49,18 @@ def _fingerprint(h: np.ndarray) -> tuple[int, int]:
 
 
 def set_table(docs: DataFrame, n_words: int = sh.WORDS) -> DataFrame:
-    """doc_id, set size, fingerprint and parity sketch of every row."""
+    """doc_id, set size, fingerprint, parity sketch and that sketch folded to a quarter, of every row."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             sets = sh.arrow_sets(b.column("text"), n_words)
             marks = [_fingerprint(h) for h in sets]
+            sketch = [sh.parity_sketch(h) for h in sets]
+            thin = [_folded(s, max(64, 2 * len(s))).tobytes() for s in sketch]
             yield pa.RecordBatch.from_arrays(
                 [b.column("doc_id").cast(pa.int64()), pa.array([len(h) for h in sets], pa.int64()), pa.array([m[0] for m in marks], pa.int64()),
-                 pa.array([m[1] for m in marks], pa.int64()), pa.array([sh.parity_sketch(h) for h in sets], pa.binary())],
-                names=["doc_id", "n_shingles", "f1", "f2", "sketch"],
+                 pa.array([m[1] for m in marks], pa.int64()), pa.array(sketch, pa.binary()), pa.array(thin, pa.binary())],
+                names=["doc_id", "n_shingles", "f1", "f2", "sketch", "thin"],
             )
 
     return _texts(docs).mapInArrow(run, _SETS)
@@ -190,60 +193,83 @@ def components(links: DataFrame, rounds: int = 60) -> DataFrame:
     raise RuntimeError("the components did not settle")
 
 
-def _unsettled(tied: DataFrame, reps: DataFrame, labels: DataFrame, failed: DataFrame) -> DataFrame:
-    """(sig, node, label): members, as class representatives, of groups of three or more that span components."""
+def _open_groups(tied: DataFrame, reps: DataFrame, failed: DataFrame) -> DataFrame:
+    """(sig, node): members, as class representatives, of the groups of three or more in which a pair failed."""
     open_sigs = tied.join(failed, ["leader", "member"]).select("sig").distinct()
     big = tied.join(open_sigs, "sig", "left_semi").groupBy("sig").count().where("count > 1").select("sig")
     held = tied.join(big, "sig", "left_semi")
     nodes = held.select("sig", F.explode(F.array("leader", "member")).alias("doc_id")).distinct()
     nodes = nodes.join(reps, "doc_id").select("sig", F.col("rep").alias("node")).distinct()
-    return nodes.join(labels, "node", "left").select("sig", "node", F.coalesce("label", "node").alias("label"))
+    # groups with the same members are compared once
+    shape = nodes.groupBy("sig").agg(F.count(F.lit(1)).alias("m"), F.bit_xor(F.xxhash64("node")).alias("x"), F.sum(F.shiftright(F.xxhash64("node", F.lit(1)), 24)).alias("y"))
+    return nodes.join(shape.where("m > 1").groupBy("m", "x", "y").agg(F.min("sig").alias("sig")).select("sig"), "sig", "left_semi")
 
 
-def _cross_pairs(members: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
-    """Pairs of one group and different components whose sketches allow a link.
+def _cross_pairs(groups: DataFrame, labels: DataFrame, sets: DataFrame, num: int, den: int, nearest: bool) -> DataFrame:
+    """Pairs of one group and different components whose folded sketches allow a link; with ``nearest`` each member's nearest only.
 
-    Groups with the same members are compared once. A group is cut into blocks
+    Only groups that span components are compared. A group is cut into blocks
     by id hash; each task compares two blocks, so none holds a whole large group.
     """
-    shape = members.groupBy("sig").agg(F.count(F.lit(1)).alias("m"), F.bit_xor(F.xxhash64("node")).alias("x"), F.sum(F.shiftright(F.xxhash64("node", F.lit(1)), 24)).alias("y"), F.countDistinct("label").alias("parts"))
-    once = shape.where("parts > 1").groupBy("m", "x", "y").agg(F.min("sig").alias("sig")).select("sig", F.ceil(F.col("m") / BLOCK).cast("int").alias("blocks"))
-    own = members.join(once, "sig").withColumn("own", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
-    ids = own.select(F.col("node").alias("doc_id")).distinct()
-    marks = _picked(sets.select("doc_id", "n_shingles", "sketch"), ids).withColumnRenamed("doc_id", "node")
+    members = groups.join(labels, "node", "left").select("sig", "node", F.coalesce("label", "node").alias("label"))
+    span = members.groupBy("sig").agg(F.count(F.lit(1)).alias("m"), F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo < hi")
+    own = members.join(span.select("sig", F.ceil(F.col("m") / BLOCK).cast("int").alias("blocks")), "sig").withColumn("own", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
+    marks = _picked(sets.select("doc_id", "n_shingles", "thin"), own.select(F.col("node").alias("doc_id")).distinct()).withColumnRenamed("doc_id", "node")
     spread = own.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select(
         "sig", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "node", "label"
     )
 
     def compare(key, part):
-        i, j = key[1].as_py(), key[2].as_py()
+        two_blocks = key[1].as_py() != key[2].as_py()
         node, label, size, block = (part.column(c).to_numpy() for c in ("node", "label", "n_shingles", "own"))
-        sketch = part.column("sketch").to_pylist()
-        at = np.argsort(size, kind="stable")
-        a_out, b_out = [], []
-        grid = {}
-        for bits in sorted({8 * len(s) for s in sketch}):
-            grid[bits] = np.stack([_folded(s, bits) if 8 * len(s) >= bits else np.zeros(bits // 8, np.uint8) for s in sketch])
-        own_bits = np.array([8 * len(s) for s in sketch])
-        for r in range(len(at)):
-            p = at[r]
-            rest = at[r + 1 :]
-            rest = rest[size[rest] * num <= size[p] * den]
-            rest = rest[label[rest] != label[p]]
-            if i != j:
-                rest = rest[block[rest] != block[p]]
-            if not len(rest):
-                continue
-            g = grid[own_bits[p]]  # sketches of larger sets are as long or longer
-            gap = np.bitwise_count(g[rest] ^ g[p]).sum(axis=1, dtype=np.int64)
-            near = rest[gap <= (size[rest] + size[p]) * (den - num) // (den + num)]
-            a_out.extend(np.minimum(node[near], node[p]).tolist())
-            b_out.extend(np.maximum(node[near], node[p]).tolist())
-        return pa.table({"a": pa.array(a_out, pa.int64()), "b": pa.array(b_out, pa.int64())})
+        a, b = _near_pairs(node, label, size, block if two_blocks else None, part.column("thin").to_pylist(), num, den, nearest)
+        return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
 
     return spread.join(marks, "node").groupBy("sig", "i", "j").applyInArrow(compare, "a long, b long").distinct()
 
 
+def _near_pairs(node, label, size, block, sketch: list[bytes], num: int, den: int, nearest: bool) -> tuple[list[int], list[int]]:
+    """Pairs (smaller, larger id) of one group across components, and across blocks if given, that the sketches allow."""
+    if len(node) < 2 or (label == label[0]).all():
+        return [], []
+    at = np.argsort(size, kind="stable")
+    node, label, size, sketch = node[at], label[at], size[at], [sketch[k] for k in at.tolist()]
+    block = None if block is None else block[at]
+    bits = [8 * len(s) for s in sketch]
+    grid: dict[int, np.ndarray] = {}
+    ends = np.searchsorted(size, size * den // num, "right")
+    best = {}
+    a_out: list[int] = []
+    b_out: list[int] = []
+    for p in range(len(node) - 1):
+        end = int(ends[p])
+        if end <= p + 1:
+            continue
+        rest = np.flatnonzero(label[p + 1 : end] != label[p]) + p + 1
+        if block is not None:
+            rest = rest[block[rest] != block[p]]
+        if not len(rest):
+            continue
+        if bits[p] not in grid:  # sketches of larger sets are as long or longer
+            grid[bits[p]] = np.stack([_folded(s, bits[p]) if 8 * len(s) >= bits[p] else np.zeros(bits[p] // 8, np.uint8) for s in sketch]).view(np.uint64)
+        g = grid[bits[p]]
+        gap = np.bitwise_count(g[rest] ^ g[p]).sum(axis=1, dtype=np.int64)
+        ok = gap <= (size[rest] + size[p]) * (den - num) // (den + num)
+        near, gap = rest[ok].tolist(), gap[ok].tolist()
+        if nearest:
+            for q, w in zip(near, gap):
+                for x, y in ((p, q), (q, p)):
+                    if x not in best or (w, node[y]) < best[x][:2]:
+                        best[x] = (w, node[y], y)
+        else:
+            a_out += [min(int(node[p]), int(node[q])) for q in near]
+            b_out += [max(int(node[p]), int(node[q])) for q in near]
+    for x, (_, _, y) in best.items():
+        a_out.append(min(int(node[x]), int(node[y])))
+        b_out.append(max(int(node[x]), int(node[y])))
+    return a_out, b_out
+
+
 def _folded(sketch: bytes, bits: int) -> np.ndarray:
     x = np.frombuffer(sketch, np.uint8)
     while 8 * len(x) > bits:
@@ -279,12 +305,20 @@ def similarity_components(docs: DataFrame, num: int = NUM, den: int = DEN, n_wor
 
     end = lambda x: labels.select(F.col("node").alias(x), F.col("label").alias(f"l{x}"))
     failed = mapped.join(end("a"), "a", "left").join(end("b"), "b", "left").where("coalesce(la, a) <> coalesce(lb, b)").select("leader", "member")
-    members = stored(_unsettled(tied, reps, labels, failed), "unsettled")
-    if members.limit(1).count():
-        more = stored(_cross_pairs(members, sets, num, den), "cross")
-        if more.limit(1).count():
-            found = _linked(docs, sets, more, num, den, n_words)
-            labels = components(links.unionByName(found))
+    groups = stored(_open_groups(tied, reps, failed), "open")
+    # nearest members first: they join most components, so that few pairs are left for the full comparison
+    tried = mapped.select("a", "b").distinct()
+    steps = [True, False]
+    while steps:
+        nearest = steps.pop(0)
+        more = stored(_cross_pairs(groups, labels, sets, num, den, nearest).join(tried, ["a", "b"], "left_anti"), "cross")
+        if more.limit(1).count() == 0:
+            steps = [False] if nearest else []
+            continue
+        found = stored(_linked(docs, sets, more, num, den, n_words), "links")
+        tried = tried.unionByName(more)
+        links = links.unionByName(found)
+        labels = components(links)
 
     named = reps.groupBy("doc_id").agg(F.min("rep").alias("rep")).join(labels.select(F.col("node").alias("rep"), "label"), "rep", "left")
     named = named.select("doc_id", F.coalesce("label", "rep").alias("component_id"))

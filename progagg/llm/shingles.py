@@ -163,8 +163,14 @@ def sketch_distance(a: bytes, b: bytes) -> int:
 
 
 def lanes_of(high: int) -> int:
-    """Number of lanes of the band of sizes (high / 2, high]: few shingles a lane, yet rarely fewer used lanes than differences."""
-    return {1: 1, 2: 1, 4: 1024, 8: 32, 16: 16, 32: 32}.get(high, high // 2)
+    """Number of lanes of the band of sizes (high / 2, high].
+
+    As few as can be, for lanes of many shingles tell sets apart best, yet so
+    many that a set rarely uses fewer lanes than two similar sets may differ in.
+    """
+    if high <= 64:
+        return {1: 1, 2: 1, 4: 1024, 8: 32, 16: 16, 32: 32, 64: 32}[high]
+    return 2 * high // 5 if high <= 256 else high // 3
 
 
 def lane_signatures(h: np.ndarray, g: np.ndarray, num: int, den: int) -> list[np.ndarray]:
@@ -172,10 +178,12 @@ def lane_signatures(h: np.ndarray, g: np.ndarray, num: int, den: int) -> list[np
 
     A band's lanes part the hash range; a lane's word is the XOR of its
     shingles' scrambled hashes ``g``. Sets at symmetric difference d differ in
-    at most d lanes. So the first d + 1 used lanes of either hold one that is
-    equal in both, d being the most that any partner in the band allows. A set
-    with fewer used lanes gives them all, and its unused ones among lanes 0 to
-    d, where two such sets must agree somewhere.
+    at most d lanes. Order all lane words in any fixed way: the first word that
+    two sets have in common is among the first d + 1 of either, d being the
+    most that any partner in the band allows. Words of many shingles come
+    first, for chance and shared passages rarely make those equal. A set with
+    fewer used lanes gives them all, and its unused ones among lanes 0 to d,
+    where two such sets must agree somewhere.
     """
     size = len(h)
     top = size * den // num
@@ -192,7 +200,8 @@ def lane_signatures(h: np.ndarray, g: np.ndarray, num: int, den: int) -> list[np
         used = lane[at]
         word = np.bitwise_xor.reduceat(g, at)
         if len(at) > d:
-            used, word = used[: d + 1], word[: d + 1]
+            first = np.lexsort((word, at - np.append(at[1:], size)))[: d + 1]
+            used, word = used[first], word[first]
         else:
             unused = np.setdiff1d(np.arange(d + 1, dtype=_U), used)
             used, word = np.concatenate((used, unused)), np.concatenate((word, np.zeros(len(unused), _U)))
