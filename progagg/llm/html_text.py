@@ -12,6 +12,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, LongType, StringType, StructField, StructType
 
+from progagg.llm.common import stored
+
 #: A subtree on at least so many pages of a host is part of its template.
 MIN_PAGES = 3
 
@@ -31,7 +33,7 @@ _P_ENDS = BLOCKS - {"td", "th", "tr", "tbody", "thead", "tfoot", "option", "optg
 
 
 class Node:
-    __slots__ = ("tag", "attrs", "kids", "junk")
+    __slots__ = ("tag", "attrs", "kids", "junk", "digest", "holds")
 
     def __init__(self, tag: str, attrs: str, junk: bool):
         self.tag, self.attrs, self.junk = tag, attrs, junk
@@ -118,18 +120,18 @@ def _close_implied(stack: list[Node], tag: str) -> None:
             return
 
 
-def _digest(node: Node) -> tuple[int, bool]:
-    """(hash of the subtree, whether it holds an article or main element)."""
+def _hash_subtrees(node: Node) -> None:
+    """Give every node below the hash of its subtree, and whether that holds an article or main element."""
     h, holds = hashlib.blake2b(digest_size=8), node.tag in MAIN
     h.update(f"<{node.tag} {node.attrs}>".encode("utf-8", "surrogatepass"))
     for kid in node.kids:
         if isinstance(kid, str):
             h.update(_SPACE.sub(" ", kid).encode("utf-8", "surrogatepass"))
         else:
-            own, inside = _digest(kid)
-            holds |= inside
-            h.update(own.to_bytes(8, "little", signed=True))
-    return int.from_bytes(h.digest(), "little", signed=True), holds
+            _hash_subtrees(kid)
+            holds |= kid.holds
+            h.update(kid.digest.to_bytes(8, "little", signed=True))
+    node.digest, node.holds = int.from_bytes(h.digest(), "little", signed=True), holds
 
 
 def _main_nodes(node: Node, found: list[Node]) -> None:
@@ -160,7 +162,7 @@ def _blocks(node: Node, path: tuple[int, ...], hashed: bool, out: list[tuple[str
             continue
         elif kid.tag in BLOCKS:
             flush()
-            _blocks(kid, (*path, _digest(kid)[0]) if hashed else path, hashed, out, held)
+            _blocks(kid, (*path, kid.digest) if hashed else path, hashed, out, held)
         elif kid.tag in VOID:
             held.append(" ")
         else:
@@ -177,77 +179,102 @@ def _inline(node: Node, path, hashed, out, held, flush) -> None:
             continue
         elif kid.tag in BLOCKS:
             flush()
-            _blocks(kid, (*path, _digest(kid)[0]) if hashed else path, hashed, out, held)
+            _blocks(kid, (*path, kid.digest) if hashed else path, hashed, out, held)
         elif kid.tag in VOID:
             held.append(" ")
         else:
             _inline(kid, path, hashed, out, held, flush)
 
 
-def page_parts(page: str) -> tuple[bool, list[tuple[str, tuple[int, ...]]], list[int]]:
-    """(has main elements, text blocks with the hashes of the subtrees around them, distinct template candidates).
+def page_text(page: str) -> str | None:
+    """Text of a page's article or main elements; None if it has none."""
+    main: list[Node] = []
+    _main_nodes(parse(page), main)
+    blocks: list[tuple[str, tuple[int, ...]]] = []
+    for node in main:
+        _blocks(node, (), False, blocks, [])
+    return "\n".join(t for t, _ in blocks) if main else None
+
+
+def page_outline(page: str) -> tuple[list[tuple[str, tuple[int, ...]]] | None, list[int]]:
+    """(text blocks with the hashes of the subtrees around them, if the page has no article or main element; distinct template candidates).
 
-    Candidates are subtrees that neither hold nor lie in an article or main
-    element. With such an element its blocks are the text; else all blocks
-    outside page furniture are, less those in the host's template.
+    Candidates are subtrees that neither hold nor lie in an article or main element.
     """
     root = parse(page)
-    main: list[Node] = []
-    _main_nodes(root, main)
-    blocks: list[tuple[str, tuple[int, ...]]] = []
-    for node in main or [root]:
-        _blocks(node, (), not main, blocks, [])
+    _hash_subtrees(root)
     seen: set[int] = set()
     todo = [root]
     while todo:
         for kid in todo.pop().kids:
             if isinstance(kid, Node):
-                own, holds = _digest(kid)
-                if not holds:
-                    seen.add(own)
+                if not kid.holds:
+                    seen.add(kid.digest)
                 if kid.tag not in MAIN:
                     todo.append(kid)
-    return bool(main), blocks, sorted(seen)
+    main: list[Node] = []
+    _main_nodes(root, main)
+    if main:
+        return None, sorted(seen)
+    blocks: list[tuple[str, tuple[int, ...]]] = []
+    _blocks(root, (), True, blocks, [])
+    return blocks, sorted(seen)
 
 
-_PARTS = StructType([
-    StructField("page_id", LongType()), StructField("url", StringType()), StructField("html_sha", StringType()), StructField("text", StringType()),
+_OUTLINE = StructType([
+    StructField("page_id", LongType()), StructField("url", StringType()), StructField("html_sha", StringType()),
     StructField("blocks", ArrayType(StringType())), StructField("paths", ArrayType(ArrayType(LongType()))), StructField("subtrees", ArrayType(LongType())),
 ])
 
 
-def _parts(pages: DataFrame, want: str) -> DataFrame:
-    """Parsed pages. ``want``: 'subtrees' of all, or 'final' or 'pending' pages' texts and blocks."""
+def _pages(pages: DataFrame) -> DataFrame:
+    return pages.select("page_id", "url", F.coalesce("html", F.lit("")).alias("html"))
+
+
+def _columns(b: pa.RecordBatch) -> Iterator[tuple]:
+    return zip(*[b.column(c).to_pylist() for c in ("page_id", "url", "html")])
+
+
+def outlines(pages: DataFrame) -> DataFrame:
+    """Template candidates of every page, and the text blocks of pages without article or main elements."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        kinds = [pa.int64(), pa.string(), pa.string(), pa.list_(pa.string()), pa.list_(pa.list_(pa.int64())), pa.list_(pa.int64())]
         for b in batches:
             rows = []
-            for page_id, url, page in zip(*[b.column(c).to_pylist() for c in ("page_id", "url", "html")]):
-                main, blocks, seen = page_parts(page)
+            for page_id, url, page in _columns(b):
+                blocks, seen = page_outline(page)
                 sha = hashlib.sha1(page.encode("utf-8")).hexdigest()
-                if want == "subtrees":
-                    rows.append((page_id, url, sha, None, None, None, seen))
-                elif (want == "final") == main:
-                    texts = [t for t, _ in blocks]
-                    rows.append((page_id, url, sha, "\n".join(texts), None, None, None) if main else (page_id, url, sha, None, texts, [list(p) for _, p in blocks], sorted({h for _, p in blocks for h in p})))
-            kinds = [pa.int64(), pa.string(), pa.string(), pa.string(), pa.list_(pa.string()), pa.list_(pa.list_(pa.int64())), pa.list_(pa.int64())]
+                rows.append((page_id, url, sha, None if blocks is None else [t for t, _ in blocks], None if blocks is None else [list(p) for _, p in blocks], seen))
             columns = zip(*rows) if rows else [()] * len(kinds)
-            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds)], names=_PARTS.names)
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds)], names=_OUTLINE.names)
+
+    return _pages(pages).mapInArrow(run, _OUTLINE)
+
+
+def article_texts(pages: DataFrame) -> DataFrame:
+    """page_id, url and text of the pages with article or main elements."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            rows = [(i, u, text) for i, u, page in _columns(b) if (text := page_text(page)) is not None]
+            columns = zip(*rows) if rows else [()] * 3
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, [pa.int64(), pa.string(), pa.string()])], names=["page_id", "url", "text"])
 
-    return pages.select("page_id", "url", F.coalesce("html", F.lit("")).alias("html")).mapInArrow(run, _PARTS)
+    return _pages(pages).mapInArrow(run, "page_id long, url string, text string")
 
 
 def _host(url):
     return F.coalesce(F.lower(F.regexp_extract(url, r"^[a-zA-Z][a-zA-Z0-9+.-]*://(?:[^/?#@]*@)?([^/?#:]*)", 1)), F.lit(""))
 
 
-def template_subtrees(pages: DataFrame, min_pages: int = MIN_PAGES) -> DataFrame:
+def template_subtrees(outline: DataFrame, min_pages: int = MIN_PAGES) -> DataFrame:
     """(host, subtree, n_pages): subtrees recurring on at least ``min_pages`` pages of a host.
 
     Counts cover all pages and are summed before they are shuffled; a page
     counts once. Null urls share the empty host.
     """
-    each = _parts(pages, "subtrees").select(_host(F.col("url")).alias("host"), F.explode("subtrees").alias("subtree"))
+    each = outline.select(_host(F.col("url")).alias("host"), F.explode("subtrees").alias("subtree"))
     return each.groupBy("host", "subtree").agg(F.count(F.lit(1)).alias("n_pages")).where(F.col("n_pages") >= min_pages)
 
 
@@ -259,11 +286,11 @@ def extract_main_text(pages: DataFrame, min_pages: int = MIN_PAGES) -> DataFrame
     subtree of the host's template go. Null or empty html gives empty text;
     repeated rows give repeated results; ids and urls may be null.
     """
-    final = _parts(pages, "final").select("page_id", "url", "text")
-    pending = _parts(pages, "pending").select("page_id", "url", "html_sha", "blocks", "paths", "subtrees")
-    found = pending.select("page_id", "url", "html_sha", _host(F.col("url")).alias("host"), F.explode(F.array_distinct("subtrees")).alias("subtree"))
+    outline = stored(outlines(pages), "outline")
+    pending = outline.where("blocks is not null")
+    found = pending.select("page_id", "url", "html_sha", _host(F.col("url")).alias("host"), F.explode(F.array_distinct(F.flatten("paths"))).alias("subtree"))
     gone = (
-        found.join(template_subtrees(pages, min_pages).select("host", "subtree"), ["host", "subtree"])
+        found.join(template_subtrees(outline, min_pages).select("host", "subtree"), ["host", "subtree"])
         .groupBy(F.col("page_id").alias("gone_id"), F.col("url").alias("gone_url"), F.col("html_sha").alias("gone_sha"))
         .agg(F.collect_set("subtree").alias("gone"))
     )
@@ -271,5 +298,5 @@ def extract_main_text(pages: DataFrame, min_pages: int = MIN_PAGES) -> DataFrame
     none = F.array().cast("array<bigint>")
     kept = F.filter(F.arrays_zip("blocks", "paths"), lambda z: ~F.arrays_overlap(z["paths"], F.coalesce("gone", none)))
     left = pending.join(gone, same, "left").select("page_id", "url", F.array_join(F.transform(kept, lambda z: z["blocks"]), "\n").alias("text"))
-    out = final.unionByName(left)
+    out = article_texts(pages).unionByName(left)
     return out.withColumn("n_chars", F.length("text").cast("long"))
