@@ -25,6 +25,7 @@ BLOCK_IDS = 1 << 16
 ZSTD_LEVEL = 3
 #: Words whose ids a Python worker keeps; bounds its memory.
 CACHE_WORDS = 400_000
+KEPT_CHARS = 64  # longer words are rare and not kept
 INDEX_SCHEMA = "part long, file string, n_docs long, n_ids long"
 READ_SCHEMA = "doc_id long, start long, n_tokens long, ids_crc32 long"
 
@@ -203,7 +204,7 @@ class WordEncoder:
         else:
             low = w.lower() if self.direct and w.isascii() and w.isalpha() else w
             got = self.kept.get(low) or self._word(low)
-        if len(self.kept) < self.room:
+        if len(self.kept) < self.room and len(w) <= KEPT_CHARS:
             self.kept[w] = got
         return got
 
