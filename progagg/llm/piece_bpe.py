@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 
 SPACE = "▁"
 #: Chunks whose ids a Python worker keeps; bounds its memory.
-CACHE_CHUNKS = 500_000
+CACHE_CHUNKS = 200_000
 LONG_CHUNK = 64  # characters; longer chunks are rare and not kept
 SCHEMA = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
 
