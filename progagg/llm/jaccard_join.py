@@ -32,6 +32,7 @@ BROADCAST_IDS = 2_000_000
 #: Members of a group that are compared with each other at once.
 BLOCK = 512
 ROWS_OUT = 200_000
+ROWS_IN = 1_500  # rows whose signatures are held at once
 
 _SETS = "doc_id long, n_shingles long, f1 long, f2 long, sketch binary, thin binary"
 _HOLDERS = "sig long, leader long, member long"
@@ -49,14 +50,14 @@ def _fingerprint(h: np.ndarray) -> tuple[int, int]:
 
 
 def set_table(docs: DataFrame, n_words: int = sh.WORDS) -> DataFrame:
-    """doc_id, set size, fingerprint, parity sketch and that sketch folded to a quarter, of every row."""
+    """doc_id, set size, fingerprint, parity sketch and that sketch folded to a half, of every row."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             sets = sh.arrow_sets(b.column("text"), n_words)
             marks = [_fingerprint(h) for h in sets]
             sketch = [sh.parity_sketch(h) for h in sets]
-            thin = [_folded(s, max(64, 2 * len(s))).tobytes() for s in sketch]
+            thin = [_folded(s, max(64, 4 * len(s))).tobytes() for s in sketch]
             yield pa.RecordBatch.from_arrays(
                 [b.column("doc_id").cast(pa.int64()), pa.array([len(h) for h in sets], pa.int64()), pa.array([m[0] for m in marks], pa.int64()),
                  pa.array([m[1] for m in marks], pa.int64()), pa.array(sketch, pa.binary()), pa.array(thin, pa.binary())],
@@ -98,7 +99,8 @@ def _holder_rows(docs: DataFrame, num: int, den: int, n_words: int) -> DataFrame
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            yield from batch_rows(b)
+            for at in range(0, b.num_rows, ROWS_IN):
+                yield from batch_rows(b.slice(at, ROWS_IN))
 
     return _texts(docs).where("doc_id is not null").mapInArrow(run, _HOLDERS)
 
