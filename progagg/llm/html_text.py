@@ -10,12 +10,17 @@ from collections.abc import Iterator
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.types import ArrayType, LongType, StringType, StructField, StructType
+from pyspark.sql.types import ArrayType, BooleanType, LongType, StringType, StructField, StructType
 
 from progagg.llm.common import stored
 
 #: A subtree on at least so many pages of a host is part of its template.
 MIN_PAGES = 3
+#: In article and main elements it is on at least so large a part of the host's pages with such elements, too.
+MAIN_SHARE = 0.5
+#: Subtrees on so many pages are broadcast, MOST_BROADCAST of them (or hosts) at most; the others are joined.
+MANY_PAGES = 500
+MOST_BROADCAST = 100_000
 
 # Element kinds of the HTML standard, and words that mark page furniture.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
@@ -148,82 +153,74 @@ def _main_nodes(node: Node, found: list[Node]) -> None:
                 _main_nodes(kid, found)
 
 
-def _blocks(node: Node, path: tuple[int, ...], hashed: bool, out: list[tuple[str, tuple[int, ...]]], held: list[str]) -> None:
+#: (text, hashes of the block elements around it, whether these lie in an article or main element)
+Block = tuple[str, tuple[int, ...], bool]
+
+
+def _blocks(node: Node, path: tuple[int, ...], main: set[int] | None, inside: bool, out: list[Block], held: list[str]) -> None:
+    """Text blocks below ``node``; the path starts anew in the elements whose id() is in ``main``. Without ``main`` nothing is hashed."""
+
     def flush() -> None:
         text = _SPACE.sub(" ", entities.unescape("".join(held))).strip()
         held.clear()
         if text:
-            out.append((text, path))
+            out.append((text, path, inside))
+
+    def walk(below: Node) -> None:
+        for kid in below.kids:
+            if isinstance(kid, str):
+                held.append(kid)
+            elif kid.junk:
+                continue
+            elif kid.tag in BLOCKS:
+                flush()
+                if main is None:
+                    _blocks(kid, path, main, inside, out, held)
+                elif id(kid) in main:
+                    _blocks(kid, (), main, True, out, held)
+                else:
+                    # what surrounds the main text is no template
+                    _blocks(kid, path if kid.holds and not inside else (*path, kid.digest), main, inside, out, held)
+            elif kid.tag in VOID:
+                held.append(" ")
+            else:
+                walk(kid)
 
-    for kid in node.kids:
-        if isinstance(kid, str):
-            held.append(kid)
-        elif kid.junk:
-            continue
-        elif kid.tag in BLOCKS:
-            flush()
-            _blocks(kid, (*path, kid.digest) if hashed else path, hashed, out, held)
-        elif kid.tag in VOID:
-            held.append(" ")
-        else:
-            _inline(kid, path, hashed, out, held, flush)
+    walk(node)
     if node.tag in BLOCKS:
         flush()
 
 
-def _inline(node: Node, path, hashed, out, held, flush) -> None:
-    for kid in node.kids:
-        if isinstance(kid, str):
-            held.append(kid)
-        elif kid.junk:
-            continue
-        elif kid.tag in BLOCKS:
-            flush()
-            _blocks(kid, (*path, kid.digest) if hashed else path, hashed, out, held)
-        elif kid.tag in VOID:
-            held.append(" ")
-        else:
-            _inline(kid, path, hashed, out, held, flush)
-
-
 def page_text(page: str) -> str | None:
-    """Text of a page's article or main elements; None if it has none."""
+    """Text of a page's article or main elements, templates included; None if it has none."""
     main: list[Node] = []
     _main_nodes(parse(page), main)
-    blocks: list[tuple[str, tuple[int, ...]]] = []
+    blocks: list[Block] = []
     for node in main:
-        _blocks(node, (), False, blocks, [])
-    return "\n".join(t for t, _ in blocks) if main else None
+        _blocks(node, (), None, True, blocks, [])
+    return "\n".join(t for t, _, _ in blocks) if main else None
 
 
-def page_outline(page: str) -> tuple[list[tuple[str, tuple[int, ...]]] | None, list[int]]:
-    """(text blocks with the hashes of the subtrees around them, if the page has no article or main element; distinct template candidates).
+def page_outline(page: str) -> tuple[list[tuple[str, tuple[int, ...]]], bool, list[int], list[int]]:
+    """(text blocks with the hashes of the elements around them; whether they lie in article or main elements; distinct template candidates there; those elsewhere).
 
-    Candidates are subtrees that neither hold nor lie in an article or main element.
+    A page with article or main elements gives their blocks only. Its
+    candidates are the block elements in these and those that do not hold them.
     """
     root = parse(page)
     _hash_subtrees(root)
-    seen: set[int] = set()
-    todo = [root]
-    while todo:
-        for kid in todo.pop().kids:
-            if isinstance(kid, Node):
-                if not kid.holds:
-                    seen.add(kid.digest)
-                if kid.tag not in MAIN:
-                    todo.append(kid)
     main: list[Node] = []
     _main_nodes(root, main)
-    if main:
-        return None, sorted(seen)
-    blocks: list[tuple[str, tuple[int, ...]]] = []
-    _blocks(root, (), True, blocks, [])
-    return blocks, sorted(seen)
+    blocks: list[Block] = []
+    _blocks(root, (), {id(n) for n in main}, False, blocks, [])
+    within, around = ({d for _, path, inside in blocks if inside == side for d in path} for side in (True, False))
+    return [(t, path) for t, path, inside in blocks if inside == bool(main)], bool(main), sorted(within), sorted(around)
 
 
 _OUTLINE = StructType([
     StructField("page_id", LongType()), StructField("url", StringType()), StructField("html_sha", StringType()),
-    StructField("blocks", ArrayType(StringType())), StructField("paths", ArrayType(ArrayType(LongType()))), StructField("subtrees", ArrayType(LongType())),
+    StructField("blocks", ArrayType(StringType())), StructField("paths", ArrayType(ArrayType(LongType()))), StructField("main", BooleanType()),
+    StructField("within", ArrayType(LongType())), StructField("around", ArrayType(LongType())),
 ])
 
 
@@ -236,67 +233,82 @@ def _columns(b: pa.RecordBatch) -> Iterator[tuple]:
 
 
 def outlines(pages: DataFrame) -> DataFrame:
-    """Template candidates of every page, and the text blocks of pages without article or main elements."""
+    """Text blocks and template candidates of every page."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        kinds = [pa.int64(), pa.string(), pa.string(), pa.list_(pa.string()), pa.list_(pa.list_(pa.int64())), pa.list_(pa.int64())]
+        longs = pa.list_(pa.int64())
+        kinds = [pa.int64(), pa.string(), pa.string(), pa.list_(pa.string()), pa.list_(longs), pa.bool_(), longs, longs]
         for b in batches:
             rows = []
             for page_id, url, page in _columns(b):
-                blocks, seen = page_outline(page)
+                blocks, main, within, around = page_outline(page)
                 sha = hashlib.sha1(page.encode("utf-8")).hexdigest()
-                rows.append((page_id, url, sha, None if blocks is None else [t for t, _ in blocks], None if blocks is None else [list(p) for _, p in blocks], seen))
+                rows.append((page_id, url, sha, [t for t, _ in blocks], [list(p) for _, p in blocks], main, within, around))
             columns = zip(*rows) if rows else [()] * len(kinds)
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds)], names=_OUTLINE.names)
 
     return _pages(pages).mapInArrow(run, _OUTLINE)
 
 
-def article_texts(pages: DataFrame) -> DataFrame:
-    """page_id, url and text of the pages with article or main elements."""
+def _host(url):
+    return F.coalesce(F.lower(F.regexp_extract(url, r"^[a-zA-Z][a-zA-Z0-9+.-]*://(?:[^/?#@]*@)?([^/?#:]*)", 1)), F.lit(""))
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            rows = [(i, u, text) for i, u, page in _columns(b) if (text := page_text(page)) is not None]
-            columns = zip(*rows) if rows else [()] * 3
-            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, [pa.int64(), pa.string(), pa.string()])], names=["page_id", "url", "text"])
 
-    return _pages(pages).mapInArrow(run, "page_id long, url string, text string")
+def template_subtrees(outline: DataFrame, min_pages: int = MIN_PAGES) -> DataFrame:
+    """(host, main, subtree, n_pages): subtrees recurring on at least ``min_pages`` pages of a host.
 
+    Subtrees in article or main elements (``main``) are counted apart from
+    those elsewhere, and must recur on MAIN_SHARE of the host's pages with such
+    elements as well: a paragraph that a few of its articles share is their own
+    text. Counts cover all pages and are summed before they are shuffled; a
+    page counts once. Null urls share the empty host.
+    """
+    host = _host(F.col("url")).alias("host")
+    each = outline.select(host, F.lit(True).alias("main"), F.explode("within").alias("subtree")).unionByName(outline.select(host, F.lit(False).alias("main"), F.explode("around").alias("subtree")))
+    counts = each.groupBy("host", "main", "subtree").agg(F.count(F.lit(1)).alias("n_pages")).where(F.col("n_pages") >= min_pages)
+    needed = outline.where("main").groupBy(host, "main").agg(F.ceil(F.count(F.lit(1)) * MAIN_SHARE).alias("needed"))
+    return _often_enough(counts, needed, min_pages)
 
-def _host(url):
-    return F.coalesce(F.lower(F.regexp_extract(url, r"^[a-zA-Z][a-zA-Z0-9+.-]*://(?:[^/?#@]*@)?([^/?#:]*)", 1)), F.lit(""))
 
+def _often_enough(counts: DataFrame, needed: DataFrame, min_pages: int) -> DataFrame:
+    """The counts that reach what their host needs; hosts that need more than ``min_pages`` are broadcast below a counted bound."""
+    needed = stored(needed.where(F.col("needed") > min_pages), "needed")
+    found = counts.join(F.broadcast(needed) if needed.count() <= MOST_BROADCAST else needed, ["host", "main"], "left")
+    return found.where("n_pages >= coalesce(needed, 0)").drop("needed")
 
-def template_subtrees(outline: DataFrame, min_pages: int = MIN_PAGES) -> DataFrame:
-    """(host, subtree, n_pages): subtrees recurring on at least ``min_pages`` pages of a host.
 
-    Counts cover all pages and are summed before they are shuffled; a page
-    counts once. Null urls share the empty host.
+def _in_template(found: DataFrame, template: DataFrame) -> DataFrame:
+    """Rows of ``found`` whose (host, main, subtree) is in the template.
+
+    Subtrees on very many pages would each meet in one task; there are few of them, and they are broadcast.
     """
-    each = outline.select(_host(F.col("url")).alias("host"), F.explode("subtrees").alias("subtree"))
-    return each.groupBy("host", "subtree").agg(F.count(F.lit(1)).alias("n_pages")).where(F.col("n_pages") >= min_pages)
+    keys = ["host", "main", "subtree"]
+    total = template.agg(F.coalesce(F.sum("n_pages"), F.lit(0))).head()[0]
+    many = max(MANY_PAGES, total // MOST_BROADCAST)
+    often, seldom = (template.where(c).select(*keys) for c in (F.col("n_pages") >= many, F.col("n_pages") < many))
+    return found.join(F.broadcast(often), keys, "left_semi").unionByName(found.join(seldom, keys, "left_semi"))
 
 
 def extract_main_text(pages: DataFrame, min_pages: int = MIN_PAGES) -> DataFrame:
     """page_id, url, text and n_chars of every row.
 
-    Pages with article or main elements hold their text there, and templates
-    lie outside by definition; they need no join. Of other pages, blocks in a
-    subtree of the host's template go. Null or empty html gives empty text;
-    repeated rows give repeated results; ids and urls may be null.
+    A page's text is that of its article or main elements, or of the whole page
+    if it has none, without the blocks in a subtree of the host's template. The
+    outermost article or main element is never a template, and if most of the
+    text in these would go, as in a story repeated on a host, all of it stays.
+    Null or empty html gives empty text; repeated rows give repeated results;
+    ids and urls may be null.
     """
     outline = stored(outlines(pages), "outline")
-    pending = outline.where("blocks is not null")
-    found = pending.select("page_id", "url", "html_sha", _host(F.col("url")).alias("host"), F.explode(F.array_distinct(F.flatten("paths"))).alias("subtree"))
+    found = outline.select("page_id", "url", "html_sha", _host(F.col("url")).alias("host"), "main", F.explode(F.when(F.col("main"), F.col("within")).otherwise(F.col("around"))).alias("subtree"))
     gone = (
-        found.join(template_subtrees(outline, min_pages).select("host", "subtree"), ["host", "subtree"])
+        _in_template(found, stored(template_subtrees(outline, min_pages), "template"))
         .groupBy(F.col("page_id").alias("gone_id"), F.col("url").alias("gone_url"), F.col("html_sha").alias("gone_sha"))
         .agg(F.collect_set("subtree").alias("gone"))
     )
     same = F.expr("page_id <=> gone_id and url <=> gone_url and html_sha <=> gone_sha")
-    none = F.array().cast("array<bigint>")
-    kept = F.filter(F.arrays_zip("blocks", "paths"), lambda z: ~F.arrays_overlap(z["paths"], F.coalesce("gone", none)))
-    left = pending.join(gone, same, "left").select("page_id", "url", F.array_join(F.transform(kept, lambda z: z["blocks"]), "\n").alias("text"))
-    out = article_texts(pages).unionByName(left)
+    kept = F.filter(F.arrays_zip("blocks", "paths"), lambda z: ~F.arrays_overlap(z["paths"], F.col("gone")))
+    both = outline.join(gone, same, "left").select("page_id", "url", "main", F.array_join("blocks", "\n").alias("whole"), F.when(F.col("gone").isNotNull(), F.array_join(F.transform(kept, lambda z: z["blocks"]), "\n")).alias("left"))
+    most = F.col("left").isNull() | (F.col("main") & (2 * F.length("left") < F.length("whole")))
+    out = both.select("page_id", "url", F.when(most, F.col("whole")).otherwise(F.col("left")).alias("text"))
     return out.withColumn("n_chars", F.length("text").cast("long"))

@@ -51,3 +51,17 @@ def test_given_pages_hold_documents(spark, sf):
     rows = queries()["op7_template_text"](spark, sf).collect()
     bodies = [flat(r.text.split("\n", 1)[1]) for r in rows if "\n" in r.text]
     assert len(bodies) > 30 and sum(b in documents for b in bodies) >= 0.95 * len(bodies)
+
+
+def test_templates_inside_articles_go(spark):
+    def page(k, tag):
+        return f"<body><{tag}><p>own words of page {k} that no other page has, long enough to be most of the text</p><div><p>Share this</p></div><ul><li>menu</li></ul></{tag}></body>"
+
+    rows = [(k, f"http://h.example/{k}", page(k, "article" if k % 2 else "main")) for k in range(6)] + [(9, "http://other.example/", page(9, "main"))]
+    story = "<p>first half of the story</p><p>other half of the story</p>"
+    rows += [(20 + k, f"http://m.example/{k}", f"<p>chrome {k}</p><article>{story}</article>") for k in range(5)]
+    got = {r.page_id: r.text for r in ht.extract_main_text(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    for k in range(6):
+        assert got[k] == f"own words of page {k} that no other page has, long enough to be most of the text"
+    assert got[9].endswith("\nShare this\nmenu")  # once on its host
+    assert {got[20 + k] for k in range(5)} == {"first half of the story\nother half of the story"}
