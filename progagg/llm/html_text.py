@@ -10,13 +10,14 @@ from collections.abc import Iterator
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.types import ArrayType, BooleanType, LongType, StringType, StructField, StructType
+from pyspark.sql.types import ArrayType, LongType, StringType, StructField, StructType
 
 from progagg.llm.common import stored
 
-#: A subtree on at least so many pages of a host is part of its template.
+#: A subtree on at least so many distinct pages of a host is part of its template.
 MIN_PAGES = 3
-#: In article and main elements it is on at least so large a part of the host's pages with such elements, too.
+#: It is on at least so large a part of the host's distinct pages, too; in article and main elements, of their distinct contents.
+SHARE = 0.05
 MAIN_SHARE = 0.5
 #: Subtrees on so many pages are broadcast, MOST_BROADCAST of them (or hosts) at most; the others are joined.
 MANY_PAGES = 500
@@ -201,8 +202,8 @@ def page_text(page: str) -> str | None:
     return "\n".join(t for t, _, _ in blocks) if main else None
 
 
-def page_outline(page: str) -> tuple[list[tuple[str, tuple[int, ...]]], bool, list[int], list[int]]:
-    """(text blocks with the hashes of the elements around them; whether they lie in article or main elements; distinct template candidates there; those elsewhere).
+def page_outline(page: str) -> tuple[list[tuple[str, tuple[int, ...]]], str | None, list[int], list[int]]:
+    """(text blocks with the hashes of the elements around them; hash of the article or main elements they lie in, if any; distinct template candidates there; those elsewhere).
 
     A page with article or main elements gives their blocks only. Its
     candidates are the block elements in these and those that do not hold them.
@@ -214,12 +215,13 @@ def page_outline(page: str) -> tuple[list[tuple[str, tuple[int, ...]]], bool, li
     blocks: list[Block] = []
     _blocks(root, (), {id(n) for n in main}, False, blocks, [])
     within, around = ({d for _, path, inside in blocks if inside == side for d in path} for side in (True, False))
-    return [(t, path) for t, path, inside in blocks if inside == bool(main)], bool(main), sorted(within), sorted(around)
+    main_sha = hashlib.sha1(" ".join([str(n.digest) for n in main]).encode()).hexdigest() if main else None
+    return [(t, path) for t, path, inside in blocks if inside == bool(main)], main_sha, sorted(within), sorted(around)
 
 
 _OUTLINE = StructType([
     StructField("page_id", LongType()), StructField("url", StringType()), StructField("html_sha", StringType()),
-    StructField("blocks", ArrayType(StringType())), StructField("paths", ArrayType(ArrayType(LongType()))), StructField("main", BooleanType()),
+    StructField("blocks", ArrayType(StringType())), StructField("paths", ArrayType(ArrayType(LongType()))), StructField("main_sha", StringType()),
     StructField("within", ArrayType(LongType())), StructField("around", ArrayType(LongType())),
 ])
 
@@ -237,13 +239,13 @@ def outlines(pages: DataFrame) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         longs = pa.list_(pa.int64())
-        kinds = [pa.int64(), pa.string(), pa.string(), pa.list_(pa.string()), pa.list_(longs), pa.bool_(), longs, longs]
+        kinds = [pa.int64(), pa.string(), pa.string(), pa.list_(pa.string()), pa.list_(longs), pa.string(), longs, longs]
         for b in batches:
             rows = []
             for page_id, url, page in _columns(b):
-                blocks, main, within, around = page_outline(page)
+                blocks, main_sha, within, around = page_outline(page)
                 sha = hashlib.sha1(page.encode("utf-8")).hexdigest()
-                rows.append((page_id, url, sha, [t for t, _ in blocks], [list(p) for _, p in blocks], main, within, around))
+                rows.append((page_id, url, sha, [t for t, _ in blocks], [list(p) for _, p in blocks], main_sha, within, around))
             columns = zip(*rows) if rows else [()] * len(kinds)
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds)], names=_OUTLINE.names)
 
@@ -255,18 +257,24 @@ def _host(url):
 
 
 def template_subtrees(outline: DataFrame, min_pages: int = MIN_PAGES) -> DataFrame:
-    """(host, main, subtree, n_pages): subtrees recurring on at least ``min_pages`` pages of a host.
+    """(host, main, subtree, n_pages): subtrees recurring on at least ``min_pages`` distinct pages of a host, and on a share of them.
 
     Subtrees in article or main elements (``main``) are counted apart from
-    those elsewhere, and must recur on MAIN_SHARE of the host's pages with such
-    elements as well: a paragraph that a few of its articles share is their own
-    text. Counts cover all pages and are summed before they are shuffled; a
-    page counts once. Null urls share the empty host.
+    those elsewhere, once for each distinct content of these elements, the
+    others once for each distinct page: copies of a page or story make no
+    template. The shares are MAIN_SHARE and SHARE of the host's distinct
+    contents and pages, so that a paragraph that few of them hold stays. Counts
+    cover all pages and are summed before they are shuffled. Null urls share
+    the empty host.
     """
-    host = _host(F.col("url")).alias("host")
-    each = outline.select(host, F.lit(True).alias("main"), F.explode("within").alias("subtree")).unionByName(outline.select(host, F.lit(False).alias("main"), F.explode("around").alias("subtree")))
-    counts = each.groupBy("host", "main", "subtree").agg(F.count(F.lit(1)).alias("n_pages")).where(F.col("n_pages") >= min_pages)
-    needed = outline.where("main").groupBy(host, "main").agg(F.ceil(F.count(F.lit(1)) * MAIN_SHARE).alias("needed"))
+
+    def distinct(rows: DataFrame, main: bool, content: str, subtrees: str) -> DataFrame:
+        each = rows.groupBy(_host(F.col("url")).alias("host"), content).agg(F.first(subtrees).alias("subtrees"))
+        return each.select("host", F.lit(main).alias("main"), "subtrees")
+
+    each = distinct(outline.where("main_sha is not null"), True, "main_sha", "within").unionByName(distinct(outline, False, "html_sha", "around"))
+    counts = each.select("host", "main", F.explode("subtrees").alias("subtree")).groupBy("host", "main", "subtree").agg(F.count(F.lit(1)).alias("n_pages")).where(F.col("n_pages") >= min_pages)
+    needed = each.groupBy("host", "main").agg(F.ceil(F.count(F.lit(1)) * F.when(F.col("main"), MAIN_SHARE).otherwise(SHARE)).alias("needed"))
     return _often_enough(counts, needed, min_pages)
 
 
@@ -300,6 +308,7 @@ def extract_main_text(pages: DataFrame, min_pages: int = MIN_PAGES) -> DataFrame
     ids and urls may be null.
     """
     outline = stored(outlines(pages), "outline")
+    outline = outline.withColumn("main", F.col("main_sha").isNotNull())
     found = outline.select("page_id", "url", "html_sha", _host(F.col("url")).alias("host"), "main", F.explode(F.when(F.col("main"), F.col("within")).otherwise(F.col("around"))).alias("subtree"))
     gone = (
         _in_template(found, stored(template_subtrees(outline, min_pages), "template"))

@@ -65,3 +65,14 @@ def test_templates_inside_articles_go(spark):
         assert got[k] == f"own words of page {k} that no other page has, long enough to be most of the text"
     assert got[9].endswith("\nShare this\nmenu")  # once on its host
     assert {got[20 + k] for k in range(5)} == {"first half of the story\nother half of the story"}
+
+
+def test_copies_and_rare_paragraphs_stay(spark):
+    copy = "<body><div><p>A page without an article</p></div><p>stored many times</p></body>"
+    rows = [(k, f"http://copies.example/{k}", copy) for k in range(5)]
+    rows += [(100 + k, f"http://large.example/{k}", f"<div><p>Site name</p></div><p>text {k}</p>" + ("<p>Thank you.</p>" if k < 3 else "")) for k in range(80)]
+    rows += [(200 + k, f"http://large.example/{k}", f"<p>chrome {k}</p><article><p>one {k % 2}</p><p>story</p><p>told</p><p>often</p></article>") for k in range(6)]
+    got = {r.page_id: r.text for r in ht.extract_main_text(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert {got[k] for k in range(5)} == {"A page without an article\nstored many times"}
+    assert got[100] == "text 0\nThank you." and got[150] == "text 50"
+    assert got[200] == "one 0\nstory\ntold\noften"
