@@ -5,12 +5,12 @@ from __future__ import annotations
 import hashlib
 import html as entities
 import re
+import zlib
 from collections.abc import Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.types import ArrayType, LongType, StringType, StructField, StructType
 
 from progagg.llm.common import stored
 
@@ -25,10 +25,10 @@ MOST_BROADCAST = 100_000
 
 # Element kinds of the HTML standard, and words that mark page furniture.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-RAW = frozenset("script style textarea title noscript template iframe svg math object select button canvas audio video noembed noframes xmp".split())
-FURNITURE = frozenset("nav header footer aside form dialog menu head".split()) | RAW
+RAW = frozenset("script style textarea title noscript template iframe svg object select button canvas audio video noembed noframes xmp".split())
+FURNITURE = frozenset("nav header footer aside form dialog menu head annotation annotation-xml".split()) | RAW
 BLOCKS = frozenset("address article aside blockquote body center dd details dialog dir div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr html legend li main menu nav ol optgroup option p pre search section summary table tbody td tfoot th thead tr ul".split())
-MARKS = frozenset("ad ads adv advert adverts advertisement advertisements adsense sponsor sponsored sponsors promo promos promotion promotions banner banners nav navbar navigation menu menus topbar sidebar sidebars side-bar rail header masthead footer foot cookie cookies consent gdpr notice notices alert alerts popup modal overlay newsletter subscribe subscription signup login search breadcrumb breadcrumbs pagination pager comment comments commentlist disqus replies respond discussion share sharing social related recommended widget widgets toolbar skip-link copyright".split())
+MARKS = frozenset("ad ads adv advert adverts advertisement advertisements adsense sponsor sponsored sponsors promo promos promotion promotions banner banners nav navbar navigation menu menus topbar sidebar sidebars side-bar rail header masthead footer foot cookie cookies consent gdpr notice notices alert alerts popup modal overlay newsletter subscribe subscription signup login search breadcrumb breadcrumbs pagination pager comment comments commentlist disqus replies respond share sharing social related recommended widget widgets toolbar skip-link copyright".split())
 ROLES = frozenset("navigation banner contentinfo complementary search form alert alertdialog dialog menu menubar toolbar".split())
 MAIN = frozenset(("article", "main"))
 
@@ -39,32 +39,31 @@ _P_ENDS = BLOCKS - {"td", "th", "tr", "tbody", "thead", "tfoot", "option", "optg
 
 
 class Node:
-    __slots__ = ("tag", "attrs", "kids", "junk", "digest", "holds")
+    __slots__ = ("tag", "attrs", "kids", "junk", "hinted", "digest", "holds")
 
-    def __init__(self, tag: str, attrs: str, junk: bool):
-        self.tag, self.attrs, self.junk = tag, attrs, junk
+    def __init__(self, tag: str, attrs: str, junk: bool, hinted: bool = False):
+        self.tag, self.attrs, self.junk, self.hinted = tag, attrs, junk, hinted  # hinted: junk by class or id only
         self.kids: list[Node | str] = []
 
 
-def _is_junk(tag: str, attrs: str) -> bool:
-    """Page furniture by element name, role, hidden state or the words of its class and id."""
+def _is_junk(tag: str, attrs: str) -> tuple[bool, bool]:
+    """(page furniture, by its class or id only): by element name, role, hidden state or class and id names made of furniture words alone."""
     if tag in FURNITURE:
-        return True
+        return True, False
     if not attrs or tag in MAIN or tag in ("body", "html"):
-        return False
+        return False, False
+    hinted = False
     for m in _ATTR.finditer(attrs):
         name, value = (m[1] or m[5] or "").lower(), m[2] or m[3] or m[4] or ""
         if name == "hidden" or (name == "aria-hidden" and value.lower() == "true"):
-            return True
+            return True, False
         if name == "style" and re.search(r"display\s*:\s*none|visibility\s*:\s*hidden", value, re.I):
-            return True
+            return True, False
         if name == "role" and value.lower() in ROLES:
-            return True
+            return True, False
         if name in ("class", "id"):
-            for word in value.lower().split():
-                if word in MARKS or not MARKS.isdisjoint(re.split(r"[-_]+", word)):
-                    return True
-    return False
+            hinted |= any(word in MARKS or MARKS.issuperset(re.split(r"[-_]+", word)) for word in value.lower().split())
+    return hinted, hinted
 
 
 def parse(page: str) -> Node:
@@ -104,8 +103,12 @@ def parse(page: str) -> Node:
             continue
         if tag in _P_ENDS or tag in ("li", "dt", "dd", "td", "th", "tr", "option"):
             _close_implied(stack, tag)
-        node = Node(tag, attrs.strip(), _is_junk(tag, attrs))
+        node = Node(tag, attrs.strip(), *_is_junk(tag, attrs))
         stack[-1].kids.append(node)
+        if tag in MAIN:
+            for own in stack:  # no class or id makes junk of what holds an article
+                if own.hinted:
+                    own.junk = own.hinted = False
         if tag not in VOID and not attrs.endswith("/"):
             stack.append(node)
     return root
@@ -219,11 +222,14 @@ def page_outline(page: str) -> tuple[list[tuple[str, tuple[int, ...]]], str | No
     return [(t, path) for t, path, inside in blocks if inside == bool(main)], main_sha, sorted(within), sorted(around)
 
 
-_OUTLINE = StructType([
-    StructField("page_id", LongType()), StructField("url", StringType()), StructField("html_sha", StringType()),
-    StructField("blocks", ArrayType(StringType())), StructField("paths", ArrayType(ArrayType(LongType()))), StructField("main_sha", StringType()),
-    StructField("within", ArrayType(LongType())), StructField("around", ArrayType(LongType())),
-])
+_LONGS = pa.list_(pa.int64())
+#: Columns of a page's candidates and of its blocks, with their kinds.
+_CANDIDATES = {"page_id": ("long", pa.int64()), "url": ("string", pa.string()), "html_sha": ("string", pa.string()), "main_sha": ("string", pa.string()), "within": ("array<long>", _LONGS), "around": ("array<long>", _LONGS)}
+_PACKED = {"page_id": ("long", pa.int64()), "url": ("string", pa.string()), "html_sha": ("string", pa.string()), "main": ("boolean", pa.bool_()), "packed": ("binary", pa.binary()), "paths": ("array<array<long>>", pa.list_(_LONGS))}
+
+
+def _schema(kinds: dict) -> str:
+    return ", ".join(f"{name} {kind}" for name, (kind, _) in kinds.items())
 
 
 def _pages(pages: DataFrame) -> DataFrame:
@@ -234,22 +240,37 @@ def _columns(b: pa.RecordBatch) -> Iterator[tuple]:
     return zip(*[b.column(c).to_pylist() for c in ("page_id", "url", "html")])
 
 
-def outlines(pages: DataFrame) -> DataFrame:
-    """Text blocks and template candidates of every page."""
+def _mapped(pages: DataFrame, kinds: dict, row) -> DataFrame:
+    """page_id, url, hash of the html and what ``row`` makes of the page's outline."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        longs = pa.list_(pa.int64())
-        kinds = [pa.int64(), pa.string(), pa.string(), pa.list_(pa.string()), pa.list_(longs), pa.string(), longs, longs]
         for b in batches:
-            rows = []
-            for page_id, url, page in _columns(b):
-                blocks, main_sha, within, around = page_outline(page)
-                sha = hashlib.sha1(page.encode("utf-8")).hexdigest()
-                rows.append((page_id, url, sha, [t for t, _ in blocks], [list(p) for _, p in blocks], main_sha, within, around))
+            rows = [(page_id, url, hashlib.sha1(page.encode("utf-8")).hexdigest(), *row(*page_outline(page))) for page_id, url, page in _columns(b)]
             columns = zip(*rows) if rows else [()] * len(kinds)
-            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds)], names=_OUTLINE.names)
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, (_, k) in zip(columns, kinds.values())], names=list(kinds))
+
+    return _pages(pages).mapInArrow(run, _schema(kinds))
+
+
+def outlines(pages: DataFrame) -> DataFrame:
+    """Template candidates of every page."""
+    return _mapped(pages, _CANDIDATES, lambda blocks, main_sha, within, around: (main_sha, within, around))
+
 
-    return _pages(pages).mapInArrow(run, _OUTLINE)
+def packed_blocks(pages: DataFrame) -> DataFrame:
+    """Text blocks of every page, compressed, and the hashes of the elements around each."""
+
+    def row(blocks, main_sha, within, around) -> tuple:
+        return main_sha is not None, zlib.compress("\n".join(t for t, _ in blocks).encode("utf-8"), 1), [list(p) for _, p in blocks]
+
+    return _mapped(pages, _PACKED, row)
+
+
+def _kept_text(text: str, paths: list[list[int]], gone: list[int], main: bool) -> str:
+    """The blocks outside of the subtrees that are gone; all of them if most of the text in article or main elements would go."""
+    gone = set(gone)
+    left = "\n".join(t for t, path in zip(text.split("\n"), paths) if gone.isdisjoint(path))
+    return text if main and 2 * len(left) < len(text) else left
 
 
 def _host(url):
@@ -308,16 +329,21 @@ def extract_main_text(pages: DataFrame, min_pages: int = MIN_PAGES) -> DataFrame
     ids and urls may be null.
     """
     outline = stored(outlines(pages), "outline")
-    outline = outline.withColumn("main", F.col("main_sha").isNotNull())
-    found = outline.select("page_id", "url", "html_sha", _host(F.col("url")).alias("host"), "main", F.explode(F.when(F.col("main"), F.col("within")).otherwise(F.col("around"))).alias("subtree"))
+    main = F.col("main_sha").isNotNull()
+    found = outline.select("page_id", "url", "html_sha", _host(F.col("url")).alias("host"), main.alias("main"), F.explode(F.when(main, F.col("within")).otherwise(F.col("around"))).alias("subtree"))
     gone = (
         _in_template(found, stored(template_subtrees(outline, min_pages), "template"))
         .groupBy(F.col("page_id").alias("gone_id"), F.col("url").alias("gone_url"), F.col("html_sha").alias("gone_sha"))
         .agg(F.collect_set("subtree").alias("gone"))
     )
     same = F.expr("page_id <=> gone_id and url <=> gone_url and html_sha <=> gone_sha")
-    kept = F.filter(F.arrays_zip("blocks", "paths"), lambda z: ~F.arrays_overlap(z["paths"], F.col("gone")))
-    both = outline.join(gone, same, "left").select("page_id", "url", "main", F.array_join("blocks", "\n").alias("whole"), F.when(F.col("gone").isNotNull(), F.array_join(F.transform(kept, lambda z: z["blocks"]), "\n")).alias("left"))
-    most = F.col("left").isNull() | (F.col("main") & (2 * F.length("left") < F.length("whole")))
-    out = both.select("page_id", "url", F.when(most, F.col("whole")).otherwise(F.col("left")).alias("text"))
-    return out.withColumn("n_chars", F.length("text").cast("long"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            packed, paths, gone, main = (b.column(c).to_pylist() for c in ("packed", "paths", "gone", "main"))
+            whole = [zlib.decompress(z).decode("utf-8") for z in packed]
+            texts = [t if g is None else _kept_text(t, p, g, m) for t, p, g, m in zip(whole, paths, gone, main)]
+            yield pa.RecordBatch.from_arrays([b.column("page_id"), b.column("url"), pa.array(texts, pa.string())], names=["page_id", "url", "text"])
+
+    both = packed_blocks(pages).join(gone, same, "left").select("page_id", "url", "main", "packed", "paths", "gone")
+    return both.mapInArrow(run, "page_id long, url string, text string").withColumn("n_chars", F.length("text").cast("long"))

@@ -76,3 +76,11 @@ def test_copies_and_rare_paragraphs_stay(spark):
     assert {got[k] for k in range(5)} == {"A page without an article\nstored many times"}
     assert got[100] == "text 0\nThank you." and got[150] == "text 50"
     assert got[200] == "one 0\nstory\ntold\noften"
+
+
+def test_class_words_drop_no_article():
+    for attrs in ('class="with-sidebar"', 'class="no-sidebar"', 'class="x has-banner"', 'id="search-results"', 'class="sidebar"', 'id="comments"'):
+        assert text(f"<div {attrs}><div><article><p>kept</p></article></div></div>") == "kept"
+        assert text(f"<main {attrs}><p>kept</p></main>") == "kept"
+    assert text('<article><p>a</p><section id="search-methods">b</section><div class="discussion">c</div><p>d <math><mi>x</mi><annotation>\\x</annotation></math></p><div class="share-menu">e</div></article>') == "a\nb\nc\nd x"
+    assert text('<article>a<div class="related"><article>b</article></div></article>') == "a\nb"
