@@ -176,23 +176,26 @@ def _linked(docs: DataFrame, sets: DataFrame, pairs: DataFrame, num: int, den: i
     return with_a.mapInArrow(verify, "a long, b long").distinct()
 
 
-def components(links: DataFrame, rounds: int = 60) -> DataFrame:
+def components(links: DataFrame) -> DataFrame:
     """(node, label): the smallest node reachable over links (a, b); only nodes with links.
 
-    Each round takes the least label among the neighbours and then that
-    label's own label, so paths halve; every round is written out.
+    Each round a node takes the least label among its neighbours and then that
+    label's own label, and hands it to the node that was its label, so whole
+    trees are hooked and rounds grow with the logarithm of a path's length.
+    Labels only fall, and rounds go on until none moves; every round is
+    written out.
     """
     edges = stored(links.select(F.col("a").alias("u"), F.col("b").alias("v")).union(links.select("b", "a")).distinct(), "edges")
     labels = stored(edges.groupBy(F.col("u").alias("node")).agg(F.least(F.col("node"), F.min("v")).alias("label")), "labels")
-    for _ in range(rounds):
+    while True:
         near = edges.join(labels.select(F.col("node").alias("v"), "label"), "v").groupBy(F.col("u").alias("node")).agg(F.min("label").alias("near"))
         low = labels.join(near, "node").select("node", F.col("label").alias("old"), F.least("label", "near").alias("low"))
         jump = labels.select(F.col("node").alias("low"), F.col("label").alias("further"))
-        moved = stored(low.join(jump, "low", "left").select("node", "old", F.least("low", F.coalesce("further", "low")).alias("label")), "labels")
-        labels = moved.select("node", "label")
-        if moved.where("label <> old").limit(1).count() == 0:
-            return labels
-    raise RuntimeError("the components did not settle")
+        jumped = stored(low.join(jump, "low", "left").select("node", "old", F.least("low", F.coalesce("further", "low")).alias("label")), "jumped")
+        if jumped.where("label <> old").limit(1).count() == 0:
+            return labels  # nothing to hand on either
+        handed = jumped.where("label < old").groupBy(F.col("old").alias("node")).agg(F.min("label").alias("handed"))
+        labels = stored(jumped.join(handed, "node", "left").select("node", F.least("label", "handed").alias("label")), "labels")
 
 
 def _open_groups(tied: DataFrame, reps: DataFrame, failed: DataFrame) -> DataFrame:

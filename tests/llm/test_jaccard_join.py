@@ -109,3 +109,12 @@ def test_near_pairs_cover_blocks():
 def test_long_path_settles(spark):
     links = spark.createDataFrame([(k, k + 1) for k in range(40)] + [(100, 101)], "a long, b long")
     assert {r.label for r in jj.components(links).where("node < 50").collect()} == {0}
+
+
+def test_paths_in_any_order_settle(spark):
+    shuffled = list(range(1000, 1400))
+    random.Random(7).shuffle(shuffled)
+    falling = [0, *range(299, 0, -1)]
+    links = [pair for path in (shuffled, falling) for pair in zip(path, path[1:])]
+    got = jj.components(spark.createDataFrame(links, "a long, b long")).collect()
+    assert len(got) == 700 and all(r.label == (0 if r.node < 1000 else 1000) for r in got)
