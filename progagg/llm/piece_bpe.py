@@ -19,6 +19,7 @@ from pyspark.sql import functions as F
 SPACE = "▁"
 #: Chunks whose ids a Python worker keeps; bounds its memory.
 CACHE_CHUNKS = 200_000
+CHECK_TEXTS = 100  # texts whose ids the library gives at once
 LONG_CHUNK = 64  # characters; longer chunks are rare and not kept
 SCHEMA = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
 
@@ -166,10 +167,24 @@ def check_batch(model: PieceModel, texts: list[str]) -> None:
             raise AssertionError(f"differs from the library: {text[:200]!r}")
 
 
-def encode_documents(docs: DataFrame, model_path: str, check: bool = False) -> DataFrame:
+def checked_digests(model: PieceModel, texts: list[str]) -> Iterator[tuple[int, str, str]]:
+    """``digest`` of each text, its ids held against the library's and decoded by the library; raises where the ids differ."""
+    for at in range(0, len(texts), CHECK_TEXTS):
+        part = texts[at : at + CHECK_TEXTS]
+        found = model.library.encode(part, num_threads=1)
+        for text, ids, decoded in zip(part, found, model.library.decode(found, num_threads=1)):
+            own = " ".join([r[1] for r in model._rows(text)]) if text else ""
+            if own != " ".join([model.text[i] for i in ids]):
+                raise AssertionError(f"differs from the library: {text[:200]!r}")
+            digest = hashlib.sha256(f"{own} {model.text[model.end]}".lstrip().encode()).hexdigest()
+            yield len(ids) + 1, digest, hashlib.sha256(decoded.encode("utf-8")).hexdigest()
+
+
+def encode_documents(docs: DataFrame, model_path: str, check: bool = True) -> DataFrame:
     """Token count, id digest and decoded-text digest of every row's whole text.
 
-    ``check`` compares each Arrow batch with the sentencepiece library. Null
+    ``check`` holds the ids of each Arrow batch against the sentencepiece
+    library and decodes them with it; without, the operator decodes. Null
     and empty text give the end id alone and an empty decoded text; ids may be
     null or repeat; an empty table gives an empty result; other columns are
     ignored.
@@ -179,9 +194,7 @@ def encode_documents(docs: DataFrame, model_path: str, check: bool = False) -> D
         model = piece_model(model_path)
         for b in batches:
             texts = b.column("text").to_pylist()
-            if check:
-                check_batch(model, texts)
-            counts, ids, decoded = zip(*[model.digest(t) for t in texts]) if texts else ((), (), ())
+            counts, ids, decoded = zip(*(checked_digests(model, texts) if check else map(model.digest, texts))) if texts else ((), (), ())
             yield pa.RecordBatch.from_arrays([b.column("doc_id").cast(pa.int64()), pa.array(counts, pa.int64()), pa.array(ids, pa.string()), pa.array(decoded, pa.string())], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
     return docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).mapInArrow(run, SCHEMA)

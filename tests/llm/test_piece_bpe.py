@@ -44,3 +44,16 @@ def test_query(spark, sf):
     for r in spark.read.parquet(f"{sf}/documents.parquet").collect():
         ids = [*MODEL.library.encode(r.text or ""), 2]
         assert got[r.doc_id] == (len(ids), hashlib.sha256(" ".join(map(str, ids)).encode()).hexdigest(), hashlib.sha256(MODEL.library.decode(ids).encode()).hexdigest())
+
+
+def test_default_checks_every_batch(spark):
+    import inspect
+
+    assert inspect.signature(pb.encode_documents).parameters["check"].default is True
+    texts = ["the text", "", " the  é\n日"] * 60
+    model = pb.PieceModel(PATH)
+    assert list(pb.checked_digests(model, texts)) == [model.digest(t) for t in texts]
+    wrong = pb.PieceModel(PATH)
+    wrong.kept["▁text"] = (1, "5", b"x")
+    with pytest.raises(AssertionError):
+        list(pb.checked_digests(wrong, texts))
