@@ -66,7 +66,7 @@ def op8_warc_chunks(spark: SparkSession, sf_dir: str) -> DataFrame:
     from progagg.llm.warc import read_archives, record_digests, write_archives
 
     folder, index = write_archives(table(spark, sf_dir, "pages"), min_bytes=0)
-    return record_digests(read_archives(folder, index, with_chunks=False))
+    return record_digests(read_archives(folder, index))
 
 
 def op9_wav_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:

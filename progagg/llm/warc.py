@@ -29,16 +29,20 @@ def payload_digest(sha1) -> str:
     return base64.b32encode(sha1.digest()).decode()
 
 
+def _payload_keys() -> list:
+    payload = F.encode(F.coalesce("html", F.lit("")), "UTF-8")
+    return [F.sha2(payload, 256).alias("sha"), F.octet_length(payload).alias("n")]
+
+
 def revisits(pages: DataFrame, min_bytes: int = 0) -> DataFrame:
-    """(page_id, refers_to) of every row whose payload another row with a smaller id has.
+    """(page_id, sha, n, refers_to) of every row whose payload another row with a smaller id has.
 
     Payloads are matched by SHA-256 and length; only these travel. Payloads
     under ``min_bytes`` never match; rows with a null id are always responses.
     """
-    payload = F.encode(F.coalesce("html", F.lit("")), "UTF-8")
-    keyed = pages.where("page_id is not null").select("page_id", F.sha2(payload, 256).alias("sha"), F.octet_length(payload).alias("n")).where(F.col("n") >= min_bytes)
+    keyed = pages.where("page_id is not null").select("page_id", *_payload_keys()).where(F.col("n") >= min_bytes)
     shared = keyed.groupBy("sha", "n").agg(F.min("page_id").alias("refers_to"), F.count(F.lit(1)).alias("copies")).where("copies > 1")
-    return keyed.join(shared, ["sha", "n"]).where("page_id > refers_to").select("page_id", "refers_to").distinct()
+    return keyed.join(shared, ["sha", "n"]).where("page_id > refers_to").select("page_id", "sha", "n", "refers_to").distinct()
 
 
 def _record(out, page_id: int | None, url: str | None, payload: bytes, refers_to: int | None) -> None:
@@ -65,12 +69,13 @@ def write_archives(pages: DataFrame, min_bytes: int = 0, folder: str | None = No
     """Write one record per row; (folder, index of the committed files).
 
     Null html is an empty payload, null url leaves the header out. Rows that
-    repeat an id and payload give records of the same kind. A task writes under
+    repeat an id and payload give records of the same kind; an id may repeat
+    with other payloads. A task writes under
     a name of its own; only files that the committed index lists count.
     """
     spark = pages.sparkSession
     folder = folder or scratch(spark, "warc")
-    rows = pages.select("page_id", "url", F.coalesce("html", F.lit("")).alias("html")).join(revisits(pages, min_bytes), "page_id", "left")
+    rows = pages.select("page_id", "url", F.coalesce("html", F.lit("")).alias("html"), *_payload_keys()).join(revisits(pages, min_bytes), ["page_id", "sha", "n"], "left")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         fs, root = open_fs(folder)

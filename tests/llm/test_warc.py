@@ -51,3 +51,19 @@ def test_query(spark, sf):
     pages = {r.page_id: (r.html or "").encode() for r in spark.read.parquet(f"{sf}/pages.parquet").collect()}
     rows = queries()["op8_warc_chunks"](spark, sf).collect()
     assert {r.page_id: (r.payload_bytes, r.payload_digest) for r in rows} == {k: (len(v), base64.b32encode(hashlib.sha1(v).digest()).decode()) for k, v in pages.items()}
+
+
+def test_ids_that_repeat_keep_each_payload(spark):
+    rows = [(1, "u", "shared"), (2, "u", "shared"), (2, "u", "own"), (0, "u", "early"), (2, "u", "early")]
+    chunks = warc.read_archives(*warc.write_archives(spark.createDataFrame(rows, "page_id long, url string, html string")))
+    got = sorted((r.page_id, r.record_type, r.refers_to or 0, bytes(r.chunk)) for r in chunks.collect())
+    assert got == [(0, "response", 0, b"early"), (1, "response", 0, b"shared"), (2, "response", 0, b"own"), (2, "revisit", 0, b""), (2, "revisit", 1, b"")]
+
+
+def test_query_makes_the_chunks(spark, sf, monkeypatch):
+    from progagg.llm.queries import queries
+
+    seen, real = [], warc.read_archives
+    monkeypatch.setattr(warc, "read_archives", lambda *a, **b: seen.append(real(*a, **b)) or seen[-1])
+    queries()["op8_warc_chunks"](spark, sf)
+    assert seen[0].where("record_type = 'response' and chunk is null").count() == 0
