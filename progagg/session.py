@@ -36,3 +36,17 @@ def ship_package(spark: SparkSession) -> SparkSession:
     sc.addPyFile(str(out))
     sc._progagg_shipped = True
     return spark
+
+
+def scratch_folder(spark: SparkSession) -> str:
+    """The folder that driver and executors share, ``spark.checkpoint.dir``; a local session without one gets a temporary folder."""
+    named = spark.conf.get("spark.checkpoint.dir", None)
+    if named:
+        return named.rstrip("/")
+    if not spark.sparkContext.master.startswith("local["):
+        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+    own = spark.sparkContext.getCheckpointDir()
+    if not own:
+        spark.sparkContext.setCheckpointDir("file://" + tempfile.mkdtemp(prefix="progagg-"))
+        own = spark.sparkContext.getCheckpointDir()
+    return own.rstrip("/")
