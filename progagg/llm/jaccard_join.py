@@ -1,17 +1,25 @@
-"""N-gram Jaccard join by parity sketches: lane signatures per size band, Hamming check, exact check, components.
+"""N-gram Jaccard join by parity sketches: pigeonhole join per size band, Hamming check, exact check, components.
+
+A set's parity sketch has a bit for every place of the 64-bit hash range; each
+shingle flips the bit at its hash. A size band cuts the sketch into lanes; a
+lane's word is the XOR of its set bits' codes. Sets at symmetric difference d
+differ in at most d lanes, so similar sets agree in one of any d + 1 lanes that
+both look at: the pigeonhole join is on lane words. Folded to a few bits a
+shingle, the same sketch is stored, and its Hamming distance is at most d.
 
 1. Each set gives lane signatures (``shingles.lane_signatures``); two similar
    sets share at least one. A map task gives a signature once and ties its
    further holders to the first one, so a signature has at most one row a batch.
 2. Rows are sorted by signature; each holder is tied to the smallest one: a
    group of m sets gives m - 1 pairs, not m * m / 2.
-3. Pairs pass if their parity sketches' Hamming distance allows it, then if the
-   sets themselves meet the threshold. Links give components.
+3. Pairs pass if their sketches' Hamming distance allows it, then if the sets
+   themselves meet the threshold. Links give components.
 4. A group that still spans components may hide a link between two of its other
-   members. Only such groups are compared member by member, in blocks, by their
-   sketches: each member's nearest first, then, in what still spans components,
-   every pair. What passes is checked like the pairs before. So no link between
-   sets of different components is lost.
+   members. There the members outside of the group's largest component are
+   compared with all, block by block: first by sketches, which name the members
+   that may have a partner, then by those members' sets, inside the task. A task
+   gives only links that join what was apart, at most one a member; no pairs
+   travel. So no link between sets of different components is lost.
 """
 
 from __future__ import annotations
@@ -31,10 +39,15 @@ NUM, DEN = 75, 100
 BROADCAST_IDS = 2_000_000
 #: Members of a group that are compared with each other at once.
 BLOCK = 512
-ROWS_OUT = 200_000
-ROWS_IN = 1_500  # rows whose signatures are held at once
-
-_SETS = "doc_id long, n_shingles long, f1 long, f2 long, sketch binary, thin binary"
+#: Shingles of the sets that a task compares at once; large sets go in smaller blocks.
+BLOCK_SHINGLES = 1_000_000
+#: Classes of equal sets with a thousandth of all rows are broadcast (a thousand at most).
+HOT_SHARE = 1000
+GATHERED = 1 << 18  # sketch words that are compared at once
+ROWS_OUT = 100_000
+BYTES_IN = 3 << 20  # bytes of text whose signatures are held at once
+
+_SETS = "doc_id long, n_shingles long, f1 long, f2 long, sketch binary"
 _HOLDERS = "sig long, leader long, member long"
 
 
@@ -50,18 +63,17 @@ def _fingerprint(h: np.ndarray) -> tuple[int, int]:
 
 
 def set_table(docs: DataFrame, n_words: int = sh.WORDS) -> DataFrame:
-    """doc_id, set size, fingerprint, parity sketch and that sketch folded to a half, of every row."""
+    """doc_id, set size, fingerprint and parity sketch of every row."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in (part for whole in batches for part in sh.slices(whole, "text", BYTES_IN)):
             sets = sh.arrow_sets(b.column("text"), n_words)
             marks = [_fingerprint(h) for h in sets]
             sketch = [sh.parity_sketch(h) for h in sets]
-            thin = [_folded(s, max(64, 4 * len(s))).tobytes() for s in sketch]
             yield pa.RecordBatch.from_arrays(
                 [b.column("doc_id").cast(pa.int64()), pa.array([len(h) for h in sets], pa.int64()), pa.array([m[0] for m in marks], pa.int64()),
-                 pa.array([m[1] for m in marks], pa.int64()), pa.array(sketch, pa.binary()), pa.array(thin, pa.binary())],
-                names=["doc_id", "n_shingles", "f1", "f2", "sketch", "thin"],
+                 pa.array([m[1] for m in marks], pa.int64()), pa.array(sketch, pa.binary())],
+                names=["doc_id", "n_shingles", "f1", "f2", "sketch"],
             )
 
     return _texts(docs).mapInArrow(run, _SETS)
@@ -99,8 +111,8 @@ def _holder_rows(docs: DataFrame, num: int, den: int, n_words: int) -> DataFrame
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for at in range(0, b.num_rows, ROWS_IN):
-                yield from batch_rows(b.slice(at, ROWS_IN))
+            for part in sh.slices(b, "text", BYTES_IN):
+                yield from batch_rows(part)
 
     return _texts(docs).where("doc_id is not null").mapInArrow(run, _HOLDERS)
 
@@ -136,6 +148,17 @@ def _picked(table: DataFrame, ids: DataFrame) -> DataFrame:
     return table.join(F.broadcast(ids) if n <= BROADCAST_IDS else ids, "doc_id", "left_semi")
 
 
+def _sets_of(docs: DataFrame, ids: DataFrame, n_words: int) -> DataFrame:
+    """(doc_id, own_set): the shingle sets of the rows with these ids."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in (part for whole in batches for part in sh.slices(whole, "text", BYTES_IN)):
+            found = sh.arrow_sets(b.column("text"), n_words)
+            yield pa.RecordBatch.from_arrays([b.column("doc_id").cast(pa.int64()), pa.array([h.tobytes() for h in found], pa.binary())], names=["doc_id", "own_set"])
+
+    return _picked(_texts(docs), ids).mapInArrow(run, "doc_id long, own_set binary")
+
+
 def _allowed(num: int, den: int):
     """Keeps pairs whose sketches may belong to similar sets."""
 
@@ -155,11 +178,6 @@ def _linked(docs: DataFrame, sets: DataFrame, pairs: DataFrame, num: int, den: i
     side = lambda x: marks.select(F.col("doc_id").alias(x), F.col("n_shingles").alias(f"n{x}"), F.col("sketch").alias(f"s{x}"))
     allowed = stored(pairs.join(side("a"), "a").join(side("b"), "b").mapInArrow(_allowed(num, den), "a long, b long").distinct(), "allowed")
 
-    def to_sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            found = sh.arrow_sets(b.column("text"), n_words)
-            yield pa.RecordBatch.from_arrays([b.column("doc_id").cast(pa.int64()), pa.array([h.tobytes() for h in found], pa.binary())], names=["doc_id", "own"])
-
     def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             keep = []
@@ -169,10 +187,9 @@ def _linked(docs: DataFrame, sets: DataFrame, pairs: DataFrame, num: int, den: i
                 keep.append(both * den >= num * (len(x) + len(y) - both))
             yield b.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    members = _picked(_texts(docs), allowed.select(F.col("b").alias("doc_id")).distinct()).mapInArrow(to_sets, "doc_id long, own binary")
-    leaders = _picked(_texts(docs), allowed.select(F.col("a").alias("doc_id")).distinct()).mapInArrow(to_sets, "doc_id long, own binary")
-    with_b = allowed.join(members.select(F.col("doc_id").alias("b"), F.col("own").alias("xb")), "b")
-    with_a = with_b.join(leaders.select(F.col("doc_id").alias("a"), F.col("own").alias("xa")), "a")
+    members, leaders = (_sets_of(docs, allowed.select(F.col(c).alias("doc_id")).distinct(), n_words) for c in ("b", "a"))
+    with_b = allowed.join(members.select(F.col("doc_id").alias("b"), F.col("own_set").alias("xb")), "b")
+    with_a = with_b.join(leaders.select(F.col("doc_id").alias("a"), F.col("own_set").alias("xa")), "a")
     return with_a.mapInArrow(verify, "a long, b long").distinct()
 
 
@@ -198,89 +215,183 @@ def components(links: DataFrame) -> DataFrame:
         labels = stored(jumped.join(handed, "node", "left").select("node", F.least("label", "handed").alias("label")), "labels")
 
 
+def _classes(sets: DataFrame) -> DataFrame:
+    """(doc_id, rep, n_shingles): the smallest id with an equal set, of every row with a set and an id.
+
+    The few classes that hold a large share of the rows are broadcast, so none meets in one task.
+    """
+    keys = ["n_shingles", "f1", "f2"]
+    keyed = sets.where("n_shingles > 0 and doc_id is not null").select("doc_id", *keys)
+    classes = stored(keyed.groupBy(*keys).agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies")), "classes")
+    total = classes.agg(F.coalesce(F.sum("copies"), F.lit(0))).head()[0]
+    hot = F.col("copies") * HOT_SHARE >= max(total, HOT_SHARE * 100)
+    marked = keyed.join(F.broadcast(classes.where(hot).select(*keys, F.col("rep").alias("hot_rep"))), keys, "left")
+    seldom = marked.where("hot_rep is null").join(classes.where(~hot), keys).select("doc_id", "rep", "n_shingles")
+    often = marked.where("hot_rep is not null").select("doc_id", F.col("hot_rep").alias("rep"), "n_shingles")
+    return stored(seldom.unionByName(often).distinct(), "reps")
+
+
 def _open_groups(tied: DataFrame, reps: DataFrame, failed: DataFrame) -> DataFrame:
-    """(sig, node): members, as class representatives, of the groups of three or more in which a pair failed."""
+    """(sig, node, n_shingles): members, as class representatives, of the groups of three or more in which a pair failed."""
     open_sigs = tied.join(failed, ["leader", "member"]).select("sig").distinct()
     big = tied.join(open_sigs, "sig", "left_semi").groupBy("sig").count().where("count > 1").select("sig")
     held = tied.join(big, "sig", "left_semi")
     nodes = held.select("sig", F.explode(F.array("leader", "member")).alias("doc_id")).distinct()
-    nodes = nodes.join(reps, "doc_id").select("sig", F.col("rep").alias("node")).distinct()
+    nodes = nodes.join(reps, "doc_id").select("sig", F.col("rep").alias("node"), "n_shingles").distinct()
     # groups with the same members are compared once
     shape = nodes.groupBy("sig").agg(F.count(F.lit(1)).alias("m"), F.bit_xor(F.xxhash64("node")).alias("x"), F.sum(F.shiftright(F.xxhash64("node", F.lit(1)), 24)).alias("y"))
     return nodes.join(shape.where("m > 1").groupBy("m", "x", "y").agg(F.min("sig").alias("sig")).select("sig"), "sig", "left_semi")
 
 
-def _cross_pairs(groups: DataFrame, labels: DataFrame, sets: DataFrame, num: int, den: int, nearest: bool) -> DataFrame:
-    """Pairs of one group and different components whose folded sketches allow a link; with ``nearest`` each member's nearest only.
+def _dealt(groups: DataFrame, labels: DataFrame) -> DataFrame:
+    """(sig, i, j, own, node, label, n_shingles): members dealt to the comparisons of two blocks.
+
+    Of a group that spans components and is larger than a block, the members
+    outside of its largest component are cut into blocks 0, 1, ..; that
+    component's members into blocks -1, -2, ..: they are compared with the
+    others, not with each other. Blocks are by id hash, and smaller for larger
+    sets, so no comparison holds a whole large group. Other groups are block 0.
+    """
+    members = groups.join(labels, "node", "left").select("sig", "node", "n_shingles", F.coalesce("label", "node").alias("label"))
+    parts = members.groupBy("sig", "label").agg(F.count(F.lit(1)).alias("m"), F.max("n_shingles").alias("size"))
+    span = parts.groupBy("sig").agg(
+        F.max(F.struct("m", (-F.col("label")).alias("low"))).alias("top"), F.sum("m").alias("m"), F.max("size").alias("size"), F.count(F.lit(1)).alias("parts")
+    ).where("parts > 1")
+    block = F.greatest(F.lit(1), F.least(F.lit(BLOCK), F.floor(F.lit(BLOCK_SHINGLES) / F.col("size"))))
+    small = F.col("m") <= block
+    span = span.select(
+        "sig", F.when(~small, -F.col("top.low")).alias("main"),
+        F.when(small, 1).otherwise(F.ceil((F.col("m") - F.col("top.m")) / block)).cast("int").alias("few"), F.when(small, 0).otherwise(F.ceil(F.col("top.m") / block)).cast("int").alias("many"),
+    )
+    both = members.join(span, "sig")
+    inside = F.col("label").eqNullSafe(F.col("main"))
+    own = F.when(inside, -1 - F.pmod(F.xxhash64("node"), F.col("many"))).otherwise(F.pmod(F.xxhash64("node"), F.col("few"))).cast("int")
+    outside = F.sequence(F.lit(0), F.col("few") - 1)
+    others = F.when(inside | (F.col("many") == 0), outside).otherwise(F.concat(outside, F.sequence(-F.col("many"), F.lit(-1))))
+    spread = both.select("sig", "node", "label", "n_shingles", own.alias("own"), F.explode(others).alias("other"))
+    return spread.select("sig", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "node", "label", "n_shingles")
+
+
+_NEAR = "sig long, i int, j int, own int, node long, label long"
+
+
+def _whole_groups(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[pa.Table, np.ndarray]]:
+    """Rows in order of (sig, i, j) as tables of whole groups, with the number of each row's group; holds a batch and a group."""
+    left = None
+    for b in batches:
+        new = pa.Table.from_batches([b])
+        left = new if left is None else pa.concat_tables([left, new])
+        keys = [left.column(c).to_numpy() for c in ("sig", "i", "j")]
+        first = np.append(True, np.any([k[1:] != k[:-1] for k in keys], axis=0)) if left.num_rows else np.empty(0, bool)
+        cut = int(np.flatnonzero(first)[-1]) if left.num_rows else 0
+        if cut:
+            yield left.slice(0, cut), np.cumsum(first[:cut])
+            left = left.slice(cut)
+    if left is not None and left.num_rows:
+        yield left, np.ones(left.num_rows, np.int64)
+
+
+def _by_group(rows: DataFrame) -> DataFrame:
+    return rows.repartition("sig", "i", "j").sortWithinPartitions("sig", "i", "j")
+
+
+def _group_links(docs: DataFrame, groups: DataFrame, labels: DataFrame, sets: DataFrame, num: int, den: int, n_words: int) -> DataFrame:
+    """Links (a, b) between different components inside the groups, at most one a member and block comparison."""
+    dealt = stored(_dealt(groups, labels), "dealt")
+    marks = _picked(sets.select("doc_id", "n_shingles", "sketch"), dealt.select(F.col("node").alias("doc_id")).distinct()).select(F.col("doc_id").alias("node"), "n_shingles", "sketch")
+
+    def near(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part, group in _whole_groups(batches):
+            label, size, i, j, own = (part.column(c).to_numpy() for c in ("label", "n_shingles", "i", "j", "own"))
+            x, y, _ = near_pairs(group, label, size, np.where(i == j, np.arange(len(own)), own), _words_of(part.column("sketch")), num, den)
+            keep = np.zeros(len(label), bool)
+            keep[x] = keep[y] = True
+            yield from part.select(["sig", "i", "j", "own", "node", "label"]).filter(pa.array(keep)).to_batches()
+
+    near_members = stored(_by_group(dealt.join(marks, ["node", "n_shingles"])).mapInArrow(near, _NEAR), "near")
+    own = _sets_of(docs, near_members.select(F.col("node").alias("doc_id")).distinct(), n_words).select(F.col("doc_id").alias("node"), "own_set")
+
+    def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part, group in _whole_groups(batches):
+            node, label, i, j, own = (part.column(c).to_numpy() for c in ("node", "label", "i", "j", "own"))
+            a, b = joining_links(group, label, np.where(i == j, np.arange(len(own)), own), [np.frombuffer(x, np.uint64) for x in part.column("own_set").to_pylist()], num, den)
+            a, b = node[a], node[b]
+            yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b), pa.int64()), pa.array(np.maximum(a, b), pa.int64())], names=["a", "b"])
+
+    return _by_group(near_members.join(own, "node")).mapInArrow(verify, "a long, b long").distinct()
+
+
+def _words_of(column) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(words end to end, first, number) of the 64-bit words of a binary column of sketches."""
+    sketches = column.to_pylist()
+    number = np.array([len(s) // 8 for s in sketches], np.int64)
+    return np.frombuffer(b"".join(sketches), np.uint64), np.cumsum(number) - number, number
+
+
+def near_pairs(group, label, size, block, sketches: tuple[np.ndarray, np.ndarray, np.ndarray], num: int, den: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Rows of the pairs of one group, different components and different blocks that the sketches allow, and their distances.
 
-    Only groups that span components are compared. A group is cut into blocks
-    by id hash; each task compares two blocks, so none holds a whole large group.
+    Rows of a group lie together; those ``step`` places apart are looked at in one go.
     """
-    members = groups.join(labels, "node", "left").select("sig", "node", F.coalesce("label", "node").alias("label"))
-    span = members.groupBy("sig").agg(F.count(F.lit(1)).alias("m"), F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo < hi")
-    own = members.join(span.select("sig", F.ceil(F.col("m") / BLOCK).cast("int").alias("blocks")), "sig").withColumn("own", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
-    marks = _picked(sets.select("doc_id", "n_shingles", "thin"), own.select(F.col("node").alias("doc_id")).distinct()).withColumnRenamed("doc_id", "node")
-    spread = own.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select(
-        "sig", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "node", "label"
-    )
-
-    def compare(key, part):
-        two_blocks = key[1].as_py() != key[2].as_py()
-        node, label, size, block = (part.column(c).to_numpy() for c in ("node", "label", "n_shingles", "own"))
-        a, b = _near_pairs(node, label, size, block if two_blocks else None, part.column("thin").to_pylist(), num, den, nearest)
-        return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
-
-    return spread.join(marks, "node").groupBy("sig", "i", "j").applyInArrow(compare, "a long, b long").distinct()
-
-
-def _near_pairs(node, label, size, block, sketch: list[bytes], num: int, den: int, nearest: bool) -> tuple[list[int], list[int]]:
-    """Pairs (smaller, larger id) of one group across components, and across blocks if given, that the sketches allow."""
-    if len(node) < 2 or (label == label[0]).all():
-        return [], []
-    at = np.argsort(size, kind="stable")
-    node, label, size, sketch = node[at], label[at], size[at], [sketch[k] for k in at.tolist()]
-    block = None if block is None else block[at]
-    bits = [8 * len(s) for s in sketch]
-    grid: dict[int, np.ndarray] = {}
-    ends = np.searchsorted(size, size * den // num, "right")
-    best = {}
-    a_out: list[int] = []
-    b_out: list[int] = []
-    for p in range(len(node) - 1):
-        end = int(ends[p])
-        if end <= p + 1:
-            continue
-        rest = np.flatnonzero(label[p + 1 : end] != label[p]) + p + 1
-        if block is not None:
-            rest = rest[block[rest] != block[p]]
-        if not len(rest):
-            continue
-        if bits[p] not in grid:  # sketches of larger sets are as long or longer
-            grid[bits[p]] = np.stack([_folded(s, bits[p]) if 8 * len(s) >= bits[p] else np.zeros(bits[p] // 8, np.uint8) for s in sketch]).view(np.uint64)
-        g = grid[bits[p]]
-        gap = np.bitwise_count(g[rest] ^ g[p]).sum(axis=1, dtype=np.int64)
-        ok = gap <= (size[rest] + size[p]) * (den - num) // (den + num)
-        near, gap = rest[ok].tolist(), gap[ok].tolist()
-        if nearest:
-            for q, w in zip(near, gap):
-                for x, y in ((p, q), (q, p)):
-                    if x not in best or (w, node[y]) < best[x][:2]:
-                        best[x] = (w, node[y], y)
-        else:
-            a_out += [min(int(node[p]), int(node[q])) for q in near]
-            b_out += [max(int(node[p]), int(node[q])) for q in near]
-    for x, (_, _, y) in best.items():
-        a_out.append(min(int(node[x]), int(node[y])))
-        b_out.append(max(int(node[x]), int(node[y])))
-    return a_out, b_out
-
-
-def _folded(sketch: bytes, bits: int) -> np.ndarray:
-    x = np.frombuffer(sketch, np.uint8)
-    while 8 * len(x) > bits:
-        half = len(x) // 2
-        x = x[:half] ^ x[half:]
-    return x
+    words, first, number = sketches
+    n = len(group)
+    end = np.searchsorted(group, group, "right")
+    found = []
+    at, step = np.arange(n), 1
+    while len(at := at[at + step < end[at]]):
+        p, q = at, at + step
+        small, large = np.minimum(size[p], size[q]), np.maximum(size[p], size[q])
+        ok = (label[p] != label[q]) & (block[p] != block[q]) & (small * den >= large * num)
+        p, q = p[ok], q[ok]
+        p, q = np.where(number[p] <= number[q], p, q), np.where(number[p] <= number[q], q, p)
+        if len(p):
+            gap = _distances(words, first, number, p, q)
+            ok = gap <= (size[p] + size[q]) * (den - num) // (den + num)
+            found.append((p[ok], q[ok], gap[ok]))
+        step += 1
+    if not found:
+        return (np.empty(0, np.int64),) * 3
+    return tuple(np.concatenate(c) for c in zip(*found))
+
+
+def _distances(words, first, number, p, q) -> np.ndarray:
+    """Hamming distances of sketches, those of ``q`` folded onto the shorter ones of ``p``."""
+    out = np.zeros(len(p), np.int64)
+    for shape in np.unique(number[p] * (1 << 32) + number[q]).tolist():
+        short, long = shape >> 32, shape & 0xFFFFFFFF
+        own = np.flatnonzero((number[p] == short) & (number[q] == long))
+        for lo in range(0, len(own), max(1, GATHERED // long)):
+            part = own[lo : lo + max(1, GATHERED // long)]
+            y = words[first[q[part]][:, None] + np.arange(long)]
+            while y.shape[1] > short:
+                half = y.shape[1] // 2
+                y = y[:, :half] ^ y[:, half:]
+            out[part] = np.bitwise_count(y ^ words[first[p[part]][:, None] + np.arange(short)]).sum(axis=1, dtype=np.int64)
+    return out
+
+
+def joining_links(group, label, block, sets: list[np.ndarray], num: int, den: int) -> tuple[np.ndarray, np.ndarray]:
+    """Rows of linked pairs that join components, in each group for itself; none within what is joined by then."""
+    size = np.array([len(s) for s in sets], np.int64)
+    x, y, gap = near_pairs(group, label, size, block, _words_of(pa.array([sh.parity_sketch(s) for s in sets], pa.binary())), num, den)
+    parent: dict[tuple[int, int], tuple[int, int]] = {}
+
+    def top(v: tuple[int, int]) -> tuple[int, int]:
+        while (up := parent.get(v, v)) != v:
+            parent[v] = v = parent.get(up, up)
+        return v
+
+    a, b = [], []
+    for k in np.argsort(gap, kind="stable").tolist():  # the nearest first: they join most
+        p, q = int(x[k]), int(y[k])
+        u, v = top((int(group[p]), int(label[p]))), top((int(group[q]), int(label[q])))
+        if u != v:
+            both = sh.overlap(sets[p], sets[q])
+            if both * den >= num * (len(sets[p]) + len(sets[q]) - both):
+                parent[max(u, v)] = min(u, v)
+                a.append(p)
+                b.append(q)
+    return np.array(a, np.int64), np.array(b, np.int64)
 
 
 def similarity_components(docs: DataFrame, num: int = NUM, den: int = DEN, n_words: int = sh.WORDS) -> DataFrame:
@@ -294,9 +405,7 @@ def similarity_components(docs: DataFrame, num: int = NUM, den: int = DEN, n_wor
     are compared by 64-bit hashes.
     """
     sets = stored(set_table(docs, n_words), "sets")
-    keyed = sets.where("n_shingles > 0 and doc_id is not null").select("doc_id", "n_shingles", "f1", "f2")
-    classes = keyed.groupBy("n_shingles", "f1", "f2").agg(F.min("doc_id").alias("rep"))
-    reps = stored(keyed.join(classes, ["n_shingles", "f1", "f2"]).select("doc_id", "rep").distinct(), "reps")
+    reps = _classes(sets)
     tied = stored(_tied(_holder_rows(docs, num, den, n_words)), "tied")
 
     raw = tied.select("leader", "member").distinct()
@@ -310,20 +419,9 @@ def similarity_components(docs: DataFrame, num: int = NUM, den: int = DEN, n_wor
 
     end = lambda x: labels.select(F.col("node").alias(x), F.col("label").alias(f"l{x}"))
     failed = mapped.join(end("a"), "a", "left").join(end("b"), "b", "left").where("coalesce(la, a) <> coalesce(lb, b)").select("leader", "member")
-    groups = stored(_open_groups(tied, reps, failed), "open")
-    # nearest members first: they join most components, so that few pairs are left for the full comparison
-    tried = mapped.select("a", "b").distinct()
-    steps = [True, False]
-    while steps:
-        nearest = steps.pop(0)
-        more = stored(_cross_pairs(groups, labels, sets, num, den, nearest).join(tried, ["a", "b"], "left_anti"), "cross")
-        if more.limit(1).count() == 0:
-            steps = [False] if nearest else []
-            continue
-        found = stored(_linked(docs, sets, more, num, den, n_words), "links")
-        tried = tried.unionByName(more)
-        links = links.unionByName(found)
-        labels = components(links)
+    more = stored(_group_links(docs, stored(_open_groups(tied, reps, failed), "open"), labels, sets, num, den, n_words), "links")
+    if more.limit(1).count():
+        labels = components(links.unionByName(more))
 
     named = reps.groupBy("doc_id").agg(F.min("rep").alias("rep")).join(labels.select(F.col("node").alias("rep"), "label"), "rep", "left")
     named = named.select("doc_id", F.coalesce("label", "rep").alias("component_id"))

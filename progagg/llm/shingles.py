@@ -5,7 +5,7 @@ from __future__ import annotations
 import numpy as np
 
 WORDS = 5
-BLOCK_BYTES = 1 << 20  # bytes hashed at once: bounds memory for very long texts
+BLOCK_BYTES = 1 << 18  # bytes hashed at once: bounds memory for very long texts
 
 _U = np.uint64
 _rng = np.random.Generator(np.random.PCG64(20240229))
@@ -133,6 +133,16 @@ def arrow_buffers(column) -> tuple[np.ndarray, np.ndarray]:
     return off, np.frombuffer(data, np.uint8) if data is not None else np.empty(0, np.uint8)
 
 
+def slices(batch, column: str, most: int):
+    """Consecutive parts of an Arrow batch, of about ``most`` bytes of one string column without nulls; a longer text is a part of its own."""
+    offsets, _ = arrow_buffers(batch.column(column))
+    at, n = 0, batch.num_rows
+    while at < n:
+        end = min(n, max(at + 1, int(np.searchsorted(offsets, offsets[at] + most, "right")) - 1))
+        yield batch.slice(at, end - at)
+        at = end
+
+
 def arrow_sets(column, n_words: int = WORDS) -> list[np.ndarray]:
     """Shingle sets of an Arrow string column without nulls."""
     return shingle_sets(*arrow_buffers(column), n_words)
@@ -200,7 +210,8 @@ def lane_signatures(h: np.ndarray, g: np.ndarray, num: int, den: int) -> list[np
         used = lane[at]
         word = np.bitwise_xor.reduceat(g, at)
         if len(at) > d:
-            first = np.lexsort((word, at - np.append(at[1:], size)))[: d + 1]
+            few = _U(255) - np.minimum(np.append(at[1:], size) - at, 255).astype(_U)
+            first = np.argpartition((few << _U(56)) | (word >> _U(8)), d)[: d + 1]
             used, word = used[first], word[first]
         else:
             unused = np.setdiff1d(np.arange(d + 1, dtype=_U), used)

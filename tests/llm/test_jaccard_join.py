@@ -98,12 +98,55 @@ def test_near_pairs_cover_blocks():
     base = rng.integers(0, 1 << 63, 80).astype(np.uint64) * np.uint64(2)
     sets = [np.unique(np.concatenate((np.delete(base, k), rng.integers(0, 1 << 63, 1).astype(np.uint64)))) for k in range(20)]
     node, size = np.arange(20), np.array([len(s) for s in sets])
-    sketch = [sh.parity_sketch(s) for s in sets]
-    every = jj._near_pairs(node, node, size, None, sketch, 75, 100, False)
+    sketch = jj._words_of(pa.array([sh.parity_sketch(s) for s in sets]))
+    one, alone = np.ones(20, int), np.arange(20)
+    every = jj.near_pairs(one, node, size, alone, sketch, 75, 100)
     assert len(every[0]) == 190
-    across = jj._near_pairs(node, node, size, node % 2, sketch, 75, 100, False)
-    assert all((a + b) % 2 for a, b in zip(*across)) and len(across[0]) == 100
-    assert set(jj._near_pairs(node, node, size, None, sketch, 75, 100, True)[0]) <= set(range(20))
+    assert all(g == sh.sketch_distance(sh.parity_sketch(sets[a]), sh.parity_sketch(sets[b])) for a, b, g in zip(*every))
+    across = jj.near_pairs(one, node, size, node % 2, sketch, 75, 100)
+    assert all((a + b) % 2 for a, b in zip(*across[:2])) and len(across[0]) == 100
+    a, b = jj.joining_links(one, node, alone, sets, 75, 100)
+    assert len(a) == 19  # links that join, not all pairs
+    apart = np.repeat([0, 1], 10)
+    assert len(jj.joining_links(one, apart, alone, sets, 75, 100)[0]) == 1
+    halves = np.repeat([1, 2], 10)
+    assert len(jj.joining_links(halves, node, alone, sets, 75, 100)[0]) == 18  # each group for itself
+    far = [np.sort(rng.integers(0, 1 << 63, 80).astype(np.uint64)) for _ in range(5)]
+    assert [len(x) for x in jj.joining_links(np.ones(5), np.arange(5), np.arange(5), far, 75, 100)] == [0, 0]
+
+
+def test_sketches_of_other_lengths_are_folded():
+    rng = np.random.default_rng(4)
+    sets = [np.unique(rng.integers(0, 1 << 63, k).astype(np.uint64)) for k in (250, 257, 300, 64, 65, 80)]
+    sketch = [sh.parity_sketch(s) for s in sets]
+    p, q = np.array([0, 0, 1, 3, 3, 4]), np.array([1, 2, 2, 4, 5, 5])
+    assert jj._distances(*jj._words_of(pa.array(sketch)), p, q).tolist() == [sh.sketch_distance(sketch[a], sketch[b]) for a, b in zip(p, q)]
+
+
+def test_small_blocks_lose_no_link(spark, monkeypatch):
+    """A group whose hub links with few: the others' links are found block by block."""
+    monkeypatch.setattr(jj, "BLOCK", 3)
+    rng = random.Random(11)
+    passage = " ".join(f"p{k}" for k in range(70))
+    rows = []
+    for g in range(14):  # every text shares most of the passage; pairs within a family link, families do not
+        own = [f"f{g}w{k}" for k in range(28)]
+        for _ in range(4):
+            words = list(own)
+            words[rng.randrange(28)] = f"x{rng.random()}"
+            rows.append((len(rows), passage + " " + " ".join(words)))
+    rng.shuffle(rows)
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in jj.similarity_components(docs).collect()}
+    assert got == brute_components(rows)
+
+
+def test_hot_classes_are_broadcast(spark, monkeypatch):
+    monkeypatch.setattr(jj, "HOT_SHARE", 3)
+    rows = [(k, "one two three four five six" if k % 3 else f"text number {k % 7} of few words here") for k in range(900)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in jj.similarity_components(docs).collect()}
+    assert got == brute_components(rows)
 
 
 def test_long_path_settles(spark):
