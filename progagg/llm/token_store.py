@@ -18,14 +18,17 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from progagg.llm.common import open_fs, scratch
+from progagg.llm.chunk_ids import ChunkIds, code_points, text_of
+from progagg.llm.common import open_fs, read_tasks, scratch, small_batches
+from progagg.llm.shingles import slices
 
 MAGIC = b"PAGGIDS1"
 BLOCK_IDS = 1 << 16
 ZSTD_LEVEL = 3
 #: Words whose ids a Python worker keeps; bounds its memory.
-CACHE_WORDS = 400_000
+CACHE_WORDS = 500_000
 KEPT_CHARS = 64  # longer words are rare and not kept
+BATCH_CHARS = 1 << 20  # characters of texts that are encoded at once; a longer text goes alone
 INDEX_SCHEMA = "part long, file string, n_docs long, n_ids long"
 READ_SCHEMA = "doc_id long, start long, n_tokens long, ids_crc32 long"
 
@@ -163,15 +166,32 @@ class Reader:
             yield None if i in self.nulls else int(self.keys[i]), np.concatenate(parts) if len(parts) > 1 else parts[0]
 
 
+def _kinds() -> np.ndarray:
+    """Kind of a character: 1 letter, 2 digit, 3 other ASCII sign, 9 space or line feed, 0 what may act with its neighbours."""
+    kind = np.zeros(0x251, np.uint8)
+    kind[33:127] = 3
+    kind[[ord(c) for c in "'<|>"]] = 0  # contractions, added tokens
+    for a, b in ((ord("A"), ord("Z")), (ord("a"), ord("z")), (0xC0, 0x24F)):
+        kind[a : b + 1] = 1
+    kind[[0xD7, 0xF7, 0x130]] = 0  # no letters; a letter whose small form is two characters
+    kind[ord("0") : ord("9") + 1] = 2
+    kind[[32, 10]] = 9
+    return kind
+
+
+_KIND = _kinds()
+
+
 class WordEncoder:
-    """Ids of whole texts by the tokenizers library, one distinct word at a time.
-
-    For a tokenizer whose pre-tokenizer drops white space, no token holds a
-    space or line feed, so a text's ids are its words' ids in order, and a
-    word's ids can be kept; other tokenizers get the whole text. ASCII words
-    skip the text pipeline, which only lower-cases them, and go to the
-    library's merge model. The kept words are bounded; further ones are
-    encoded again when they return.
+    """Ids of whole texts by the tokenizers library, each distinct chunk encoded once.
+
+    For a tokenizer that drops white space a text's ids are its words' ids in
+    order (``by_word``). For one that parts words into runs of letters, single
+    digits and runs of other signs besides (``by_run``), words of plain letters,
+    digits and signs are cut further, and their ids are those of the parts, in
+    small letters. Both are tried on words of every kind when the encoder is
+    made; other tokenizers get whole words or whole texts. The ids of a bounded
+    number of chunks are kept.
     """
 
     def __init__(self, path: str, cache_words: int = CACHE_WORDS):
@@ -181,55 +201,87 @@ class WordEncoder:
         from tokenizers import Tokenizer
 
         self.tok = Tokenizer.from_file(path)
-        self.model = self.tok.model
-        self.kept: dict[str, bytes] = {"": b""}
-        self.room = cache_words
-        self.by_word = self._whole("a the\nqz, X") == [i for w in ("a", "the", "qz,", "X") for i in self._whole(w)]
-        self.direct = all([t.id for t in self.model.tokenize(w.lower())] == self._whole(w) for w in ("a", "the", "Training", "qzxvw", "internationalisation"))
+        self.kept = ChunkIds(cache_words, KEPT_CHARS)
+        end = getattr(self.tok.model, "end_of_word_suffix", None)
+        names = self.tok.get_vocab(with_added_tokens=True)
+        self.ends = np.zeros(max(names.values()) + 1, bool)
+        if end:
+            self.ends[[i for t, i in names.items() if t.endswith(end)]] = True
+        self.by_word = self._alike("a the\nqz, X <x's", ["a", "the", "qz,", "X", "<x's"])
+        self.by_run = self.by_word and self._tries_runs()
 
     def _whole(self, text: str) -> list[int]:
         return self.tok.encode(text, add_special_tokens=False).ids
 
-    def _word(self, w: str) -> bytes:
-        if self.direct and w.isascii() and w.isalpha():
-            ids = [t.id for t in self.model.tokenize(w.lower())]
-        else:
-            ids = self._whole(w)
-        return np.array(ids, "<u4").tobytes()
-
-    def _miss(self, w: str) -> bytes:
-        core = w[:-1]
-        if self.direct and w[-1] in ",." and core.isascii() and core.isalpha():
-            got = self._get(core.lower()) + self._get(w[-1])
-        else:
-            low = w.lower() if self.direct and w.isascii() and w.isalpha() else w
-            got = self.kept.get(low) or self._word(low)
-        if len(self.kept) < self.room and len(w) <= KEPT_CHARS:
-            self.kept[w] = got
-        return got
-
-    def _get(self, w: str) -> bytes:
-        got = self.kept.get(w)
-        return self._miss(w) if got is None else got
-
-    def ids(self, text: str) -> bytes:
-        """Little-endian uint32 ids of a whole text."""
+    def _alike(self, text: str, parts: list[str]) -> bool:
+        return self._whole(text) == [i for p in parts for i in self._whole(p)]
+
+    def _tries_runs(self) -> bool:
+        signs = [chr(c) for c in range(33, 127) if _KIND[c] == 3]
+        letters = [chr(c) for c in range(0xC0, 0x250) if _KIND[c] == 1]
+        words = ["Training42", "x1y22.", "(a-b)_c", "ÉtéÀ", "QZxvw#%&", *[f"a{s}1{s}{s}b" for s in signs], *[f"a{c}1.{c}" for c in letters]]
+        return all(self._alike(w, self._runs(w)) for w in words)
+
+    @staticmethod
+    def _runs(word: str) -> list[str]:
+        code = code_points(word)
+        start, size, code = WordEncoder._cut(code, True)
+        return [text_of(code[a : a + n]) for a, n in zip(start.tolist(), size.tolist())]
+
+    @staticmethod
+    def _cut(code: np.ndarray, by_run: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(start, size) of the chunks, and the characters, those of cut words in small letters."""
+        kind = _KIND[np.minimum(code, len(_KIND) - 1)]
+        gap = kind == 9
+        first = ~gap & np.append(True, gap[:-1])
+        word = np.flatnonzero(first)
+        if by_run and len(word):
+            plain = np.zeros(len(code), bool)
+            plain[word[0] :] = np.repeat(np.minimum.reduceat(kind, word) > 0, np.diff(np.append(word, len(code))))
+            plain &= ~gap
+            first |= plain & ((kind != np.append(9, kind[:-1])) | (kind == 2))
+            capital = ((code >= 65) & (code <= 90)) | ((code >= 0xC0) & (code <= 0xDE))
+            code = np.where(plain & capital & (kind == 1), code + np.uint32(32), code)
+        start = np.flatnonzero(first)
+        return start, np.add.reduceat((~gap).astype(np.int64), start) if len(start) else start, code
+
+    def _made(self, code: np.ndarray, size: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of new chunks: cut ones in one call, told apart by the ends of words; others one by one."""
+        text, upto = text_of(code), np.append(0, np.cumsum(size)).tolist()
+        chunks = [text[a:b] for a, b in zip(upto, upto[1:])]
+        kind = _KIND[np.minimum(code, len(_KIND) - 1)]
+        plain = np.minimum.reduceat(kind, np.array(upto[:-1])) > 0 if self.by_run and chunks and self.ends.any() else np.zeros(len(chunks), bool)
+        joined = np.flatnonzero(plain)
+        made: list = [None] * len(chunks)
+        if len(joined):
+            ids = np.array(self.tok.encode_batch_fast([" ".join([chunks[k] for k in joined])], add_special_tokens=False)[0].ids, np.int32)
+            last = np.flatnonzero(self.ends[ids])
+            if len(last) == len(joined) and last[-1] == len(ids) - 1:
+                for k, a, b in zip(joined.tolist(), np.append(0, last[:-1] + 1).tolist(), (last + 1).tolist()):
+                    made[k] = ids[a:b]
+        made = [self._whole(c) if m is None else m for c, m in zip(chunks, made)]
+        sizes = np.array([len(m) for m in made], np.int64)
+        return np.concatenate([np.asarray(m, np.int32) for m in made]) if made else np.empty(0, np.int32), sizes
+
+    def ids_of(self, texts: list[str]) -> list[np.ndarray]:
+        """Ids of each whole text."""
         if not self.by_word:
-            return np.array(self._whole(text), "<u4").tobytes()
-        kept, miss = self.kept, self._miss
-        out = []
-        for w in text.replace("\n", " ").split(" "):
-            got = kept.get(w)
-            out.append(miss(w) if got is None else got)
-        return b"".join(out)
+            return [np.array(self._whole(t), np.int32) for t in texts]
+        code = code_points("\n".join(texts))
+        ends = np.cumsum([len(t) + 1 for t in texts])
+        start, size, code = self._cut(code, self.by_run)
+        ids, count = self.kept.ids(code, start, size, self._made)
+        upto = np.append(0, np.cumsum(count))[np.append(0, np.searchsorted(start, ends))].tolist()
+        return [ids[a:b] for a, b in zip(upto, upto[1:])]
 
 
 _ENCODERS: dict[tuple, WordEncoder] = {}
 
 
 def word_encoder(path: str) -> WordEncoder:
-    """One encoder per Python worker and vocabulary file."""
+    """The encoder of a Python worker; another vocabulary file takes its place."""
     if path not in _ENCODERS:
+        _ENCODERS.clear()
         _ENCODERS[path] = WordEncoder(path)
     return _ENCODERS[path]
 
@@ -250,18 +302,19 @@ def write_token_files(docs: DataFrame, tokenizer_path: str, end_id: int = 2, kin
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
-        enc, end = word_encoder(tokenizer_path), np.array([end_id], "<u4").tobytes()
+        enc, end = word_encoder(tokenizer_path), np.array([end_id], np.int32)
         fs, root = open_fs(folder)
         writer = out = None
         part = TaskContext.get().partitionId()
         name = f"ids-{part:06d}-{uuid.uuid4().hex}.bin"
         for b in batches:
-            for key, text in zip(b.column("doc_id").to_pylist(), b.column("text").to_pylist()):
-                if writer is None:
-                    fs.create_dir(root, recursive=True)
-                    out = fs.open_output_stream(f"{root}/.{name}")
-                    writer = Writer(out, kind)
-                writer.add(key, np.frombuffer(enc.ids(text) + end, "<u4"))
+            if writer is None and b.num_rows:
+                fs.create_dir(root, recursive=True)
+                out = fs.open_output_stream(f"{root}/.{name}")
+                writer = Writer(out, kind)
+            for own in slices(b, "text", BATCH_CHARS):
+                for key, ids in zip(own.column("doc_id").to_pylist(), enc.ids_of(own.column("text").to_pylist())):
+                    writer.add(key, np.concatenate((ids, end)).astype("<u4"))
         if writer is not None:
             n_docs, n_ids = writer.close()
             out.close()
@@ -269,7 +322,8 @@ def write_token_files(docs: DataFrame, tokenizer_path: str, end_id: int = 2, kin
             yield pa.RecordBatch.from_pydict({"part": [part], "file": [name], "n_docs": [n_docs], "n_ids": [n_ids]})
 
     rows = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
-    rows.repartitionByRange("doc_id").sortWithinPartitions("doc_id", "text").mapInArrow(run, INDEX_SCHEMA).write.parquet(f"{folder}/index")
+    with small_batches(spark):
+        rows.repartitionByRange("doc_id").sortWithinPartitions("doc_id", "text").mapInArrow(run, INDEX_SCHEMA).write.parquet(f"{folder}/index")
     return folder, spark.read.schema(INDEX_SCHEMA).parquet(f"{folder}/index")
 
 
@@ -296,8 +350,8 @@ def read_token_files(folder: str, index: DataFrame) -> DataFrame:
                             rows = []
                     yield _frame(rows)
 
-    # files are few and large; their rows must not meet in one task
-    return files.repartition(F.col("file")).mapInArrow(run, READ_SCHEMA)
+    # a number of its own, for partitions of a few small rows would be put together into one task
+    return files.repartition(read_tasks(index), F.col("file")).mapInArrow(run, READ_SCHEMA)
 
 
 def _frame(rows: list[tuple]) -> pa.RecordBatch:

@@ -1,4 +1,5 @@
 import io
+import random
 import zlib
 
 import numpy as np
@@ -42,13 +43,17 @@ def test_incomplete_file_is_refused():
 
 
 def test_words_equal_whole_texts(odd_rows):
-    enc, tok = ts.WordEncoder(PATH, cache_words=3), Tokenizer.from_file(PATH)
-    assert enc.by_word and enc.direct
-    for text in [r[1] or "" for r in odd_rows]:
-        assert np.frombuffer(enc.ids(text), "<u4").tolist() == tok.encode(text, add_special_tokens=False).ids
+    enc, tok = ts.WordEncoder(PATH, cache_words=30), Tokenizer.from_file(PATH)
+    assert enc.by_word and enc.by_run
+    rng = random.Random(2)
+    odd = "abzAQZ019.,;:!?#%&()_-'<|>\\\"~ \n\téÉßŐĲİÿŸ×÷ʼn\u0301日本Σς½²\u00a0\u2003\r"
+    texts = [r[1] or "" for r in odd_rows] + ["".join(rng.choice(odd) for _ in range(rng.randrange(30))) for _ in range(4000)] + ["it's <|endoftext|>x", "don't 's 'S a'll", "x" * 300 + " y"]
+    for at in range(0, len(texts), 50):
+        part = texts[at : at + 50]
+        assert [x.tolist() for x in enc.ids_of(part)] == [tok.encode(t, add_special_tokens=False).ids for t in part]
     other = ts.WordEncoder(tokenizer_path("byte_bpe_50k.json"))
     assert not other.by_word
-    assert np.frombuffer(other.ids("two  words"), "<u4").tolist() == other.tok.encode("two  words", add_special_tokens=False).ids
+    assert other.ids_of(["two  words"])[0].tolist() == other.tok.encode("two  words", add_special_tokens=False).ids
 
 
 def test_odd_documents(odd_docs, no_docs, odd_rows):
