@@ -2,7 +2,9 @@
 
 The agenda holds every adjacent pair whose concatenation is a piece; the
 best-scored pair, the leftmost of equal ones, is merged until none is left.
-Symbols that are no piece fall back to their UTF-8 bytes.
+Symbols that are no piece fall back to their UTF-8 bytes. A batch's new chunks
+go through their agendas side by side, one merge a chunk and round, in arrays;
+long chunks and those with unknown characters have a heap of their own.
 """
 
 from __future__ import annotations
@@ -12,15 +14,19 @@ import heapq
 import re
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from progagg.llm.chunk_ids import ChunkIds, code_points, ranges, text_of
+
 SPACE = "▁"
 #: Chunks whose ids a Python worker keeps; bounds its memory.
-CACHE_CHUNKS = 200_000
-CHECK_TEXTS = 100  # texts whose ids the library gives at once
-LONG_CHUNK = 64  # characters; longer chunks are rare and not kept
+CACHE_CHUNKS = 500_000
+BATCH_CHARS = 2 << 20  # characters of texts that are encoded and checked at once; a longer text goes alone
+LONG_CHUNK = 64  # characters; longer chunks are rare, not kept and merged one by one
+NEVER = np.iinfo(np.int32).max
 SCHEMA = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
 
 
@@ -57,8 +63,85 @@ class PieceModel:
         if any(SPACE in p.lstrip(SPACE) for p in self.pieces):
             raise ValueError("a piece holds a space inside")
         self.alone = "\n" not in inner  # a line feed never joins a pair
-        self.kept: dict[str, tuple] = {}
-        self.room = cache_chunks
+        self.kept = ChunkIds(cache_chunks, LONG_CHUNK)
+        self._pair_table()
+
+    def _pair_table(self) -> None:
+        """Sorted keys of the piece pairs that merge, with the order of the merge and its piece; piece of each character, or -1."""
+        n = len(self.text)
+        pieces = self.pieces
+        made = [(pieces[p[:k]][0] * n + pieces[p[k:]][0], -score, i) for p, (i, score) in pieces.items() for k in range(1, len(p)) if p[:k] in pieces and p[k:] in pieces]
+        key, worth, piece = (np.array(c) for c in zip(*made)) if made else (np.empty(0, np.int64),) * 3
+        at = np.argsort(key)
+        self.pair_key, self.pair_piece = key[at].astype(np.int64), piece[at].astype(np.int32)
+        self.pair_order = np.unique(worth, return_inverse=True)[1].astype(np.int32)[at]
+        self.of_char = np.full(0x110000, -1, np.int32)
+        for p, (i, _) in pieces.items():
+            if len(p) == 1:
+                self.of_char[ord(p)] = i
+        self.of_char[32] = self.of_char[ord(SPACE)]
+
+    def _pairs(self, a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(order, piece) of the merge of each symbol pair; NEVER where there is none."""
+        key = a.astype(np.int64) * len(self.text) + b
+        at = np.minimum(np.searchsorted(self.pair_key, key), len(self.pair_key) - 1)
+        ok = self.pair_key[at] == key
+        return np.where(ok, self.pair_order[at], NEVER), np.where(ok, self.pair_piece[at], -1)
+
+    def merge_many(self, code: np.ndarray, size: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(ids end to end, number of ids) of chunks given by their characters end to end and lengths.
+
+        Each round takes the best-scored pair, the leftmost of equal ones, of every chunk that has one.
+        """
+        made: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []  # (chunks, their sizes, their ids)
+        n_chunks, start, flat = len(size), np.cumsum(size) - size, self.of_char[code]
+        known = (size <= LONG_CHUNK) & (np.minimum.reduceat(flat, start) >= 0) if n_chunks and len(self.pair_key) else np.zeros(n_chunks, bool)
+        for k in np.flatnonzero(~known).tolist():
+            ids = np.array(self.merge(text_of(code[start[k] : start[k] + size[k]]).replace(" ", SPACE)), np.int32)
+            made.append((np.array([k]), np.array([len(ids)]), ids))
+        flat, own, size = flat[np.repeat(known, size)], np.flatnonzero(known), size[known]
+        chunk = np.repeat(np.arange(len(own)), size)
+        order, piece = np.full(len(flat), NEVER, np.int32), np.full(len(flat), -1, np.int32)
+
+        def renew(at: np.ndarray) -> None:
+            """Look the pairs that begin at these places up again."""
+            inside = at[(at >= 0) & (at + 1 < len(flat))]
+            inside = inside[chunk[inside] == chunk[inside + 1]]
+            order[at[at >= 0]] = NEVER
+            order[inside], piece[inside] = self._pairs(flat[inside], flat[inside + 1])
+
+        renew(np.arange(len(flat)))
+        while len(own):
+            start = np.cumsum(size) - size
+            best = np.minimum.reduceat(order, start)
+            done = best == NEVER
+            if done.any():
+                go = np.repeat(~done, size)
+                made.append((own[done], size[done], flat[~go]))
+                own, size, best = own[~done], size[~done], best[~done]
+                if not len(own):
+                    break
+                flat, order, piece = flat[go], order[go], piece[go]
+                chunk = np.repeat(np.arange(len(own)), size)
+            hit = np.flatnonzero(order == best[chunk])
+            first = np.ones(len(hit), bool)
+            np.not_equal(chunk[hit[1:]], chunk[hit[:-1]], out=first[1:])
+            at = hit[first]  # one place in every chunk
+            flat[at] = piece[at]
+            left = np.ones(len(flat), bool)
+            left[at + 1] = False
+            flat, order, piece, chunk, size = flat[left], order[left], piece[left], chunk[left], size - 1
+            at = at - np.arange(len(at))
+            renew(at)
+            before = at[at > 0] - 1
+            renew(before[chunk[before] == chunk[before + 1]])
+        sizes = np.zeros(n_chunks, np.int64)
+        for own, size, _ in made:
+            sizes[own] = size
+        out, start = np.empty(int(sizes.sum()), np.int32), np.cumsum(sizes) - sizes
+        for own, size, ids in made:
+            out[ranges(start[own], size)] = ids
+        return out, sizes
 
     def merge(self, chunk: str) -> list[int]:
         """Ids of one chunk by the agenda."""
@@ -95,89 +178,85 @@ class PieceModel:
                 ids.extend([got[0]] if got else [self.bytes[b] for b in s.encode("utf-8")])
         return ids
 
-    def _made(self, chunk: str) -> tuple:
-        """(number of ids, ids as text, surface bytes) of one chunk."""
-        got = self.kept.get(chunk)
-        if got is None:
-            if self.alone and len(chunk) > 1 and "\n" in chunk:
-                parts = [self._made(p) for p in re.split("(\n)", chunk) if p]
-                return sum(p[0] for p in parts), " ".join(p[1] for p in parts), b"".join(p[2] for p in parts)
-            ids = self.merge(chunk)
-            got = len(ids), " ".join([self.text[i] for i in ids]), b"".join([self.surface[i] for i in ids])
-            if len(self.kept) < self.room and len(chunk) <= LONG_CHUNK:
-                self.kept[chunk] = got
-        return got
-
-    def chunks(self, text: str) -> list[str]:
-        """Runs of spaces together with what follows them."""
+    def encode(self, text: str) -> list[int]:
+        """Ids of one whole text, each chunk by the heap."""
         if not text:
             return []
         text = ((" " if self.dummy else "") + text).replace(" ", SPACE)
-        return re.findall(f"{SPACE}+[^{SPACE}]*|[^{SPACE}]+", text)
-
-    def encode(self, text: str) -> list[int]:
-        return [i for c in self.chunks(text) for p in ([c] if not (self.alone and "\n" in c) else [x for x in re.split("(\n)", c) if x]) for i in self.merge(p)]
+        chunks = re.findall(f"{SPACE}+[^{SPACE}]*|[^{SPACE}]+", text)
+        return [i for c in chunks for p in (filter(None, re.split("(\n)", c)) if self.alone else [c]) for i in self.merge(p)]
 
     def decode(self, ids: list[int]) -> str:
         """Text of ids: control ids give nothing, the prefix space goes, bytes that are no UTF-8 become U+FFFD."""
-        return self._text(b"".join([self.surface[i] for i in ids]))
-
-    def _text(self, data: bytes) -> str:
-        text = data.decode("utf-8", "replace")
+        text = b"".join([self.surface[i] for i in ids]).decode("utf-8", "replace")
         return text[1:] if self.dummy and text.startswith(" ") else text
 
-    def _rows(self, text: str) -> list[tuple]:
-        """(number of ids, ids as text, surface bytes) of a text's chunks."""
-        made, kept = self._made, self.kept
-        plain = self.alone and self.dummy and text and text[0] not in " \n" and text[-1] != " " and "  " not in text and " \n" not in text and SPACE not in text
-        if not plain:
-            return [kept.get(c) or made(c) for c in self.chunks(text)]
-        rows: list[tuple] = []
-        for k, line in enumerate(text.split("\n")):
-            words = line.split(" ")
-            if k:
-                rows.append(kept.get("\n") or made("\n"))
-                first = words.pop(0)
-                if first:
-                    rows.append(kept.get(first) or made(first))
-            rows += [kept.get(w) or made(w) for w in [SPACE + w for w in words]]
-        return rows
-
-    def digest(self, text: str) -> tuple[int, str, str]:
-        """(ids with the end id, sha256 of the ids, sha256 of the decoded text) of one whole text."""
-        counts, ids, surface = zip(*self._rows(text)) if text else ((), (), ())
-        digest = hashlib.sha256(" ".join((*ids, self.text[self.end])).encode()).hexdigest()
-        return sum(counts) + 1, digest, hashlib.sha256(self._text(b"".join(surface)).encode("utf-8")).hexdigest()
+    def ids_of(self, texts: list[str]) -> list[np.ndarray]:
+        """Ids of each whole text; the chunks of all the texts that are not kept are merged together.
+
+        A chunk is a run of spaces with what follows it, or a line feed.
+        """
+        code = code_points("".join([" " + t if self.dummy else t for t in texts if t]))
+        code = np.where(code == ord(SPACE), np.uint32(32), code)
+        ends = np.cumsum([len(t) + self.dummy if t else 0 for t in texts])
+        first = (code == 32) & (np.append(0, code[:-1]) != 32)
+        if self.alone:
+            feed = code == 10
+            first[feed] = True
+            first[1:] |= feed[:-1]
+        first[[e - len(t) - self.dummy for e, t in zip(ends.tolist(), texts) if t]] = True
+        start = np.flatnonzero(first)
+        ids, count = self.kept.ids(code, start, np.diff(np.append(start, len(code))), self.merge_many)
+        upto = np.append(0, np.cumsum(count))[np.append(0, np.searchsorted(start, ends))].tolist()
+        return [ids[a:b] for a, b in zip(upto, upto[1:])]
 
 
 _MODELS: dict[str, PieceModel] = {}
 
 
 def piece_model(path: str) -> PieceModel:
-    """One model per Python worker and file."""
+    """The model of a Python worker; another file takes its place."""
     if path not in _MODELS:
+        _MODELS.clear()
         _MODELS[path] = PieceModel(path)
     return _MODELS[path]
 
 
-def check_batch(model: PieceModel, texts: list[str]) -> None:
-    """Raise if the library gives other ids or another decoded text for any of the texts."""
-    for text, ids in zip(texts, model.library.encode(texts, num_threads=1)):
-        if model.encode(text) != ids or model.decode(ids) != model.library.decode(ids):
-            raise AssertionError(f"differs from the library: {text[:200]!r}")
+def _batches(texts: Iterator[str]) -> Iterator[list[str]]:
+    part: list[str] = []
+    held = 0
+    for t in texts:
+        if part and held + len(t) > BATCH_CHARS:
+            yield part
+            part, held = [], 0
+        part.append(t)
+        held += len(t)
+    if part:
+        yield part
 
 
-def checked_digests(model: PieceModel, texts: list[str]) -> Iterator[tuple[int, str, str]]:
-    """``digest`` of each text, its ids held against the library's and decoded by the library; raises where the ids differ."""
-    for at in range(0, len(texts), CHECK_TEXTS):
-        part = texts[at : at + CHECK_TEXTS]
-        found = model.library.encode(part, num_threads=1)
-        for text, ids, decoded in zip(part, found, model.library.decode(found, num_threads=1)):
-            own = " ".join([r[1] for r in model._rows(text)]) if text else ""
-            if own != " ".join([model.text[i] for i in ids]):
-                raise AssertionError(f"differs from the library: {text[:200]!r}")
-            digest = hashlib.sha256(f"{own} {model.text[model.end]}".lstrip().encode()).hexdigest()
-            yield len(ids) + 1, digest, hashlib.sha256(decoded.encode("utf-8")).hexdigest()
+def digests(model: PieceModel, texts: Iterator[str], check: bool = True) -> Iterator[tuple[int, str, str]]:
+    """(ids with the end id, sha256 of the ids, sha256 of the decoded text) of each whole text.
+
+    With ``check`` the library encodes every text as well and decodes the ids;
+    a text that differs goes through its heaps once more, and raises if that
+    differs, too. Without, the operator decodes.
+    """
+    end, names = model.text[model.end], model.text
+    for part in _batches(texts):
+        made = model.ids_of(part)
+        if check:
+            found = model.library.encode(part, num_threads=1)
+            for text, own, ids in zip(part, made, found):
+                if not np.array_equal(own, ids) and model.encode(text) != ids:  # two chunks of one hash would get there
+                    raise AssertionError(f"differs from the library: {text[:200]!r}")
+            decoded = model.library.decode(found, num_threads=1)
+        else:
+            found = [own.tolist() for own in made]
+            decoded = map(model.decode, found)
+        for ids, text in zip(found, decoded):
+            said = " ".join([*[names[i] for i in ids], end])
+            yield len(ids) + 1, hashlib.sha256(said.encode()).hexdigest(), hashlib.sha256(text.encode("utf-8")).hexdigest()
 
 
 def encode_documents(docs: DataFrame, model_path: str, check: bool = True) -> DataFrame:
@@ -186,15 +265,15 @@ def encode_documents(docs: DataFrame, model_path: str, check: bool = True) -> Da
     ``check`` holds the ids of each Arrow batch against the sentencepiece
     library and decodes them with it; without, the operator decodes. Null
     and empty text give the end id alone and an empty decoded text; ids may be
-    null or repeat; an empty table gives an empty result; other columns are
-    ignored.
+    null or repeat; a long text is encoded whole, in a batch of its own; an
+    empty table gives an empty result; other columns are ignored.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model = piece_model(model_path)
         for b in batches:
-            texts = b.column("text").to_pylist()
-            counts, ids, decoded = zip(*(checked_digests(model, texts) if check else map(model.digest, texts))) if texts else ((), (), ())
+            column = b.column("text")
+            counts, ids, decoded = zip(*digests(model, (v.as_py() for v in column), check)) if b.num_rows else ((), (), ())
             yield pa.RecordBatch.from_arrays([b.column("doc_id").cast(pa.int64()), pa.array(counts, pa.int64()), pa.array(ids, pa.string()), pa.array(decoded, pa.string())], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
     return docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).mapInArrow(run, SCHEMA)
@@ -211,7 +290,8 @@ def encode_ids(docs: DataFrame, model_path: str) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model = piece_model(model_path)
         for b in batches:
-            ids = [[*model.encode(t or ""), model.end] for t in b.column("text").to_pylist()]
+            texts = (v.as_py() or "" for v in b.column("text"))
+            ids = [np.append(own, model.end) for part in _batches(texts) for own in model.ids_of(part)]
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(ids, pa.list_(pa.int32()))], names=[*b.schema.names, "token_ids"])
 
     return docs.mapInArrow(run, schema)

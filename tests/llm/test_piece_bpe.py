@@ -1,6 +1,7 @@
 import hashlib
 import random
 
+import numpy as np
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
@@ -14,20 +15,25 @@ MODEL = pb.PieceModel(PATH, cache_chunks=50)
 @settings(max_examples=300, deadline=None)
 @given(st.text(st.one_of(st.sampled_from(list(" \n\t▁aAeéthe<s>0123.,\"\x00日ß")), st.characters(exclude_categories=["Cs"])), max_size=60))
 def test_equals_the_library(text):
-    pb.check_batch(MODEL, [text])
     ids = [*MODEL.library.encode(text), 2]
-    assert MODEL.digest(text) == (len(ids), hashlib.sha256(" ".join(map(str, ids)).encode()).hexdigest(), hashlib.sha256(MODEL.library.decode(ids).encode()).hexdigest())
+    assert MODEL.encode(text) == ids[:-1] and MODEL.decode(ids) == MODEL.library.decode(ids)
+    for check in (True, False):
+        assert next(pb.digests(MODEL, [text], check)) == (len(ids), hashlib.sha256(" ".join(map(str, ids)).encode()).hexdigest(), hashlib.sha256(MODEL.library.decode(ids).encode()).hexdigest())
 
 
 def test_long_chunks_and_ties():
     rng = random.Random(0)
-    pb.check_batch(MODEL, ["a" * 3000, " " * 500 + "x", "".join(rng.choice("abcdeé") for _ in range(5000)), "aaaa aaaaa aaaaaa"])
+    texts = ["a" * 3000, " " * 500 + "x", "".join(rng.choice("abcdeé") for _ in range(5000)), "aaaa aaaaa aaaaaa", *["".join(rng.choice("aabn") for _ in range(rng.randrange(1, 64))) for _ in range(2000)]]
+    assert list(pb.digests(MODEL, texts)) == list(pb.digests(MODEL, texts, False))
+    chunks = ["a", "\n", "日", "x日y", " ", *texts]
+    ids, sizes = MODEL.merge_many(np.array([ord(c) for x in chunks for c in x], np.uint32), np.array([len(x) for x in chunks]))
+    assert [list(x) for x in np.split(ids, np.cumsum(sizes)[:-1])] == [MODEL.merge(c.replace(" ", pb.SPACE)) for c in chunks]
 
 
-def test_check_raises(monkeypatch):
-    monkeypatch.setattr(MODEL, "encode", lambda text: [1])
-    with pytest.raises(AssertionError):
-        pb.check_batch(MODEL, ["text"])
+@settings(max_examples=200, deadline=None)
+@given(st.lists(st.text(st.sampled_from(list(" \n▁aeést日.,")), max_size=30), max_size=6))
+def test_texts_do_not_mix(texts):
+    assert [x.tolist() for x in MODEL.ids_of(texts)] == [MODEL.library.encode(t) for t in texts]
 
 
 def test_odd_documents(odd_docs, no_docs, odd_rows):
@@ -46,14 +52,19 @@ def test_query(spark, sf):
         assert got[r.doc_id] == (len(ids), hashlib.sha256(" ".join(map(str, ids)).encode()).hexdigest(), hashlib.sha256(MODEL.library.decode(ids).encode()).hexdigest())
 
 
-def test_default_checks_every_batch(spark):
+def test_default_checks_every_batch(monkeypatch):
     import inspect
 
     assert inspect.signature(pb.encode_documents).parameters["check"].default is True
-    texts = ["the text", "", " the  é\n日"] * 60
+    monkeypatch.setattr(pb, "BATCH_CHARS", 30)
+    texts = ["the text", "", " the  é\n日", "a text that is longer than a batch may be"] * 60
     model = pb.PieceModel(PATH)
-    assert list(pb.checked_digests(model, texts)) == [model.digest(t) for t in texts]
+    assert list(pb.digests(model, texts)) == list(pb.digests(model, texts, False))
     wrong = pb.PieceModel(PATH)
-    wrong.kept["▁text"] = (1, "5", b"x")
+    wrong.ids_of(["a text"])
+    wrong.kept.flat = wrong.kept.flat + 1
+    assert wrong.ids_of(["a text"])[0].tolist() != wrong.library.encode("a text")
+    assert list(pb.digests(wrong, texts)) == list(pb.digests(model, texts))
+    monkeypatch.setattr(wrong, "encode", lambda text: [1])
     with pytest.raises(AssertionError):
-        list(pb.checked_digests(wrong, texts))
+        list(pb.digests(wrong, texts))
