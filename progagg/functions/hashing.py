@@ -12,9 +12,10 @@ def key_text(*cols: str | Column) -> Column:
     return F.concat(*[x for k, p in enumerate(parts) for x in ([F.lit("|")] if k else []) + [p.cast("string")]])
 
 
-def keyed_digest(seed: str | int, *cols: str | Column) -> Column:
-    """md5 of seed and key: its hexadecimal order is a random order."""
-    return F.md5(F.concat(F.lit(f"{seed}:"), key_text(*cols)))
+def keyed_digest(seed: str | int | Column, *cols: str | Column) -> Column:
+    """md5 of seed (a value or a column) and key: its hexadecimal order is a random order."""
+    start = F.concat(seed.cast("string"), F.lit(":")) if isinstance(seed, Column) else F.lit(f"{seed}:")
+    return F.md5(F.concat(start, key_text(*cols)))
 
 
 def hash_number(digest: Column) -> Column:

@@ -5,7 +5,7 @@ from __future__ import annotations
 import re
 
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import DoubleType
 
@@ -37,6 +37,15 @@ def block_mean_ci_udf():
     return block_half_width
 
 
+def block_estimate(total: Column, n_blocks: int, conf: Confidence = Confidence()) -> Column:
+    """Aggregate of drawn block totals, zeros included: struct of the whole table's estimate and its half-width."""
+    n = F.count(total).cast("double")
+    spread = (F.var_samp(total) if conf.ddof else F.var_pop(total)) / n
+    shrink = 1 - n / F.lit(float(n_blocks)) if conf.fpc else F.lit(1.0)
+    half = F.lit(conf.z * n_blocks) * F.sqrt(spread * F.greatest(shrink, F.lit(0.0)))
+    return F.struct((F.avg(total) * F.lit(float(n_blocks))).alias("estimate"), half.alias("half_width"))
+
+
 class ProgressSchedule:
     """Table function: step and block count of every report."""
 

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from math import exp, factorial
+
 VISITS = """(select event_id, ts, user_id as page, case when (event_id * 7919) % 1000 < 410 then 'L00' when (event_id * 7919) % 1000 < 449 then 'L01'
  else 'L0' || cast(((event_id * 7919) % 1000) % 8 + 2 as varchar) end as lang10, cast(round(value * 100) as bigint) as views from events)"""
 SIZES = f"""(select page, lang10, (page * 7877 + 131 * cast(substr(lang10, 2, 2) as int)) % 10000 as pagesize from (select distinct page, lang10 from {VISITS}))"""
@@ -70,17 +72,41 @@ _PAIRS = {
 }
 
 
-def join_cte(r: dict, s: dict, form: str, m: int, n_r: str, n_s: str, f2: float = 1.0, group_side: str = "a") -> str:
+def _draw_sql(name: str, m: int, f2: float, draw: str) -> str:
+    """The rows of phase 2, with ``w``, from the rows ``<name>1`` of phase 1."""
+    digest = f"md5('42p:{name}:' || rid)"
+    cell = "h" if draw in ("stratum_srs", "equal", "neyman") else "b, h"
+    ranked = f"select *, row_number() over (partition by {cell} order by {digest}, rid) as pos, count(*) over (partition by {cell}) as cell from {name}1"
+    number = "cast('0x' || substr({}, 1, 8) as bigint)"
+    if f2 >= 1:
+        return f"{name}2 as (select *, 1 as w from {name}1)"
+    if draw == "threshold":
+        return f"{name}2 as (select *, 1 as w from {name}1 where {number.format(digest)} < {int(f2 * 2**32)})"
+    if draw == "poisson":
+        cdf = [sum(exp(-f2) * f2**i / factorial(i) for i in range(k + 1)) for k in range(8)]
+        times = " + ".join(f"(case when {number.format(digest)} / 4294967296.0 >= {c!r} then 1 else 0 end)" for c in cdf)
+        return f"{name}2 as (select * from (select *, {times} as w from {name}1) where w > 0)"
+    if draw == "replacement":
+        pick = number.format(f"md5('42p:{name}:again:' || cast(b as varchar) || '|' || cast(h as varchar) || '|' || cast(i as varchar))")
+        return f"""{name}p as (select b, h, {pick} % cell + 1 as pos, count(*) as w from (select b, h, cell, unnest(range(1, cast(greatest(2, ceil(cell * {f2})) as bigint) + 1)) as i from (select b, h, count(*) as cell from {name}1 group by b, h)) group by all),
+{name}2 as (select x.*, w from ({ranked}) x join {name}p using (b, h, pos))"""
+    if draw in ("equal", "neyman"):
+        share = "1.0 / count(*) over ()" if draw == "equal" else "(n1 * sd + 1e-12) / sum(n1 * sd + 1e-12) over ()"
+        return f"""{name}a as (select h, least(n1, greatest(2, cast(round(ceil(sum(n1) over () * {f2}) * {share}) as bigint))) as n_h from (select h, count(*) as n1, coalesce(stddev_pop(x), 0) as sd from {name}1 group by h)),
+{name}2 as (select x.*, 1 as w from ({ranked}) x join {name}a using (h) where pos <= n_h)"""
+    return f"{name}2 as (select *, 1 as w from ({ranked}) where pos <= greatest(2, ceil(cell * {f2})))"
+
+
+def join_cte(r: dict, s: dict, form: str, m: int, n_r: str, n_s: str, f2: float = 1.0, group_side: str = "a", draw: str = "proportional") -> str:
     """Both phases and the stratum statistics ``st`` with sizes. r, s: sql of a relation (b, k, x, g, rid) and of its block ids."""
     cte = []
     for name, side, n in (("r", r, n_r), ("s", s, n_s)):
-        draw = "true" if f2 >= 1 else f"pos <= greatest(2, ceil(cell * {f2}))"
-        cte.append(f"""{name}0 as ({side['rows']}), {name}man as (select distinct b from ({side['blocks']})), {name}nb as (select count(*) as big from {name}man),
+        cte.append(f"""{name}0 as (select *, coalesce(cast('0x' || substr(md5(k), 1, 8) as bigint) % {m}, {m}) as h from ({side['rows']})), {name}man as (select distinct b from ({side['blocks']})), {name}nb as (select count(*) as big from {name}man),
 {name}rk as (select b, row_number() over (order by md5('42{name}:' || cast(b as varchar)), b) as rk from {name}man),
-{name}1 as (select {name}0.*, coalesce(cast('0x' || substr(md5(k), 1, 8) as bigint) % {m}, {m}) as h from {name}0 join {name}rk using (b) where rk <= {n}),
-{name}2 as (select * from (select *, row_number() over (partition by b, h order by md5('42p:{name}:' || rid), rid) as pos, count(*) over (partition by b, h) as cell from {name}1) where {draw}),
-k{name} as (select h, k, g, cast(count(*) as double) as c, sum(cast(coalesce(x, 0) as double)) as x1, sum(cast(coalesce(x, 0) as double) * coalesce(x, 0)) as x2 from {name}2 where k is not null group by h, k, g),
-z{name} as (select h, n1{name}, coalesce(n2{name}, 0) as n2{name} from (select h, count(*) as n1{name} from {name}1 group by h) left join (select h, count(*) as n2{name} from {name}2 group by h) using (h))""")
+{name}1 as (select {name}0.* from {name}0 join {name}rk using (b) where rk <= {n}),
+{_draw_sql(name, m, f2, draw)},
+k{name} as (select h, k, g, cast(sum(w) as double) as c, sum(w * cast(coalesce(x, 0) as double)) as x1, sum(w * cast(coalesce(x, 0) as double) * coalesce(x, 0)) as x2 from {name}2 where k is not null group by h, k, g),
+z{name} as (select h, n1{name}, coalesce(n2{name}, 0) as n2{name} from (select h, count(*) as n1{name} from {name}1 group by h) left join (select h, sum(w) as n2{name} from {name}2 group by h) using (h))""")
     total, q_r, q_s, q_p = _PAIRS[form]
     cte.append(f"""stat as (select a.h, {group_side}.g, sum({total}) as s, sum({q_r}) as q_r, sum({q_s}) as q_s, sum({q_p}) as q_p from kr a join ks b on a.h = b.h and a.k = b.k group by all),
 st as (select stat.*, n1r, n1s, cast(n2r as double) as nr, cast(n2s as double) as ns from stat join zr using (h) join zs using (h)),
@@ -88,11 +114,58 @@ parts as (select *, s / (nr * ns) as mean_h, greatest(q_r / (ns * ns * nr) - pow
     return ",\n".join(cte)
 
 
-def join_sql(r: dict, s: dict, form: str, m: int, share: tuple[str, str], name: str, f2: float = 1.0, group_side: str = "a", half: str = "z * sqrt(var)", digits: tuple[int, int] = (3, 1)) -> str:
-    """Estimate and half-width of a SUM over a join; ``share``: blocks of either side, as SQL of rnb.big and snb.big."""
+def join_sql(r: dict, s: dict, form: str, m: int, share: tuple[str, str], name: str, f2: float = 1.0, group_side: str = "a", half: str = "z * sqrt(var)", digits: tuple[int, int] = (3, 1), draw: str = "proportional", weight: str = "product", variance: str = "plain") -> str:
+    """Estimate and half-width of a SUM over a join; ``share``: blocks of either side, as SQL of rnb.big and snb.big.
+
+    ``weight``: 'product', 'known' or 'ratio_known_n'; ``variance``: 'plain',
+    'pairs' (pair correction), 'fpc' or 'first_phase'.
+    """
     n_r, n_s = f"(select {share[0]} from rnb)", f"(select {share[1]} from snb)"
     half = half.replace("z", str(Z), 1)
-    return f"""with {join_cte(r, s, form, m, n_r, n_s, f2, group_side)},
-tot as (select g, sum(w * mean_h) as est, sum(w * w * (v_r / nr + v_s / ns)) as var, sum(nr + ns) as n
-        from (select *, cast(n1r as double) * n1s / (({n_r} / (select cast(big as double) from rnb)) * ({n_s} / (select cast(big as double) from snb))) as w from parts) group by g)
+    fr, fs = f"({n_r} / (select cast(big as double) from rnb))", f"({n_s} / (select cast(big as double) from snb))"
+    pop = "(select sum(cast(wr as double) * ws) from pop)"
+    w = {
+        "product": f"cast(n1r as double) * n1s / ({fr} * {fs})",
+        "known": "(select cast(wr as double) * ws from pop where pop.h = parts.h)",
+        "ratio_known_n": f"{pop} * cast(n1r as double) * n1s / (select sum(cast(n1r as double) * n1s) from zr join zs using (h))",
+    }[weight]
+    s2 = "v_r / nr + v_s / ns"
+    if variance == "fpc":
+        s2 = f"v_r / nr * greatest(1 - {fr} * nr / n1r, 0) + v_s / ns * greatest(1 - {fs} * ns / n1s, 0)"
+    if variance == "pairs":
+        s2 = f"greatest({s2} - greatest(coalesce((q_p / (nr * ns) - mean_h * mean_h - v_r - v_s) / nullif(1 - 1 / nr - 1 / ns, 0), 0), 0) / (nr * ns), 0)"
+    var, more = f"w * w * ({s2})", ""
+    if variance == "first_phase":
+        rv = [f"select h, greatest(sum(n * n) - sum(n) * sum(n) / {n}, 0) / ({n} - 1) * {n} * (1 - {f}) / (sum(n) * sum(n)) as rv{x} from (select b, h, cast(count(*) as double) as n from {x}1 group by b, h) group by h" for x, n, f in (("r", n_r, fr), ("s", n_s, fs))]
+        more = f" join ({rv[0]}) using (h) join ({rv[1]}) using (h)"
+        var += " + pow(w * mean_h, 2) * (rvr + rvs)"
+    return f"""with {join_cte(r, s, form, m, n_r, n_s, f2, group_side, draw)},
+pop as (select h, wr, ws from (select h, count(*) as wr from r0 group by h) join (select h, count(*) as ws from s0 group by h) using (h)),
+tot as (select g, sum(w * mean_h) as est, sum({var}) as var, sum(nr + ns) as n from (select *, {w} as w from parts){more} group by g)
 select g as {name}, cast(n as bigint) as n_units, round(est, {digits[0]}) as estimate, round({half}, {digits[1]}) as half_width from tot"""
+
+
+def join_curve_sql(r: dict, s: dict, form: str, m: int, name: str, every: int = 2, fpc: bool = False, digits: tuple[int, int] = (6, 1)) -> str:
+    """Estimate and half-width of a SUM over a join at every step, without a second phase; 0 wide at the end."""
+    cte = [
+        f"""{x}0 as (select *, coalesce(cast('0x' || substr(md5(k), 1, 8) as bigint) % {m}, {m}) as h from ({side['rows']})), {x}man as (select distinct b from ({side['blocks']})), {x}nb as (select cast(count(*) as double) as big from {x}man),
+{x}rk as (select b, row_number() over (order by md5('42{x}:' || cast(b as varchar)), b) as rk from {x}man)"""
+        for x, side in (("r", r), ("s", s))
+    ]
+    last = -(-100 // every)
+    upto = {x: f"greatest(1, cast(ceil((select big from {x}nb) * least(100, step * {every}) / 100.0 - 1e-9) as bigint))" for x in "rs"}
+    cte.append(f"steps as (select step, {upto['r']} as nr, {upto['s']} as ns from (select unnest(range(1, {last + 1})) as step))")
+    for x in "rs":
+        cte.append(f"""{x}1 as (select step, {x}0.* from {x}0 join {x}rk using (b) join steps on rk <= n{x}),
+k{x} as (select step, h, k, g, cast(count(*) as double) as c, sum(cast(coalesce(x, 0) as double)) as x1, sum(cast(coalesce(x, 0) as double) * coalesce(x, 0)) as x2 from {x}1 where k is not null group by step, h, k, g),
+z{x} as (select step, h, cast(count(*) as double) as n{x} from {x}1 group by step, h)""")
+    total, q_r, q_s, _ = _PAIRS[form]
+    shrink = {x: f"greatest(1 - f{x}, 0)" if fpc else "1" for x in "rs"}
+    cte.append(f"""stat as (select a.step, a.h, a.g, sum({total}) as s, sum({q_r}) as q_r, sum({q_s}) as q_s from kr a join ks b on a.step = b.step and a.h = b.h and a.k = b.k group by all),
+parts as (select stat.step, g, zr.nr, zs.ns, s / (zr.nr * zs.ns) as mean_h, st.nr / (select big from rnb) as fr, st.ns / (select big from snb) as fs,
+ greatest(q_r / (zs.ns * zs.ns * zr.nr) - pow(s / (zr.nr * zs.ns), 2), 0) as v_r, greatest(q_s / (zr.nr * zr.nr * zs.ns) - pow(s / (zr.nr * zs.ns), 2), 0) as v_s
+ from stat join zr on stat.step = zr.step and stat.h = zr.h join zs on stat.step = zs.step and stat.h = zs.h join steps st on stat.step = st.step),
+tot as (select step, g, sum(nr * ns / (fr * fs) * mean_h) as est, sum(pow(nr * ns / (fr * fs), 2) * (v_r / nr * {shrink['r']} + v_s / ns * {shrink['s']})) as var, sum(nr + ns) as n from parts group by step, g)""")
+    joined = ",\n".join(cte)
+    return f"""with {joined} select cast(step as int) as step, g as {name}, cast(n as bigint) as n_units, round(est, {digits[0]}) as estimate,
+ case when step = {last} then 0.0 else round({Z} * sqrt(var), {digits[1]}) end as half_width from tot"""

@@ -4,10 +4,11 @@ from __future__ import annotations
 
 from collections.abc import Iterator, Sequence
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from progagg.functions.hashing import hash_below, keyed_digest
+from progagg.functions.ranking import small_side
 from progagg.functions.stats import Confidence
 from progagg.query import JoinQuery, ProgressiveQuery
 
@@ -47,7 +48,7 @@ def exact_join(q: JoinQuery, strategy: str = "auto") -> DataFrame:
     """The offline join: 'shuffle_hash', 'merge', 'broadcast', 'semijoin' (left reduced first) or left to the optimiser."""
     left = q.left if q.left_where is None else q.left.where(q.left_where)
     for dim, on in q.dims:
-        left = left.join(F.broadcast(dim), on)
+        left = left.join(small_side(dim), on)
     right = q.right if q.right_where is None else q.right.where(q.right_where)
     value = {"u": q.u, "v": q.v, "u*v": f"({q.u}) * ({q.v})", "u+v": f"({q.u}) + ({q.v})", "1": "1"}["1" if q.op == "count" else q.form]
     keys_l, keys_r = [a for a, _ in q.on], [f"_r_{b}" for _, b in q.on]
@@ -84,12 +85,3 @@ def salted_join(big: DataFrame, small: DataFrame, key: str, salts: int = 16) ->
     left = big.withColumn("_salt", F.pmod(F.xxhash64(*big.columns), F.lit(salts)))
     right = small.withColumn("_salt", F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(salts - 1).cast("bigint"))))
     return left.join(right, [key, "_salt"]).drop("_salt")
-
-
-def sequential_order() -> str:
-    """The no-sampling baseline is the same estimator over blocks in storage order."""
-    return "sequential"
-
-
-def ranked_blocks(manifest: DataFrame) -> DataFrame:
-    return manifest.withColumn("rank", F.row_number().over(Window.orderBy("block_id")))

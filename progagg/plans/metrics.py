@@ -13,7 +13,7 @@ from progagg.functions.stats import relative_error
 
 def with_errors(curve: DataFrame, exact: DataFrame, group: Sequence[str]) -> DataFrame:
     """The curve with the exact answer and its relative error; ``exact`` has the groups and a column ``exact``."""
-    c, e = curve.alias("c"), F.broadcast(exact.alias("e"))
+    c, e = curve.alias("c"), exact.alias("e")
     cond = F.lit(True)
     for g in group:
         cond = cond & F.col(f"c.{g}").eqNullSafe(F.col(f"e.{g}"))

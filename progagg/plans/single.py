@@ -2,10 +2,16 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession, Window
+import hashlib
+from collections.abc import Sequence
+from dataclasses import dataclass, replace
+
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from progagg.functions.hashing import keyed_digest
+from progagg.functions.ranking import BROADCAST_ROWS, ordered_rank, small_side
 from progagg.functions.stats import Confidence, ci_bounds, relative_interval
 from progagg.query import BlockLayout, ProgressiveQuery, Schedule
 
@@ -21,17 +27,77 @@ def block_partials(q: ProgressiveQuery, layout: BlockLayout) -> DataFrame:
 
 
 def block_manifest(source: DataFrame, layout: BlockLayout) -> DataFrame:
-    """block_id and n_rows of every block, whatever its rows hold."""
+    """block_id and n_rows of every block, whatever its rows hold; from the layout's own list if it has one."""
+    if layout.manifest is not None:
+        return layout.manifest.select("block_id", "n_rows")
     return source.groupBy(layout.block.alias("block_id")).agg(F.count(F.lit(1)).alias("n_rows"))
 
 
-def permute_blocks(manifest: DataFrame, seed: str | int = 42, order: str = "random") -> DataFrame:
-    """Rank of every block: random by a keyed hash, or 'sequential' in storage order.
+#: Hexadecimal digits of a digest, and consecutive blocks, that make a bucket of the order of blocks.
+DIGITS, RUN = 3, 1 << 16
+
+
+def permute_blocks(manifest: DataFrame, seed: str | int | Column = 42, order: str = "random", of: Sequence[str] = ()) -> DataFrame:
+    """Rank of every block: random by a keyed hash, or 'sequential' in storage order; for each value of ``of``, if given.
 
-    The window runs over blocks, one row each, never over table rows.
+    Blocks are numbered in buckets of the digest's first digits, so no task
+    holds all blocks.
     """
-    key = [keyed_digest(seed, "block_id"), F.col("block_id")] if order == "random" else [F.col("block_id")]
-    return manifest.withColumn("rank", F.row_number().over(Window.orderBy(*key)))
+    if order == "random":
+        digest = keyed_digest(seed, "block_id")
+        return ordered_rank(manifest.withColumn("_digest", digest), [F.substring("_digest", 1, DIGITS)], [F.col("_digest"), F.col("block_id")], "rank", of).drop("_digest")
+    return ordered_rank(manifest, [F.floor(F.col("block_id") / RUN)], [F.col("block_id")], "rank", of)
+
+
+#: Blocks up to which a drawing is listed in the scan's filter; more are met by a join.
+LISTED = 20_000
+
+
+@dataclass(frozen=True)
+class BlockRanks:
+    """block_id, n_rows and rank of all blocks; ``held`` on the driver too if they are few enough to broadcast."""
+
+    frame: DataFrame
+    n_blocks: int
+    held: pa.Table | None = None
+
+    def between(self, low: int, high: int) -> DataFrame:
+        return self.frame.where(F.col("rank").between(low, high))
+
+    def rows(self, source: DataFrame, layout: BlockLayout, low: int, high: int) -> DataFrame:
+        """Rows of the blocks ranked ``low`` to ``high`` only; where the block id is a partition column, only these blocks are opened."""
+        if low <= 1 and high >= self.n_blocks:
+            return source
+        if self.held is not None and high - low < LISTED:
+            ids = [b for b, r in zip(self.held["block_id"].to_pylist(), self.held["rank"].to_pylist()) if low <= r <= high]
+            return source.where(layout.block.isin(ids)) if ids else source.where("false")
+        own = small_side(self.between(low, high).select(F.col("block_id").alias("_drawn")), high - low + 1)
+        return source.join(own, layout.block == own["_drawn"], "left_semi")
+
+
+def rank_blocks(source: DataFrame, layout: BlockLayout, seed: str | int = 42, order: str = "random") -> BlockRanks:
+    """The blocks of a table in the order they are drawn; blocks are counted once."""
+    manifest = block_manifest(source, layout)
+    held = manifest.limit(BROADCAST_ROWS + 1).toArrow()
+    if held.num_rows > BROADCAST_ROWS:
+        frame = permute_blocks(manifest, seed, order).select("block_id", "n_rows", "rank")
+        return BlockRanks(frame, frame.count())
+    held = _ranked_here(held, seed, order)
+    return BlockRanks(source.sparkSession.createDataFrame(held, "block_id bigint, n_rows bigint, rank bigint"), held.num_rows, held)
+
+
+def _ranked_here(manifest: pa.Table, seed: str | int, order: str) -> pa.Table:
+    """The ranks of permute_blocks for a list of blocks that is small enough to broadcast, without a job."""
+
+    def place(b: int | None) -> tuple:
+        digest = hashlib.md5(f"{seed}:{b}".encode()).hexdigest() if order == "random" and b is not None else ""
+        return b is not None, digest, b or 0  # a null id comes first
+
+    ids = manifest["block_id"].to_pylist()
+    ranks = [0] * len(ids)
+    for rank, k in enumerate(sorted(range(len(ids)), key=lambda k: place(ids[k])), 1):
+        ranks[k] = rank
+    return pa.table({"block_id": pa.array(ids, pa.int64()), "n_rows": manifest["n_rows"].cast(pa.int64()), "rank": pa.array(ranks, pa.int64())})
 
 
 def schedule_table(spark: SparkSession, n_blocks: int, schedule: Schedule) -> DataFrame:
@@ -60,9 +126,10 @@ def _exact_type(partials: DataFrame) -> str:
 
 
 def step_moments(partials: DataFrame, ranks: DataFrame, q: ProgressiveQuery, n_blocks: int, schedule: Schedule) -> DataFrame:
-    """Sums of block values and their products per group and step; a block joins its rank by broadcast of block rows."""
+    """Sums of block values and their products per group and step; ranks are block rows, broadcast below a bound."""
     kind = _exact_type(partials)
-    placed = partials.join(F.broadcast(ranks.select("block_id", "rank")), "block_id").withColumn("step", _step_of_rank(n_blocks, schedule))
+    by = ["block_id", *[c for c in ranks.columns if c in q.group_by]]
+    placed = partials.join(small_side(ranks.select(*by, "rank"), n_blocks if len(by) == 1 else None), by).withColumn("step", _step_of_rank(n_blocks, schedule))
     cast = {c: f"cast({c} as {kind})" for c in ("rows", "t", "s2")}
 
     def term(form: str):
@@ -129,34 +196,48 @@ def estimates(sums: DataFrame, q: ProgressiveQuery, n_blocks: int, conf: Confide
 
 def progressive_aggregate(q: ProgressiveQuery, layout: BlockLayout, schedule: Schedule = Schedule(), conf: Confidence = Confidence(), seed: str | int = 42, order: str = "random") -> DataFrame:
     """The whole convergence curve in one pass: an estimate per group at every step of the schedule."""
-    ranks = permute_blocks(block_manifest(q.source, layout), seed, order)
-    n_blocks = ranks.count()
+    ranks = rank_blocks(q.source, layout, seed, order)
+    n_blocks = ranks.n_blocks
     spark = q.source.sparkSession
     spine = schedule_table(spark, n_blocks, schedule)
-    steps = step_moments(block_partials(q, layout), ranks, q, n_blocks, schedule)
+    steps = step_moments(block_partials(q, layout), ranks.frame, q, n_blocks, schedule)
     return estimates(running_moments(steps, spine, q), q, max(n_blocks, 1), conf)
 
 
+def seeded_curves(q: ProgressiveQuery, layout: BlockLayout, seeds: Sequence[int | str], schedule: Schedule = Schedule(), conf: Confidence = Confidence()) -> DataFrame:
+    """Convergence curves of many drawings in one pass, with their ``seed``: block totals are made once and ranked anew for each seed."""
+    spark = q.source.sparkSession
+    every = F.broadcast(spark.createDataFrame([(str(x),) for x in seeds], "seed string"))
+    manifest = block_manifest(q.source, layout)
+    n_blocks = manifest.count()
+    ranks = permute_blocks(manifest.crossJoin(every), F.col("seed"), of=["seed"])
+    own = replace(q, group_by=[*q.group_by, "seed"])
+    spine = schedule_table(spark, n_blocks, schedule)
+    steps = step_moments(block_partials(q, layout).crossJoin(every), ranks, own, n_blocks, schedule)
+    return estimates(running_moments(steps, spine, own), own, max(n_blocks, 1), conf)
+
+
 def estimate_at(q: ProgressiveQuery, layout: BlockLayout, n_units: int, conf: Confidence = Confidence(), seed: str | int = 42, order: str = "random") -> DataFrame:
-    """The answer after ``n_units`` blocks; only they are aggregated."""
-    ranks = permute_blocks(block_manifest(q.source, layout), seed, order)
-    n_blocks = ranks.count()
+    """The answer after ``n_units`` blocks; only they are aggregated, and in a block store only they are opened."""
+    ranks = rank_blocks(q.source, layout, seed, order)
+    n_blocks = ranks.n_blocks
     n_units = min(n_units, n_blocks)
-    picked = ranks.where(F.col("rank") <= n_units)
     one = Schedule("absolute", max(n_blocks, 1))
-    steps = step_moments(block_partials(q, layout), picked, q, n_blocks, one)
+    own = replace(q, source=ranks.rows(q.source, layout, 1, n_units))
+    steps = step_moments(block_partials(own, layout), ranks.between(1, n_units), q, n_blocks, one)
     spine = q.source.sparkSession.createDataFrame([(1, n_units, n_units / max(n_blocks, 1))], "step int, n_units long, progress double")
     return estimates(running_moments(steps, spine, q), q, max(n_blocks, 1), conf)
 
 
 def ratio_estimate_at(q: ProgressiveQuery, layout: BlockLayout, n_units: int, conf: Confidence = Confidence(), seed: str | int = 42) -> DataFrame:
     """SUM by the ratio estimator: known rows of every block carry what unequal blocks add to the variance."""
-    ranks = permute_blocks(block_manifest(q.source, layout), seed)
-    n_blocks, n_rows = ranks.agg(F.count(F.lit(1)), F.coalesce(F.sum("n_rows"), F.lit(0))).head()
+    ranks = rank_blocks(q.source, layout, seed)
+    n_blocks, n_rows = ranks.n_blocks, ranks.frame.agg(F.coalesce(F.sum("n_rows"), F.lit(0))).head()[0]
     n_units = min(n_units, n_blocks)
-    picked = ranks.where(F.col("rank") <= n_units)
+    picked = ranks.between(1, n_units)
     size, size2 = picked.agg(F.coalesce(F.sum("n_rows"), F.lit(0)).cast("double"), F.coalesce(F.sum(F.col("n_rows") * F.col("n_rows")), F.lit(0)).cast("double")).head()
-    met = block_partials(q, layout).join(F.broadcast(picked), "block_id")
+    own = replace(q, source=ranks.rows(q.source, layout, 1, n_units))
+    met = block_partials(own, layout).join(small_side(picked, n_units), "block_id")
     t, b = F.col("t").cast("double"), F.col("n_rows").cast("double")
     sums = met.groupBy(*q.group_by).agg(F.sum(t).alias("s1"), F.sum(t * t).alias("q11"), F.sum(t * b).alias("q01"))
     rate = F.col("s1") / F.lit(size)

@@ -45,10 +45,16 @@ class ProgressiveQuery:
 
 @dataclass(frozen=True)
 class BlockLayout:
-    """Logical blocks: ``rows_per_block`` consecutive ids, or any expression that gives a block id."""
+    """Logical blocks: ``rows_per_block`` consecutive ids, or any expression that gives a block id.
+
+    ``manifest``, if known, lists block_id and n_rows of every block, so that
+    nothing is scanned to count blocks; with a partition column as the id, as
+    ``sources.blocks.BlockStore`` gives it, only drawn blocks are opened.
+    """
 
     id_expr: str
     rows_per_block: int = 1
+    manifest: DataFrame | None = None
 
     @property
     def block(self) -> Column:
@@ -91,7 +97,9 @@ class JoinQuery:
     """op(expr) over an equi-join, per group.
 
     ``form`` says how the value is made of a left value u and a right value v:
-    'u', 'v', 'u*v', 'u+v' or '1'. ``on`` pairs columns of both sides.
+    'u', 'v', 'u*v', 'u+v' or '1', which factorise by key. Any other value of
+    both sides is ``pair``, an SQL expression of u and v; it makes the pairs of
+    a key. ``on`` pairs columns of both sides.
     ``left_where`` and ``right_where`` are applied in the map. ``dims`` are
     small tables joined to the left side in full before it is sampled.
     """
@@ -113,8 +121,11 @@ class JoinQuery:
     right_id: Sequence[str] = ()
     dims: Sequence[tuple[DataFrame, str]] = field(default_factory=tuple)
     how: str = "inner"
+    pair: str | None = None
 
     def __post_init__(self) -> None:
+        if self.pair is not None and (self.u is None or self.v is None or self.op != "sum"):
+            raise ValueError("a pair expression is summed, and needs u and v")
         if self.how != "inner" or not self.on:
             raise ValueError("only inner equi-joins are estimated; compute other joins exactly")
         if self.op not in JOIN_OPS or self.form not in ("u", "v", "u*v", "u+v", "1"):

@@ -8,6 +8,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from progagg.functions.hashing import keyed_digest
+from progagg.functions.ranking import ordered_rank
+from progagg.query import BlockLayout
+
+#: Partition column of block stores.
+BLOCK = "block_no"
 
 
 def write_layout(df: DataFrame, path: str, order: str, rows_per_block: int, keys: Sequence[str], ids: Sequence[str], tasks: int | None = None) -> None:
@@ -31,11 +36,36 @@ def with_physical_blocks(df: DataFrame) -> DataFrame:
 
 
 def build_manifest(spark: SparkSession, path: str) -> DataFrame:
-    """block_id, path and n_rows of every block file; ids follow the files' names."""
+    """block_id, path and n_rows of every block file; ids follow the files' names. No column is read, so rows are counted from the files' footers."""
     files = spark.read.parquet(path).groupBy(F.col("_metadata.file_path").alias("path")).agg(F.count(F.lit(1)).alias("n_rows"))
-    from pyspark.sql import Window
+    name = F.regexp_extract("path", "([^/]*)$", 1)  # part numbers lead the names, so a few leading signs cut them into runs
+    ranked = ordered_rank(files, [F.substring(name, 1, 8)], [F.col("path")], "_rank")
+    return ranked.select((F.col("_rank") - 1).alias("block_id"), "path", "n_rows")
+
+
+class BlockStore:
+    """A table kept block by block: partitioned by block id, with its manifest beside it.
+
+    Estimates over ``rows()`` with ``layout()`` take the number of blocks from
+    the manifest and open the drawn blocks only: partitions are pruned.
+    """
+
+    def __init__(self, spark: SparkSession, path: str):
+        self.spark, self.path = spark, path.rstrip("/")
+
+    @classmethod
+    def write(cls, df: DataFrame, layout: BlockLayout, path: str) -> "BlockStore":
+        """Write every block of ``layout`` as a partition; each block is one file."""
+        own = cls(df.sparkSession, path)
+        df.withColumn(BLOCK, layout.block).repartition(BLOCK).sortWithinPartitions(BLOCK).write.partitionBy(BLOCK).parquet(f"{own.path}/rows")
+        own.rows().groupBy(F.col(BLOCK).alias("block_id")).agg(F.count(F.lit(1)).alias("n_rows")).write.parquet(f"{own.path}/manifest")
+        return own
+
+    def rows(self) -> DataFrame:
+        return self.spark.read.parquet(f"{self.path}/rows").withColumn(BLOCK, F.col(BLOCK).cast("bigint"))
 
-    return files.select((F.row_number().over(Window.orderBy("path")) - 1).cast("bigint").alias("block_id"), "path", "n_rows")
+    def layout(self) -> BlockLayout:
+        return BlockLayout(BLOCK, 1, self.spark.read.parquet(f"{self.path}/manifest"))
 
 
 def read_blocks(spark: SparkSession, paths: Sequence[str]) -> DataFrame:

@@ -5,7 +5,7 @@ from __future__ import annotations
 import json
 from collections.abc import Iterator
 
-from pyspark.sql.datasource import DataSource, DataSourceReader, DataSourceStreamReader, InputPartition
+from pyspark.sql.datasource import DataSource, DataSourceReader, DataSourceStreamReader, EqualTo, Filter, GreaterThan, GreaterThanOrEqual, InputPartition, LessThan, LessThanOrEqual
 from pyspark.sql.types import StructType
 
 
@@ -38,7 +38,8 @@ def _read(block: _Block, names: list[str]) -> Iterator:
 
 
 class BlockSampleSource(DataSource):
-    """Options: ``paths`` (JSON list of block files), ``seed``, ``order``, ``first`` (blocks of a batch read), ``blocks_per_step``.
+    """Options: ``paths`` (JSON list of block files), ``seed``, ``order``, ``first`` (blocks of a batch read), ``blocks_per_step``, and
+    ``pushdown`` for sessions with spark.sql.python.filterPushdown.enabled: filters on ``block_rank`` then choose files.
 
     The schema is the files' with ``block_rank``, the place of the block in the drawing.
     """
@@ -51,7 +52,7 @@ class BlockSampleSource(DataSource):
         raise ValueError("give the schema of the block files, with block_rank bigint")
 
     def reader(self, schema: StructType) -> DataSourceReader:
-        return _BatchReader(self.options, schema)
+        return (_FilteringReader if self.options.get("pushdown", "false") == "true" else _BatchReader)(self.options, schema)
 
     def streamReader(self, schema: StructType) -> DataSourceStreamReader:
         return _StreamReader(self.options, schema)
@@ -72,8 +73,26 @@ class _Common:
 
 
 class _BatchReader(_Common, DataSourceReader):
+    low, high = 1, 1 << 62
+
     def partitions(self):
-        return self.blocks(0, self.first)
+        return self.blocks(max(0, self.low - 1), min(self.first, self.high))
+
+
+class _FilteringReader(_BatchReader):
+    """Filters on ``block_rank`` choose the files that are opened."""
+
+    def pushFilters(self, filters: list[Filter]) -> Iterator[Filter]:
+        """Takes bounds of ``block_rank``; Spark applies the others."""
+        for f in filters:
+            ours = getattr(f, "attribute", None) == ("block_rank",) and isinstance(getattr(f, "value", None), int)
+            if ours and isinstance(f, (EqualTo, LessThan, LessThanOrEqual, GreaterThan, GreaterThanOrEqual)):
+                if isinstance(f, (EqualTo, GreaterThanOrEqual, GreaterThan)):
+                    self.low = max(self.low, f.value + isinstance(f, GreaterThan))
+                if isinstance(f, (EqualTo, LessThanOrEqual, LessThan)):
+                    self.high = min(self.high, f.value - isinstance(f, LessThan))
+            else:
+                yield f
 
 
 class _StreamReader(_Common, DataSourceStreamReader):

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable, Sequence
 from dataclasses import replace
 
@@ -10,10 +11,13 @@ from pyspark.sql import functions as F
 
 from progagg import oracles as sql
 from progagg.functions.hashing import keyed_digest
+from progagg.functions.ranking import ordered_rank
 from progagg.functions.stats import Confidence, merged_columns
 from progagg.operators.registry import Registry
 from progagg.plans import baselines, join, metrics, single, theory
 from progagg.query import BlockLayout, JoinQuery, ProgressiveQuery, Schedule
+from progagg.session import scratch_folder
+from progagg.sources.blocks import BlockStore
 from progagg.sources.catalog import page_size, table, visit_log
 
 R = Registry()
@@ -130,7 +134,7 @@ def s17_ratio_estimator(spark, d):
     return out.select("l_returnflag", F.round("estimate", 4).alias("estimate"), F.round("half_width", 3).alias("half_width"))
 
 
-def _plain(name: str, layout: BlockLayout, op: str, expr: str | None, groups: list[str], where: str | None = None, every: int = 10, digits: int = 4):
+def _plain(name: str, layout: BlockLayout, op: str, expr: str | None, groups: list[str], where: str | None = None, every: int = 2, digits: int = 4):
     def run(spark, d):
         q = ProgressiveQuery(table(spark, d, name), op, expr, where, groups)
         return _short(single.progressive_aggregate(q, layout, Schedule(every=every)), groups, digits)
@@ -138,15 +142,15 @@ def _plain(name: str, layout: BlockLayout, op: str, expr: str | None, groups: li
     return run
 
 
-R.put("w1_events_by_type", _plain("events", EVENTS, "sum", "cast(round(value * 100) as bigint)", ["event_type"]), sql.curve_sql("events", "event_id / 100", "event_type", "cast(round(value * 100) as bigint)", "event_type", every=10))
-R.put("w1_lineitem_by_flag", _plain("lineitem", LINES, "sum", "cast(l_quantity as bigint)", ["l_returnflag"]), sql.curve_sql("lineitem", "l_orderkey / 150", "l_returnflag", "cast(l_quantity as bigint)", "l_returnflag", every=10))
-R.put("w1_documents_by_lang", _plain("documents", DOCS, "sum", "n_chars", ["lang"]), sql.curve_sql("documents", "doc_id / 20", "lang", "n_chars", "lang", every=10))
-R.put("w1c_lines_by_status", _plain("lineitem", LINES, "count", None, ["l_linestatus"]), sql.curve_sql("lineitem", "l_orderkey / 150", "l_linestatus", "1", "l_linestatus", every=10))
-R.put("w1c_turns_by_role", _plain("conversations", BlockLayout("conv_id", 5), "count", None, ["role"]), sql.curve_sql("conversations", "conv_id / 5", "role", "1", "role", every=10))
+R.put("w1_events_by_type", _plain("events", EVENTS, "sum", "cast(round(value * 100) as bigint)", ["event_type"]), sql.curve_sql("events", "event_id / 100", "event_type", "cast(round(value * 100) as bigint)", "event_type"))
+R.put("w1_lineitem_by_flag", _plain("lineitem", LINES, "sum", "cast(l_quantity as bigint)", ["l_returnflag"]), sql.curve_sql("lineitem", "l_orderkey / 150", "l_returnflag", "cast(l_quantity as bigint)", "l_returnflag"))
+R.put("w1_documents_by_lang", _plain("documents", DOCS, "sum", "n_chars", ["lang"]), sql.curve_sql("documents", "doc_id / 20", "lang", "n_chars", "lang"))
+R.put("w1c_lines_by_status", _plain("lineitem", LINES, "count", None, ["l_linestatus"]), sql.curve_sql("lineitem", "l_orderkey / 150", "l_linestatus", "1", "l_linestatus"))
+R.put("w1c_turns_by_role", _plain("conversations", BlockLayout("conv_id", 5), "count", None, ["role"]), sql.curve_sql("conversations", "conv_id / 5", "role", "1", "role"))
 R.put(
     "w1p_predicate_expression",
     _plain("lineitem", LINES, "sum", "cast(round(l_extendedprice * (1 - l_discount) * 100) as bigint)", ["l_returnflag"], f"l_shipdate < {DAY}", digits=3),
-    sql.curve_sql("lineitem", "l_orderkey / 150", "l_returnflag", "cast(round(l_extendedprice * (1 - l_discount) * 100) as bigint)", "l_returnflag", "l_shipdate < timestamp '1999-01-01'", every=10, digits=3),
+    sql.curve_sql("lineitem", "l_orderkey / 150", "l_returnflag", "cast(round(l_extendedprice * (1 - l_discount) * 100) as bigint)", "l_returnflag", "l_shipdate < timestamp '1999-01-01'", digits=3),
 )
 
 
@@ -167,16 +171,13 @@ def b1_exact(spark, d):
 
 
 def layout_order(visits: DataFrame, layout: str) -> DataFrame:
-    """Rows renumbered 0, 1, ... in the order of a layout.
-
-    A total order over all rows: for experiments on small tables. Real layouts
-    are written by ``sources.blocks.write_layout``, range-partitioned.
-    """
-    order = {
-        "natural": [F.col("event_id")], "random": [keyed_digest("layout", "event_id"), F.col("event_id")],
-        "clustered": [F.date_trunc("hour", "ts"), F.col("lang10"), F.col("event_id")], "ordered": [F.col("lang10"), F.col("event_id")],
+    """Rows renumbered 0, 1, ... in the order of a layout, bucket by bucket: no task holds all rows."""
+    run, digest, event = F.floor(F.col("event_id") / 65536), keyed_digest("layout", "event_id"), F.col("event_id")
+    buckets, order = {
+        "natural": ([run], [event]), "random": ([F.substring(digest, 1, 3)], [digest, event]),
+        "clustered": ([F.date_trunc("hour", "ts")], [F.col("lang10"), event]), "ordered": ([F.col("lang10"), run], [event]),
     }[layout]
-    return visits.withColumn("pos", F.row_number().over(Window.orderBy(*order)).cast("bigint") - 1)
+    return ordered_rank(visits, buckets, order, "pos").withColumn("pos", F.col("pos") - 1)
 
 
 def layout_sql(layout: str) -> str:
@@ -199,8 +200,8 @@ for _l in ("clustered", "ordered"):
 for _b in (50, 100, 200, 400):
     R.put(
         f"w7_block_rows_{_b}",
-        lambda spark, d, b=_b: _short(single.progressive_aggregate(_views(spark, d), BlockLayout("event_id", b), Schedule(every=10)), ["lang10"]),
-        sql.curve_sql(sql.VISITS, f"event_id / {_b}", "lang10", "views", "lang10", every=10),
+        lambda spark, d, b=_b: _short(single.progressive_aggregate(_views(spark, d), BlockLayout("event_id", b)), ["lang10"]),
+        sql.curve_sql(sql.VISITS, f"event_id / {_b}", "lang10", "views", "lang10"),
     )
 
 
@@ -253,16 +254,20 @@ def c05_progress_to_interval(spark, d):
     return metrics.progress_to(curve, ["lang10"], "rel_interval", 0.05).select("lang10", F.round(F.col("progress_to") * n / 100, 6).alias("progress_to"))
 
 
-@R.add(f"""with c as ({" union all ".join(f"select *, {k} as seed from ({sql.curve_sql(*_V, every=10, seed=str(k), digits=9)})" for k in range(1, 6))}),
-e as (select lang10, cast(sum(views) as double) as exact from {sql.VISITS} group by lang10), n as (select max(n_units) as big from c)
-select lang10, round(avg(case when abs(estimate - exact) <= half_width then 1.0 else 0.0 end), 8) as coverage, count(*) as reports from c join e using (lang10), n where n_units < big and half_width is not null group by lang10""")
+SEEDS = 100
+
+
+@R.add(f"""with {sql.blocks_cte(*_V[:4])}, {sql.steps_cte(10)}, seeds as (select unnest(range(1, {SEEDS + 1})) as seed),
+rks as (select seed, b, row_number() over (partition by seed order by md5(cast(seed as varchar) || ':' || cast(b as varchar)), b) as r from man, seeds),
+cur as (select seed, step, n, big, gg.g, coalesce(sum(t), 0) as s1, coalesce(sum(t * t), 0) as q from steps cross join nb cross join seeds cross join (select distinct g from part) gg
+        left join (select seed as s2, r, part.g as pg, t from part join rks using (b)) p on p.s2 = seed and p.r <= n and p.pg = gg.g group by all),
+c as (select seed, g, n, big, big * cast(s1 as double) / n as estimate, {sql.half_width('n', 'big', 's1', 'q')} as half_width from cur),
+e as (select lang10, cast(sum(views) as double) as exact from {sql.VISITS} group by lang10)
+select lang10, round(avg(case when estimate - half_width <= exact and exact <= estimate + half_width then 1.0 else 0.0 end), 8) as coverage, count(*) as reports from c join e on g = lang10 where n < big and half_width is not null group by lang10""")
 def c07_coverage(spark, d):
+    """Share of intervals that hold the exact answer, over a hundred drawings made in one pass."""
     q = _views(spark, d)
-    exact = baselines.exact(q)
-    curves = None
-    for seed in range(1, 6):
-        one = metrics.with_errors(single.progressive_aggregate(q, EVENTS, Schedule(every=10), seed=str(seed)), exact, ["lang10"])
-        curves = one if curves is None else curves.unionByName(one)
+    curves = metrics.with_errors(single.seeded_curves(q, EVENTS, range(1, SEEDS + 1), Schedule(every=10)), baselines.exact(q), ["lang10"])
     return metrics.coverage(curves, ["lang10"]).withColumn("coverage", F.round("coverage", 8))
 
 
@@ -306,9 +311,9 @@ for _share in (25, 50, 75):
     R.put(
         f"w8_data_share_{_share}",
         lambda spark, d, s=_share: _short(
-            single.progressive_aggregate(replace(_views(spark, d), source=_first_share(_visits(spark, d), s)), EVENTS, Schedule(every=10)), ["lang10"]
+            single.progressive_aggregate(replace(_views(spark, d), source=_first_share(_visits(spark, d), s)), EVENTS), ["lang10"]
         ),
-        sql.curve_sql(f"(select * from {sql.VISITS} where event_id < (select count(*) * {_share} // 100 from events))", "event_id / 100", "lang10", "views", "lang10", every=10),
+        sql.curve_sql(f"(select * from {sql.VISITS} where event_id < (select count(*) * {_share} // 100 from events))", "event_id / 100", "lang10", "views", "lang10"),
     )
 for _p in (90, 99):
     R.put(f"w10_confidence_{_p}", _at(25, Confidence(_p / 100)), sql.at_sql(*_V, 25, z=Confidence(_p / 100).z))
@@ -318,11 +323,11 @@ def _first_share(visits: DataFrame, percent: int) -> DataFrame:
     return visits.where(F.col("event_id") < visits.count() * percent // 100)
 
 
-@R.add(sql.curve_sql("(select * from lineitem join part on l_partkey = p_partkey)", "l_orderkey / 150", "p_brand", "cast(l_quantity as bigint)", "p_brand", every=10))
+@R.add(sql.curve_sql("(select * from lineitem join part on l_partkey = p_partkey)", "l_orderkey / 150", "p_brand", "cast(l_quantity as bigint)", "p_brand"))
 def w11_rare_groups(spark, d):
-    rows = table(spark, d, "lineitem").join(F.broadcast(table(spark, d, "part")), F.expr("l_partkey = p_partkey"))
+    rows = table(spark, d, "lineitem").join(table(spark, d, "part"), F.expr("l_partkey = p_partkey"))
     q = ProgressiveQuery(rows, "sum", "cast(l_quantity as bigint)", group_by=["p_brand"])
-    return _short(single.progressive_aggregate(q, LINES, Schedule(every=10)), ["p_brand"])
+    return _short(single.progressive_aggregate(q, LINES), ["p_brand"])
 
 
 # ---- joins -----------------------------------------------------------------------------------
@@ -453,7 +458,7 @@ def segment_join(spark, d):
 
 
 def star_join(spark, d):
-    orders = table(spark, d, "orders").join(F.broadcast(table(spark, d, "customer")), F.expr("o_custkey = c_custkey"))
+    orders = table(spark, d, "orders").join(table(spark, d, "customer"), F.expr("o_custkey = c_custkey"))
     return JoinQuery(_lines(spark, d), orders, [("l_orderkey", "o_orderkey")], LINES, ORDERS, u="qty", group_by=["c_mktsegment"], group_side="right")
 
 
@@ -481,21 +486,31 @@ R.put("w2k_three_tables", _joined(star_join, ["c_mktsegment"]), sql.join_sql(_li
 R.put("j01_join_count", _joined(lambda s, d: replace(flag_join(s, d), op="count"), ["l_returnflag"]), sql.join_sql(_line_side("l_orderkey"), _other("orders", "o_orderkey", 150, where="o_totalprice >= 250000"), "1", 10, _HALF, "l_returnflag"))
 
 
-def _rows_only(name: str, q_of: Callable, groups: Sequence[str], opts: join.TwoPhase) -> None:
-    R.put(name, _joined(q_of, groups, opts), None)
-
-
-_rows_only("j04d_stratum_srs", visit_join, ["lang10"], join.TwoPhase(f2=0.3, draw="stratum_srs"))
-_rows_only("j04d_threshold", visit_join, ["lang10"], join.TwoPhase(f2=0.3, draw="threshold"))
-_rows_only("j04b_with_replacement", visit_join, ["lang10"], join.TwoPhase(f2=0.3, draw="poisson"))
-_rows_only("j04c_equal_allocation", visit_join, ["lang10"], join.TwoPhase(f2=0.3, draw="stratum_srs", alloc="equal"))
-_rows_only("j04c_neyman_allocation", visit_join, ["lang10"], join.TwoPhase(f2=0.3, draw="stratum_srs", alloc="neyman"))
-_rows_only("j03_range_strata", visit_join, ["lang10"], join.TwoPhase(kind="range"))
-_rows_only("j03_fast_hash_strata", visit_join, ["lang10"], join.TwoPhase(kind="xxhash64"))
-_rows_only("j10a_known_population", visit_join, ["lang10"], join.TwoPhase(weight="ratio_known_n"))
-_rows_only("b10_known_strata", visit_join, ["lang10"], join.TwoPhase(weight="known"))
-_rows_only("j10b_first_phase_term", visit_join, ["lang10"], join.TwoPhase(first_phase_variance=True))
-_rows_only("j10c_pair_correction", visit_join, ["lang10"], join.TwoPhase(pair_correction=True))
+for _name, _opts, _sql in (
+    ("j04d_stratum_srs", join.TwoPhase(f2=0.3, draw="stratum_srs"), {"f2": 0.3, "draw": "stratum_srs"}),
+    ("j04d_threshold", join.TwoPhase(f2=0.3, draw="threshold"), {"f2": 0.3, "draw": "threshold"}),
+    ("j04b_with_replacement", join.TwoPhase(f2=0.3, draw="replacement"), {"f2": 0.3, "draw": "replacement"}),
+    ("j04b_poisson_draws", join.TwoPhase(f2=0.3, draw="poisson"), {"f2": 0.3, "draw": "poisson"}),
+    ("j04c_equal_allocation", join.TwoPhase(f2=0.3, draw="stratum_srs", alloc="equal"), {"f2": 0.3, "draw": "equal"}),
+    ("j04c_neyman_allocation", join.TwoPhase(f2=0.3, draw="stratum_srs", alloc="neyman"), {"f2": 0.3, "draw": "neyman"}),
+    ("j10a_known_population", join.TwoPhase(weight="ratio_known_n"), {"weight": "ratio_known_n"}),
+    ("b10_known_strata", join.TwoPhase(weight="known"), {"weight": "known"}),
+    ("j10b_first_phase_term", join.TwoPhase(first_phase_variance=True), {"variance": "first_phase"}),
+    ("j10c_pair_correction", join.TwoPhase(pair_correction=True), {"variance": "pairs"}),
+    ("j10d_finite_population", join.TwoPhase(fpc=True, f2=0.5), {"variance": "fpc", "f2": 0.5}),
+):
+    R.put(_name, _joined(visit_join, ["lang10"], _opts), _w2_sql(**_sql))
+R.put("j10_pairs_of_drawn_again", _joined(visit_join, ["lang10"], join.TwoPhase(f2=0.3, draw="poisson"), pairs=True), _w2_sql(f2=0.3, draw="poisson"))
+# strata that DuckDB cannot make: tests hold them against brute force
+for _name, _opts in (("j03_range_strata", join.TwoPhase(kind="range")), ("j03_fast_hash_strata", join.TwoPhase(kind="xxhash64"))):
+    R.put(_name, _joined(visit_join, ["lang10"], _opts), None)
+
+
+@R.add(f"""with p as (select lang10, sum(views * sqrt(pagesize)) as est from {sql.VISITS} join (select * from {sql.SIZES} where pagesize >= 5000) using (page, lang10) group by lang10) select lang10, round(est, 2) as estimate from p""")
+def j01_pair_expression(spark, d):
+    """A value of both sides that does not factorise by sums: all blocks, so the estimate is exact."""
+    q = replace(visit_join(spark, d), v="pagesize", pair="u * sqrt(v)")
+    return join.join_estimate_at(q, 1.0).select("lang10", F.round("estimate", 2).alias("estimate"))
 
 
 @R.add(f"""with {sql.join_cte(_LEFT, _RIGHT, 'u', 10, '(select big // 2 from rnb)', '(select big // 2 from snb)')},
@@ -506,25 +521,41 @@ def j17_join_average(spark, d):
     return join.join_estimate_at(q, _half_counts(q)).select("lang10", F.round("estimate", 4).alias("estimate"))
 
 
-def join_curve(spark, d, m: int = 10, f2: float = 1.0) -> DataFrame:
-    return join.progressive_join(visit_join(spark, d), Schedule(every=10), join.TwoPhase(m=m, f2=f2))
-
-
-def _curve_join_sql(m: int) -> str:
-    parts = []
-    for k in range(1, 11):
-        share = f"greatest(1, cast(ceil(big * {k} / 10.0 - 1e-9) as bigint))"
-        parts.append(f"select {k} as step, lang10, n_units, estimate from ({sql.join_sql(_LEFT, _RIGHT, 'u', m, (share, share), 'lang10', digits=(6, 1))})")
-    return " union all ".join(parts)
+def join_curve(spark, d, m: int = 10, f2: float = 1.0, every: int = 2, fpc: bool = False) -> DataFrame:
+    return join.progressive_join(visit_join(spark, d), Schedule(every=every), join.TwoPhase(m=m, f2=f2, fpc=fpc))
 
 
-for _m, _name in ((10, "w4_stratified_curve"), (1, "w4_unstratified_curve")):
+for _m, _fpc, _name in ((10, False, "w4_stratified_curve"), (1, False, "w4_unstratified_curve"), (10, True, "w4_stratified_curve_fpc"), (1, True, "w4_unstratified_curve_fpc")):
     R.put(
         _name,
-        lambda spark, d, m=_m: join_curve(spark, d, m).select("step", "lang10", F.col("n_units").cast("bigint").alias("n_units"), F.round("estimate", 6).alias("estimate")),
-        _curve_join_sql(_m),
+        lambda spark, d, m=_m, f=_fpc: join_curve(spark, d, m, fpc=f).select("step", "lang10", F.col("n_units").cast("bigint").alias("n_units"), F.round("estimate", 6).alias("estimate"), F.round("half_width", 1).alias("half_width")),
+        sql.join_curve_sql(_LEFT, _RIGHT, "u", _m, "lang10", fpc=_fpc),
     )
 
+
+def _pruned_store(df: DataFrame, layout: BlockLayout, name: str) -> BlockStore:
+    """The table as a block store in the folder that driver and executors share."""
+    spark = df.sparkSession
+    return BlockStore.write(df, layout, f"{scratch_folder(spark)}/{name}-{uuid.uuid4().hex}")
+
+
+@R.add(sql.at_sql(*_V, 25))
+def s05_block_store_estimate(spark, d):
+    """The estimate of s05 from a block store: only the 25 drawn blocks are opened."""
+    store = _pruned_store(_visits(spark, d), EVENTS, "visits")
+    q = ProgressiveQuery(store.rows(), "sum", "views", group_by=["lang10"])
+    return _short(single.estimate_at(q, store.layout(), 25), ["lang10"], step=False)
+
+
+@R.add(_w2_sql())
+def w2_block_stores(spark, d):
+    """The two-phase join of w2 with both sides in block stores: only the drawn halves are opened."""
+    q = visit_join(spark, d)
+    left, right = _pruned_store(q.left, EVENTS, "visits"), _pruned_store(q.right, PAGES, "sizes")
+    own = replace(q, left=left.rows(), right=right.rows(), left_blocks=left.layout(), right_blocks=right.layout())
+    out = join.join_estimate_at(own, _half_counts(own))
+    return out.select("lang10", F.col("n_units").cast("bigint").alias("n_units"), F.round("estimate", 3).alias("estimate"), F.round("half_width", 1).alias("half_width"))
+
 _JOIN_EXACT = f"select lang10, cast(sum(views) as double) as exact from {sql.VISITS} join (select * from {sql.SIZES} where pagesize >= 5000) using (page, lang10) group by lang10"
 for _s in ("shuffle_hash", "merge", "broadcast", "semijoin"):
     R.put(f"b7_offline_{_s}", lambda spark, d, s=_s: baselines.exact_join(visit_join(spark, d), s), _JOIN_EXACT)

@@ -1,8 +1,9 @@
 import pytest
-from progagg.functions.surface import progressive_sql, register_all, student_t
+from progagg.functions.surface import block_estimate, progressive_sql, register_all, student_t
 from progagg.plans import baselines
 from progagg.query import ProgressiveQuery
 from progagg.sources.catalog import table, visit_log
+from pyspark.sql import functions as F
 
 
 def test_sql_functions(spark, sf):
@@ -11,6 +12,8 @@ def test_sql_functions(spark, sf):
     assert [tuple(r) for r in spark.sql("select * from progress_schedule(10, 50)").collect()] == [(1, 5), (2, 10)]
     half = spark.sql("select block_half_width(cast(id as double)) as h from range(10)").head().h
     assert half == pytest.approx(1.959964 * (9.1666667 / 10) ** 0.5, rel=1e-5)
+    both = spark.range(10).agg(block_estimate(F.col("id").cast("double"), 40).alias("e")).head().e
+    assert both.estimate == pytest.approx(180) and both.half_width == pytest.approx(1.959964 * 40 * (9.1666667 / 10 * 0.75) ** 0.5, rel=1e-5)
     assert student_t(0.95, 1e9) == pytest.approx(1.959964, abs=1e-5)
 
 
