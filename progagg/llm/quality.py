@@ -20,14 +20,16 @@ from pyspark.sql.types import StructType
 from progagg.llm import shingles as sh
 from progagg.llm.common import stored
 
-WORD_BUCKETS = 32
+WORD_BUCKETS = 64
 SOURCE_BUCKETS = 24
 LANG_BUCKETS = 8
 ROUNDS = 2  # exchanges of pseudo-labels
 STEPS = 5  # Newton steps of a fit
-CONFIDENT = 0.97  # calibrated probability from which a view teaches the other
-PSEUDO_WEIGHT = 0.2  # weight of a pseudo-label beside a label
-RIDGE = 1.0
+CONFIDENT = 0.1  # a view teaches the other on this share of the open rows at either end of its own scores
+PSEUDO_WEIGHT = 0.2  # weight of a pseudo-label beside a label, if the view is certain
+SCORE_BINS, SCORE_RANGE = 512, 16.0  # histogram of log-odds from which the ends are read
+RIDGE = 10.0  # of the views
+LINE_RIDGE = 1.0  # of the calibrating lines
 FOLDS = 5  # labelled rows of fold 0 calibrate, the others fit
 SUM_PARTS = 64  # partial sums that reach the driver at most
 
@@ -101,6 +103,10 @@ def _sigmoid(z: np.ndarray) -> np.ndarray:
     return 1 / (1 + np.exp(-np.clip(z, -30, 30)))
 
 
+def _bin(z: np.ndarray) -> np.ndarray:
+    return np.clip((z + SCORE_RANGE) * (SCORE_BINS / (2 * SCORE_RANGE)), 0, SCORE_BINS - 1).astype(np.int64)
+
+
 @dataclass
 class View:
     """Weights on standardised features, and the calibration of their scores (slope, offset)."""
@@ -178,9 +184,22 @@ def _newton(x: np.ndarray, y: np.ndarray, w: np.ndarray, weights: np.ndarray) ->
     return x.T @ (w * (y - p)), (x * (w * p * (1 - p) + 1e-9)[:, None]).T @ x
 
 
+def pseudo_labels(z: np.ndarray, low: float, high: float, base: float) -> tuple[np.ndarray, np.ndarray]:
+    """(target, weight) that a view with log-odds ``z`` gives its confident rows, those at most ``low`` or at least ``high``.
+
+    The target is the calibrated probability; the weight is what the view knows
+    beyond the rate of good rows, so a view that tells little teaches little.
+    """
+    p = _sigmoid(z)
+    sure = (z <= low) | (z >= high)
+    return p, np.where(sure, PSEUDO_WEIGHT * np.abs(p - base) / max(base, 1 - base), 0.0)
+
+
 def train(docs: DataFrame, labels: DataFrame, rounds: int = ROUNDS, steps: int = STEPS, confident: float = CONFIDENT) -> QualityModel:
     """Fit both views on the labelled rows, exchange pseudo-labels over all rows, calibrate on a fold kept apart.
 
+    In each round a view teaches the other on the open rows that it is most
+    sure of, the share ``confident`` at either end of its own calibrated scores.
     Labels that contradict each other for one id count by their majority, ties
     as good. Without labels of both kinds nothing is learned and the model
     keeps everything.
@@ -211,11 +230,29 @@ def train(docs: DataFrame, labels: DataFrame, rounds: int = ROUNDS, steps: int =
         model.usable = False
         return model
 
+    def ends(own: QualityModel) -> list[tuple[float, float]]:
+        """Log-odds below and above which the share ``confident`` of the open rows lies, of both views."""
+
+        def part(b: pa.RecordBatch) -> list[np.ndarray]:
+            free = np.isnan(b.column("y").to_numpy(zero_copy_only=False).astype(float))
+            scores = (own.text.score(_matrix(b.column("xt"), wt)), own.meta.score(_matrix(b.column("xm"), wm)))
+            return [np.bincount(_bin(z[free]), minlength=SCORE_BINS) for z in scores]
+
+        out = []
+        for counts in _sums(rows, [(SCORE_BINS,), (SCORE_BINS,)], part):
+            upto = np.cumsum(counts)
+            low = int(np.searchsorted(upto, confident * upto[-1]))  # this bin holds the last row of the lower end
+            high = int(np.searchsorted(upto, (1 - confident) * upto[-1], "right"))
+            edge = np.arange(SCORE_BINS + 1) * (2 * SCORE_RANGE / SCORE_BINS) - SCORE_RANGE
+            out.append((float(edge[min(low, SCORE_BINS - 1) + 1]), float(edge[min(high, SCORE_BINS - 1)])))
+        return out
+
     def fit(pool: DataFrame, teach: bool) -> tuple[int, int]:
         """Newton steps of both views in the same passes; with ``teach`` each also learns what the other is sure of."""
         text, meta = model.text, model.meta
         teachers = QualityModel(View(text.mean, text.scale, text.weights.copy(), text.slope, text.offset), View(meta.mean, meta.scale, meta.weights.copy(), meta.slope, meta.offset), model.prior, True)
-        sure = np.log(confident / (1 - confident))
+        (low_t, high_t), (low_m, high_m) = ends(teachers) if teach else ((0.0, 0.0), (0.0, 0.0))
+        base = float(_sigmoid(np.array([teachers.prior]))[0])
         taught = (0, 0)
         for _ in range(steps):
             own_t, own_m = model.text.weights, model.meta.weights
@@ -226,9 +263,9 @@ def train(docs: DataFrame, labels: DataFrame, rounds: int = ROUNDS, steps: int =
                 known = ~np.isnan(y) & (b.column("fold").to_numpy() > 0)
                 zt, zm = teachers.text.score(xt), teachers.meta.score(xm)
                 open_rows = np.isnan(y) & teach
-                w_meta = np.where(known, 1.0, np.where(open_rows & (np.abs(zt) >= sure), PSEUDO_WEIGHT, 0.0))
-                w_text = np.where(known, 1.0, np.where(open_rows & (np.abs(zm) >= sure), PSEUDO_WEIGHT, 0.0))
-                y_meta, y_text = np.where(known, y, zt > 0), np.where(known, y, zm > 0)
+                (pt, told_t), (pm, told_m) = pseudo_labels(zt, low_t, high_t, base), pseudo_labels(zm, low_m, high_m, base)
+                w_meta, w_text = (np.where(known, 1.0, np.where(open_rows, told, 0.0)) for told in (told_t, told_m))
+                y_meta, y_text = np.where(known, y, pt), np.where(known, y, pm)
                 gt, ht = _newton((xt - text.mean) / text.scale, y_text, w_text, own_t)
                 gm, hm = _newton((xm - meta.mean) / meta.scale, y_meta, w_meta, own_m)
                 return [gt, ht, gm, hm, np.array([np.sum(open_rows & (w_meta > 0)), np.sum(open_rows & (w_text > 0))])]
@@ -256,8 +293,8 @@ def train(docs: DataFrame, labels: DataFrame, rounds: int = ROUNDS, steps: int =
                 return [*out, np.array([len(y), y.sum()])]
 
             gt, ht, gm, hm, seen = _sums(held, [(2,), (2, 2), (2,), (2, 2), (2,)], part)
-            line["t"] = now["t"] + _step(gt, ht, now["t"] - [1, 0])
-            line["m"] = now["m"] + _step(gm, hm, now["m"] - [1, 0])
+            line["t"] = now["t"] + _step(gt, ht, now["t"] - [1, 0], LINE_RIDGE)
+            line["m"] = now["m"] + _step(gm, hm, now["m"] - [1, 0], LINE_RIDGE)
         good = (seen[1] + 1) / (seen[0] + 2)
         model.prior = float(np.log(good / (1 - good)))
         model.text.slope, model.text.offset = max(line["t"][0], 0.0), line["t"][1]
@@ -271,17 +308,18 @@ def train(docs: DataFrame, labels: DataFrame, rounds: int = ROUNDS, steps: int =
     return model
 
 
-def _step(gradient: np.ndarray, curvature: np.ndarray, at: np.ndarray) -> np.ndarray:
+def _step(gradient: np.ndarray, curvature: np.ndarray, at: np.ndarray, ridge: float = RIDGE) -> np.ndarray:
     """A ridge Newton step of bounded length."""
-    step = np.linalg.solve(curvature + RIDGE * np.eye(len(at)), gradient - RIDGE * at)
+    step = np.linalg.solve(curvature + ridge * np.eye(len(at)), gradient - ridge * at)
     return step / max(1.0, np.abs(step).max() / 4)
 
 
 def score_documents(docs: DataFrame, model: QualityModel, threshold: float = 0.5) -> DataFrame:
     """doc_id, p_good, p_text, p_meta and keep of every row.
 
-    Null text counts as empty, null metadata as values of their own; rows may
-    repeat; an empty table gives an empty result; other columns are ignored.
+    Null text counts as empty, null metadata as values of their own; very long
+    texts are read block by block, whole; rows may repeat; an empty table gives
+    an empty result; other columns are ignored.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
