@@ -1,7 +1,15 @@
-"""Benchmark decontamination in DataFrame functions only: test n-grams against training token windows."""
+"""Benchmark decontamination in DataFrame functions only: test n-grams against training token windows.
+
+Test windows of a proven size travel to every task as hash sets; each token
+window whose words may begin, halve and end a test window is looked up in place.
+Beyond that size the windows of every distinct text are joined with the test
+windows, by text digest, so no row numbers are needed and results are the same.
+"""
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -28,8 +36,8 @@ def windows_at(words: Column, length: int) -> Column:
 
 
 def benchmark_windows(items: DataFrame, length: int = WINDOW) -> DataFrame:
-    """Distinct (item_id, len, w). An item of fewer words, but not none, is one window; nulls have none."""
-    own = items.where("item_id is not null").select("item_id", words_of(F.col("text")).alias("words"))
+    """Distinct (item_id, len, w). An item of fewer words, but not none, is one window; null texts have none. Items with a null id count as one item."""
+    own = items.select("item_id", words_of(F.col("text")).alias("words"))
     own = own.select("item_id", "words", F.size("words").alias("n")).where("n > 0")
     w = F.when(F.col("n") >= length, windows_at(F.col("words"), length)).otherwise(F.array(F.array_join("words", " ")))
     return own.select("item_id", F.least(F.col("n"), F.lit(length)).alias("len"), F.explode(w).alias("w")).distinct()
@@ -89,23 +97,30 @@ def hit_words(hits: Column) -> Column:
     return F.array_distinct(F.flatten(F.transform(hits, lambda h: F.sequence(h["pos"], h["pos"] + h["len"] - 1))))
 
 
-def _scanned(docs: DataFrame, tests: TestWindows) -> DataFrame:
-    """nth, doc_id, n_words, n_hit and the distinct hit windows of every row."""
-    base = docs.select("doc_id", words_of(F.col("text")).alias("words")).withColumn("nth", F.monotonically_increasing_id())
+_NONE = "cast(array() as array<struct<pos:int,len:int,w:string>>)"
+
+
+def _own_name(what: str) -> str:
+    """A column name that no table has."""
+    return f"{what}_{uuid.uuid4().hex}"
+
+
+def _with_hits(docs: DataFrame, tests: TestWindows, words: str, hits: str) -> DataFrame:
+    """Every row with the columns ``words`` and ``hits``, its hit windows."""
     if tests.small:
-        hits = base.select("nth", "doc_id", F.size("words").alias("n_words"), hit_windows("words", tests).alias("hits"))
-        return hits.select("nth", "doc_id", "n_words", F.size(hit_words(F.col("hits"))).alias("n_hit"), F.array_distinct(F.transform("hits", lambda h: h["w"])).alias("ws"))
+        return docs.withColumn(words, words_of(docs["text"])).withColumn(hits, hit_windows(words, tests))
+    mark, same = _own_name("mark"), _own_name("same")
 
     def placed(n: int) -> Column:
         return F.transform(windows_at(F.col("words"), n), lambda w, i: F.struct((i + 1).alias("pos"), F.lit(n).alias("len"), w.alias("w")))
 
-    every = F.concat(*[placed(n) for n in tests.lengths])
-    each = base.select("nth", F.explode(every).alias("h")).select("nth", "h.*")
+    digest = F.sha2(F.encode("text", "UTF-8"), 256)
+    texts = docs.where("text is not null").select(digest.alias("mark"), "text").dropDuplicates(["mark"]).select("mark", words_of(F.col("text")).alias("words"))
+    each = texts.select("mark", F.explode(F.concat(*[placed(n) for n in tests.lengths])).alias("h")).select("mark", "h.*")
     met = each.join(tests.table.select("w", "len").distinct(), ["w", "len"], "left_semi")
-    rows = met.groupBy("nth").agg(F.collect_list(F.struct("pos", "len", "w")).alias("hits"))
-    none = F.expr("cast(array() as array<struct<pos:int,len:int,w:string>>)")
-    out = base.select("nth", "doc_id", F.size("words").alias("n_words")).join(rows, "nth", "left").withColumn("hits", F.coalesce("hits", none))
-    return out.select("nth", "doc_id", "n_words", F.size(hit_words(F.col("hits"))).alias("n_hit"), F.array_distinct(F.transform("hits", lambda h: h["w"])).alias("ws"))
+    found = met.groupBy(F.col("mark").alias(same)).agg(F.sort_array(F.collect_list(F.struct("pos", "len", "w"))).alias(hits))
+    marked = docs.withColumn(mark, digest)
+    return marked.join(found, marked[mark] == found[same], "left").withColumn(hits, F.coalesce(hits, F.expr(_NONE))).withColumn(words, words_of(F.col("text"))).drop(mark, same)
 
 
 def contamination(docs: DataFrame, items: DataFrame, length: int = WINDOW, set_bytes: int = SET_BYTES) -> DataFrame:
@@ -113,44 +128,44 @@ def contamination(docs: DataFrame, items: DataFrame, length: int = WINDOW, set_b
 
     Each row is judged for itself, so rows that repeat an id give one result
     each. Null text has no words; an empty benchmark hits nothing; an empty
-    table gives an empty result. Only hit windows meet the item table, which is
+    table gives an empty result; items without an id count as one, which
+    items_sha256 leaves out. Only hit windows meet the item table, which is
     broadcast if the size check passed.
     """
     tests = TestWindows(items, length, set_bytes)
-    owners = tests.table.select("w", "item_id")
+    owners = tests.table.select("w", "item_id", F.lit(True).alias("owned"))
     if tests.small:
         owners = F.broadcast(owners)
-    each = _scanned(docs, tests).select("nth", "doc_id", "n_words", "n_hit", F.explode_outer("ws").alias("w"))
-    rows = each.join(owners, "w", "left").groupBy("nth", "doc_id", "n_words", "n_hit").agg(F.array_sort(F.collect_set(F.col("item_id").cast("string"))).alias("items"))
+    scanned = _with_hits(docs.select("doc_id", "text"), tests, "words", "hits").withColumn("nth", F.monotonically_increasing_id())
+    each = scanned.select(
+        "nth", "doc_id", F.size("words").alias("n_words"), F.size(hit_words(F.col("hits"))).alias("n_hit"), F.explode_outer(F.array_distinct(F.transform("hits", lambda h: h["w"]))).alias("w")
+    )
+    rows = each.join(owners, "w", "left").groupBy("nth", "doc_id", "n_words", "n_hit").agg(F.collect_set(F.when(F.col("owned"), F.struct(F.col("item_id").cast("string").alias("i")))).alias("items"))
+    names = F.array_join(F.array_sort(F.transform("items", lambda x: x["i"])), ",")  # leaves nulls out
     return rows.select(
         "doc_id", F.col("n_words").cast("long").alias("n_words"), F.col("n_hit").cast("long").alias("n_hit"), F.size("items").cast("long").alias("n_items"),
-        F.sha2(F.encode(F.array_join("items", ","), "UTF-8"), 256).alias("items_sha256"), (F.col("n_hit") > 0).alias("contaminated"),
+        F.sha2(F.encode(names, "UTF-8"), 256).alias("items_sha256"), (F.col("n_hit") > 0).alias("contaminated"),
     )
 
 
 def remove_documents(docs: DataFrame, items: DataFrame, length: int = WINDOW, set_bytes: int = SET_BYTES) -> DataFrame:
     """The rows without a hit, all columns kept; judged row by row, nothing is shuffled while the test set is small."""
-    tests = TestWindows(items, length, set_bytes)
-    if tests.small:
-        # the row number keeps the optimiser from moving the filter below the word list, which would split the text for every word
-        kept = docs.withColumns({"_words": words_of(docs["text"]), "_nth": F.monotonically_increasing_id()})
-        return kept.where((F.size(hit_windows("_words", tests)) == 0) & (F.col("_nth") >= 0)).select(*docs.columns)
-    marked = docs.withColumn("_nth", F.monotonically_increasing_id())
-    bad = _scanned(docs, tests).where("n_hit > 0").select(F.col("nth").alias("_nth"))
-    return marked.join(bad, "_nth", "left_anti").select(*docs.columns)
-
-
-def remove_spans(docs: DataFrame, items: DataFrame, length: int = WINDOW) -> DataFrame:
-    """Every row, hit words cut from ``text`` together with the separators before them inside a span; needs a small test set."""
-    tests = TestWindows(items, length)
-    if not tests.small:
-        raise ValueError("the test windows are too large to cut spans row by row; remove documents instead")
-    text = F.coalesce(docs["text"], F.lit(""))
-    cut = docs.withColumn("_words", words_of(docs["text"])).withColumn("_hit", hit_words(hit_windows("_words", tests)))
-    cut = cut.withColumn("_seps", F.split(text, _RAW_WORDS)).withColumn("_plain", F.array_remove(F.split(text, _RAW_BREAKS), ""))
-    pieces = F.expr("transform(_plain, (w, i) -> case when array_contains(_hit, i + 1) then case when array_contains(_hit, i) then '' else _seps[i] end else concat(_seps[i], w) end)")
-    whole = F.concat(F.array_join(pieces, ""), F.coalesce(F.expr("_seps[size(_plain)]"), F.lit("")))
-    return cut.withColumn("_new", F.when(F.size("_hit") == 0, docs["text"]).otherwise(whole)).select(*[F.col("_new").alias("text") if c == "text" else F.col(c) for c in docs.columns])
+    words, hits, nth = _own_name("words"), _own_name("hits"), _own_name("nth")
+    # the row number keeps the optimiser from moving the filter below the word list, which would split the text for every word
+    found = _with_hits(docs, TestWindows(items, length, set_bytes), words, hits).withColumn(nth, F.monotonically_increasing_id())
+    return found.where((F.size(hits) == 0) & (F.col(nth) >= 0)).select(*docs.columns)
+
+
+def remove_spans(docs: DataFrame, items: DataFrame, length: int = WINDOW, set_bytes: int = SET_BYTES) -> DataFrame:
+    """Every row, hit words cut from ``text`` together with the separators before them inside a span."""
+    words, hits, hit, seps, plain, new = (_own_name(x) for x in ("words", "hits", "hit", "seps", "plain", "new"))
+    found = _with_hits(docs, TestWindows(items, length, set_bytes), words, hits).withColumn(hit, hit_words(F.col(hits)))
+    text = F.coalesce(F.col("text"), F.lit(""))
+    cut = found.withColumn(seps, F.split(text, _RAW_WORDS)).withColumn(plain, F.array_remove(F.split(text, _RAW_BREAKS), ""))
+    pieces = F.expr(f"transform({plain}, (w, i) -> case when array_contains({hit}, i + 1) then case when array_contains({hit}, i) then '' else {seps}[i] end else concat({seps}[i], w) end)")
+    whole = F.concat(F.array_join(pieces, ""), F.coalesce(F.expr(f"{seps}[size({plain})]"), F.lit("")))
+    cut = cut.withColumn(new, F.when(F.size(hit) == 0, F.col("text")).otherwise(whole))
+    return cut.select(*[F.col(new).alias("text") if c == "text" else F.col(f"`{c}`") for c in docs.columns])
 
 
 ORACLE_SQL = r"""
