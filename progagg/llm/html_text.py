@@ -47,7 +47,7 @@ class Node:
 
 
 def _is_junk(tag: str, attrs: str) -> tuple[bool, bool]:
-    """(page furniture, by its class or id only): by element name, role, hidden state or class and id names made of furniture words alone."""
+    """(page furniture, by its class or id only): by element name, role, hidden state or a class or id all of whose names are made of furniture words."""
     if tag in FURNITURE:
         return True, False
     if not attrs or tag in MAIN or tag in ("body", "html"):
@@ -62,7 +62,8 @@ def _is_junk(tag: str, attrs: str) -> tuple[bool, bool]:
         if name == "role" and value.lower() in ROLES:
             return True, False
         if name in ("class", "id"):
-            hinted |= any(word in MARKS or MARKS.issuperset(re.split(r"[-_]+", word)) for word in value.lower().split())
+            names = value.lower().split()
+            hinted |= bool(names) and all(word in MARKS or MARKS.issuperset(re.split(r"[-_]+", word)) for word in names)
     return hinted, hinted
 
 
@@ -129,103 +130,135 @@ def _close_implied(stack: list[Node], tag: str) -> None:
             return
 
 
-def _hash_subtrees(node: Node) -> None:
-    """Give every node below the hash of its subtree, and whether that holds an article or main element."""
-    h, holds = hashlib.blake2b(digest_size=8), node.tag in MAIN
-    h.update(f"<{node.tag} {node.attrs}>".encode("utf-8", "surrogatepass"))
-    for kid in node.kids:
-        if isinstance(kid, str):
-            h.update(_SPACE.sub(" ", kid).encode("utf-8", "surrogatepass"))
-        else:
-            _hash_subtrees(kid)
-            holds |= kid.holds
-            h.update(kid.digest.to_bytes(8, "little", signed=True))
-    node.digest, node.holds = int.from_bytes(h.digest(), "little", signed=True), holds
-
-
-def _main_nodes(node: Node, found: list[Node]) -> None:
-    """Outermost article and main elements that no furniture holds; an article inside main is the narrower choice."""
-    for kid in node.kids:
-        if isinstance(kid, Node) and not kid.junk:
-            if kid.tag == "article":
-                found.append(kid)
-            elif kid.tag == "main":
-                inner: list[Node] = []
-                _main_nodes(kid, inner)
-                found.extend(inner or [kid])
+def _hash_subtrees(root: Node) -> None:
+    """Give every node the hash of its subtree, and whether that holds an article or main element; deep trees need no recursion."""
+    nodes = [root]
+    for node in nodes:  # grows: every node comes after the one that holds it
+        nodes.extend(kid for kid in node.kids if isinstance(kid, Node))
+    for node in reversed(nodes):
+        h, holds = hashlib.blake2b(digest_size=8), node.tag in MAIN
+        h.update(f"<{node.tag} {node.attrs}>".encode("utf-8", "surrogatepass"))
+        for kid in node.kids:
+            if isinstance(kid, str):
+                h.update(_SPACE.sub(" ", kid).encode("utf-8", "surrogatepass"))
             else:
-                _main_nodes(kid, found)
-
-
-#: (text, hashes of the block elements around it, whether these lie in an article or main element)
-Block = tuple[str, tuple[int, ...], bool]
+                holds |= kid.holds
+                h.update(kid.digest.to_bytes(8, "little", signed=True))
+        node.digest, node.holds = int.from_bytes(h.digest(), "little", signed=True), holds
+
+
+def _main_nodes(root: Node) -> list[Node]:
+    """Outermost article and main elements that no furniture holds; articles inside main are the narrower choice."""
+    found: list[Node] = []
+    wider: set[int] = set()  # main elements with a narrower choice inside
+    stack: list[tuple[Node, Node | None]] = [(root, None)]
+    while stack:
+        node, around = stack.pop()
+        if node is not root and node.tag in MAIN:
+            found.append(node)
+            if around is not None:
+                wider.add(id(around))
+            if node.tag == "article":
+                continue
+            around = node
+        stack.extend((kid, around) for kid in reversed(node.kids) if isinstance(kid, Node) and not kid.junk)
+    return [node for node in found if id(node) not in wider]
 
 
-def _blocks(node: Node, path: tuple[int, ...], main: set[int] | None, inside: bool, out: list[Block], held: list[str]) -> None:
-    """Text blocks below ``node``; the path starts anew in the elements whose id() is in ``main``. Without ``main`` nothing is hashed."""
+class Outline:
+    """Text blocks of a page and the block elements around them.
 
-    def flush() -> None:
-        text = _SPACE.sub(" ", entities.unescape("".join(held))).strip()
-        held.clear()
-        if text:
-            out.append((text, path, inside))
+    ``blocks`` holds (text, number of the innermost element or -1, whether in an
+    article or main element); element ``k`` has the subtree hash ``digest[k]``,
+    lies in element ``parent[k]`` (or -1) and counts as ``inside`` those or not.
+    """
 
-    def walk(below: Node) -> None:
-        for kid in below.kids:
-            if isinstance(kid, str):
+    def __init__(self, roots: list[Node], main: set[int] | None):
+        self.blocks: list[tuple[str, int, bool]] = []
+        self.digest: list[int] = []
+        self.parent: list[int] = []
+        self.inside: list[bool] = []
+        for root in roots:
+            self._walk(root, main)
+
+    def _walk(self, root: Node, main: set[int] | None) -> None:
+        """Elements are numbered anew, without one around, in those whose id() is in ``main``; without ``main`` nothing is numbered."""
+        held: list[str] = []
+
+        def flush(element: int, inside: bool) -> None:
+            text = _SPACE.sub(" ", entities.unescape("".join(held))).strip()
+            held.clear()
+            if text:
+                self.blocks.append((text, element, inside))
+
+        stack = [(iter(root.kids), -1, main is None, root.tag in BLOCKS)]
+        while stack:
+            kids, element, inside, block = stack[-1]
+            kid = next(kids, None)
+            if kid is None:
+                if block:
+                    flush(element, inside)
+                stack.pop()
+            elif isinstance(kid, str):
                 held.append(kid)
             elif kid.junk:
                 continue
-            elif kid.tag in BLOCKS:
-                flush()
-                if main is None:
-                    _blocks(kid, path, main, inside, out, held)
-                elif id(kid) in main:
-                    _blocks(kid, (), main, True, out, held)
-                else:
-                    # what surrounds the main text is no template
-                    _blocks(kid, path if kid.holds and not inside else (*path, kid.digest), main, inside, out, held)
             elif kid.tag in VOID:
+                if kid.tag in BLOCKS:
+                    flush(element, inside)
                 held.append(" ")
+            elif kid.tag not in BLOCKS:
+                stack.append((iter(kid.kids), element, inside, False))
             else:
-                walk(kid)
-
-    walk(node)
-    if node.tag in BLOCKS:
-        flush()
+                flush(element, inside)
+                if main is not None and id(kid) in main:
+                    element, inside = -1, True
+                elif main is not None and not (kid.holds and not inside):  # what surrounds the main text is no template
+                    self.digest.append(kid.digest)
+                    self.parent.append(element)
+                    self.inside.append(inside)
+                    element = len(self.digest) - 1
+                stack.append((iter(kid.kids), element, inside, True))
+
+    def keep(self, inside: bool) -> None:
+        self.blocks = [x for x in self.blocks if x[2] == inside]
+
+    def candidates(self, inside: bool) -> list[int]:
+        """Distinct hashes of the elements, inside the main text or not, that hold a block."""
+        used = [False] * len(self.digest)
+        for _, k, _ in self.blocks:
+            while k >= 0 and not used[k]:
+                used[k] = True
+                k = self.parent[k]
+        return sorted({d for d, u, i in zip(self.digest, used, self.inside) if u and i == inside})
 
 
 def page_text(page: str) -> str | None:
     """Text of a page's article or main elements, templates included; None if it has none."""
-    main: list[Node] = []
-    _main_nodes(parse(page), main)
-    blocks: list[Block] = []
-    for node in main:
-        _blocks(node, (), None, True, blocks, [])
-    return "\n".join(t for t, _, _ in blocks) if main else None
+    main = _main_nodes(parse(page))
+    return "\n".join(t for t, _, _ in Outline(main, None).blocks) if main else None
 
 
-def page_outline(page: str) -> tuple[list[tuple[str, tuple[int, ...]]], str | None, list[int], list[int]]:
-    """(text blocks with the hashes of the elements around them; hash of the article or main elements they lie in, if any; distinct template candidates there; those elsewhere).
+def page_outline(page: str) -> tuple[Outline, str | None, list[int], list[int]]:
+    """(outline with the blocks that may be kept; hash of the article or main elements they lie in, if any; distinct template candidates there; those elsewhere).
 
-    A page with article or main elements gives their blocks only. Its
+    A page with article or main elements keeps their blocks only. Its
     candidates are the block elements in these and those that do not hold them.
     """
     root = parse(page)
     _hash_subtrees(root)
-    main: list[Node] = []
-    _main_nodes(root, main)
-    blocks: list[Block] = []
-    _blocks(root, (), {id(n) for n in main}, False, blocks, [])
-    within, around = ({d for _, path, inside in blocks if inside == side for d in path} for side in (True, False))
+    main = _main_nodes(root)
+    outline = Outline([root], {id(n) for n in main})
+    within, around = outline.candidates(True), outline.candidates(False)
+    outline.keep(bool(main))
     main_sha = hashlib.sha1(" ".join([str(n.digest) for n in main]).encode()).hexdigest() if main else None
-    return [(t, path) for t, path, inside in blocks if inside == bool(main)], main_sha, sorted(within), sorted(around)
+    return outline, main_sha, within, around
 
 
-_LONGS = pa.list_(pa.int64())
+_LONGS, _INTS = pa.list_(pa.int64()), pa.list_(pa.int32())
 #: Columns of a page's candidates and of its blocks, with their kinds.
 _CANDIDATES = {"page_id": ("long", pa.int64()), "url": ("string", pa.string()), "html_sha": ("string", pa.string()), "main_sha": ("string", pa.string()), "within": ("array<long>", _LONGS), "around": ("array<long>", _LONGS)}
-_PACKED = {"page_id": ("long", pa.int64()), "url": ("string", pa.string()), "html_sha": ("string", pa.string()), "main": ("boolean", pa.bool_()), "packed": ("binary", pa.binary()), "paths": ("array<array<long>>", pa.list_(_LONGS))}
+_PACKED = {"page_id": ("long", pa.int64()), "url": ("string", pa.string()), "html_sha": ("string", pa.string()), "main": ("boolean", pa.bool_()), "packed": ("binary", pa.binary()), "element": ("array<int>", _INTS), "digest": ("array<long>", _LONGS), "parent": ("array<int>", _INTS)}
 
 
 def _schema(kinds: dict) -> str:
@@ -254,22 +287,25 @@ def _mapped(pages: DataFrame, kinds: dict, row) -> DataFrame:
 
 def outlines(pages: DataFrame) -> DataFrame:
     """Template candidates of every page."""
-    return _mapped(pages, _CANDIDATES, lambda blocks, main_sha, within, around: (main_sha, within, around))
+    return _mapped(pages, _CANDIDATES, lambda outline, main_sha, within, around: (main_sha, within, around))
 
 
 def packed_blocks(pages: DataFrame) -> DataFrame:
-    """Text blocks of every page, compressed, and the hashes of the elements around each."""
+    """Text blocks of every page, compressed, each one's element, and the hashes and parents of the elements."""
 
-    def row(blocks, main_sha, within, around) -> tuple:
-        return main_sha is not None, zlib.compress("\n".join(t for t, _ in blocks).encode("utf-8"), 1), [list(p) for _, p in blocks]
+    def row(outline, main_sha, within, around) -> tuple:
+        return main_sha is not None, zlib.compress("\n".join(t for t, _, _ in outline.blocks).encode("utf-8"), 1), [k for _, k, _ in outline.blocks], outline.digest, outline.parent
 
     return _mapped(pages, _PACKED, row)
 
 
-def _kept_text(text: str, paths: list[list[int]], gone: list[int], main: bool) -> str:
+def _kept_text(text: str, element: list[int], digest: list[int], parent: list[int], gone: list[int], main: bool) -> str:
     """The blocks outside of the subtrees that are gone; all of them if most of the text in article or main elements would go."""
     gone = set(gone)
-    left = "\n".join(t for t, path in zip(text.split("\n"), paths) if gone.isdisjoint(path))
+    lost: list[bool] = []
+    for d, p in zip(digest, parent):  # an element comes after the one around it
+        lost.append(d in gone or (p >= 0 and lost[p]))
+    left = "\n".join(t for t, k in zip(text.split("\n"), element) if k < 0 or not lost[k])
     return text if main and 2 * len(left) < len(text) else left
 
 
@@ -340,10 +376,11 @@ def extract_main_text(pages: DataFrame, min_pages: int = MIN_PAGES) -> DataFrame
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            packed, paths, gone, main = (b.column(c).to_pylist() for c in ("packed", "paths", "gone", "main"))
-            whole = [zlib.decompress(z).decode("utf-8") for z in packed]
-            texts = [t if g is None else _kept_text(t, p, g, m) for t, p, g, m in zip(whole, paths, gone, main)]
+            texts = []
+            for packed, element, digest, parent, gone, main in zip(*[b.column(c) for c in ("packed", "element", "digest", "parent", "gone", "main")]):
+                text = zlib.decompress(packed.as_py()).decode("utf-8")
+                texts.append(text if not gone.is_valid else _kept_text(text, element.as_py(), digest.as_py(), parent.as_py(), gone.as_py(), main.as_py()))
             yield pa.RecordBatch.from_arrays([b.column("page_id"), b.column("url"), pa.array(texts, pa.string())], names=["page_id", "url", "text"])
 
-    both = packed_blocks(pages).join(gone, same, "left").select("page_id", "url", "main", "packed", "paths", "gone")
+    both = packed_blocks(pages).join(gone, same, "left").select("page_id", "url", "main", "packed", "element", "digest", "parent", "gone")
     return both.mapInArrow(run, "page_id long, url string, text string").withColumn("n_chars", F.length("text").cast("long"))

@@ -84,3 +84,36 @@ def test_class_words_drop_no_article():
         assert text(f"<main {attrs}><p>kept</p></main>") == "kept"
     assert text('<article><p>a</p><section id="search-methods">b</section><div class="discussion">c</div><p>d <math><mi>x</mi><annotation>\\x</annotation></math></p><div class="share-menu">e</div></article>') == "a\nb\nc\nd x"
     assert text('<article>a<div class="related"><article>b</article></div></article>') == "a\nb"
+
+
+def test_deep_pages_need_no_recursion(spark):
+    deep = "<div>" * 50_000 + "bottom" + "</div>" * 50_000
+    stairs = "".join(f"<div>s{k}" for k in range(3_000))
+    assert text(f"<article>{deep}</article>") == "bottom"
+    assert text(f"<article>{stairs}").count("\n") == 2_999
+    rows = [(k, f"http://d.example/{k}", f"<p>page {k}</p>{deep}") for k in range(3)] + [(9, "http://e.example/", stairs)]
+    got = {r.page_id: r.text for r in ht.extract_main_text(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert [got[k] for k in range(3)] == ["page 0", "page 1", "page 2"]  # the deep element is on all pages of its host
+    assert len(got[9].split("\n")) == 3_000
+
+
+def test_part_of_a_class_is_no_proof():
+    assert text('<article><p class="share price">rose</p><div class="ad">x</div><div class="share-menu social">y</div></article>') == "rose"
+
+
+def brute_templates(rows, min_pages):
+    """(host, subtree) of block elements outside of articles on enough distinct pages, counted in plain Python."""
+    on, pages = {}, {}
+    for _, url, html in rows:
+        host = (url or "").split("/")[2] if url else ""
+        pages.setdefault(host, set()).add(html)
+        for d in ht.page_outline(html or "")[3]:
+            on.setdefault((host, d), set()).add(html)
+    return {k for k, v in on.items() if len(v) >= max(min_pages, -(-len(pages[k[0]]) * 5 // 100))}
+
+
+def test_counts_match_brute_force(spark):
+    rows = [(k, f"http://h{k % 3}.example/{k}", f"<div><p>menu {k % 2}</p></div><ul><li>x{k % 5}</li></ul><p>text {k // 2}</p>") for k in range(120)]
+    outline = ht.outlines(spark.createDataFrame(rows, "page_id long, url string, html string"))
+    got = {(r.host, r.subtree) for r in ht.template_subtrees(outline).where("not main").collect()}
+    assert got == brute_templates(rows, ht.MIN_PAGES) and len(got) > 6
