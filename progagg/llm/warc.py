@@ -14,7 +14,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from progagg.llm.common import open_fs, scratch
+from progagg.llm.common import open_fs, read_tasks, scratch, small_batches
+from progagg.llm.shingles import arrow_buffers
 
 CHUNK_BYTES = 1 << 20
 GZIP_LEVEL = 5
@@ -45,11 +46,12 @@ def revisits(pages: DataFrame, min_bytes: int = 0) -> DataFrame:
     return keyed.join(shared, ["sha", "n"]).where("page_id > refers_to").select("page_id", "sha", "n", "refers_to").distinct()
 
 
-def _record(out, page_id: int | None, url: str | None, payload: bytes, refers_to: int | None) -> None:
-    """One gzip member: record header, HTTP header and, for a response, the payload chunk by chunk."""
+def _record(out, page_id: int | None, url: str | None, payload, refers_to: int | None) -> None:
+    """One gzip member: record header, HTTP header and, for a response, the payload chunk by chunk; ``payload`` is any buffer of bytes, never copied whole."""
+    payload = memoryview(payload)
     name = "null" if page_id is None else str(page_id)
     http = f"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: {len(payload)}\r\n\r\n".encode()
-    kept = payload if refers_to is None else b""
+    kept = payload if refers_to is None else payload[:0]
     head = [
         "WARC/1.1", f"WARC-Type: {'response' if refers_to is None else 'revisit'}", f"WARC-Record-ID: <urn:x-page:{name}>", f"WARC-Date: {RECORD_DATE}",
         f"WARC-Payload-Digest: sha1:{payload_digest(hashlib.sha1(payload))}", "Content-Type: application/http; msgtype=response", f"Content-Length: {len(http) + len(kept)}",
@@ -81,18 +83,21 @@ def write_archives(pages: DataFrame, min_bytes: int = 0, folder: str | None = No
         fs, root = open_fs(folder)
         name, out, n = f"pages-{uuid.uuid4().hex}.warc.gz", None, 0
         for b in batches:
-            for page_id, url, html, refers_to in zip(*[b.column(c).to_pylist() for c in ("page_id", "url", "html", "refers_to")]):
+            offsets, data = arrow_buffers(b.column("html"))
+            spans = zip(offsets[:-1].tolist(), offsets[1:].tolist())
+            for page_id, url, refers_to, (lo, hi) in zip(*[b.column(c).to_pylist() for c in ("page_id", "url", "refers_to")], spans):
                 if out is None:
                     fs.create_dir(root, recursive=True)
                     out = fs.open_output_stream(f"{root}/.{name}")
-                _record(out, page_id, url, html.encode("utf-8"), refers_to)
+                _record(out, page_id, url, data[lo:hi], refers_to)
                 n += 1
         if out is not None:
             out.close()
             fs.move(f"{root}/.{name}", f"{root}/{name}")
             yield pa.RecordBatch.from_pydict({"file": [name], "n_records": [n]})
 
-    rows.mapInArrow(run, INDEX_SCHEMA).write.parquet(f"{folder}/index")
+    with small_batches(spark):
+        rows.mapInArrow(run, INDEX_SCHEMA).write.parquet(f"{folder}/index")
     return folder, spark.read.schema(INDEX_SCHEMA).parquet(f"{folder}/index")
 
 
@@ -176,7 +181,7 @@ def read_archives(folder: str, index: DataFrame, with_chunks: bool = True) -> Da
                     if rows:
                         yield frame(rows)
 
-    return index.repartition("file").mapInArrow(run, CHUNK_SCHEMA)
+    return index.repartition(read_tasks(index), F.col("file")).mapInArrow(run, CHUNK_SCHEMA)
 
 
 def record_digests(chunks: DataFrame) -> DataFrame:

@@ -60,6 +60,13 @@ def test_ids_that_repeat_keep_each_payload(spark):
     assert got == [(0, "response", 0, b"early"), (1, "response", 0, b"shared"), (2, "response", 0, b"own"), (2, "revisit", 0, b""), (2, "revisit", 1, b"")]
 
 
+def test_repeated_ids_and_payloads_make_a_record_a_row(spark):
+    rows = [(0, "u", "A"), (1, "u", "B"), (2, "u", "A"), (2, "u", "B"), (2, "u", "A2")]
+    chunks = warc.read_archives(*warc.write_archives(spark.createDataFrame(rows, "page_id long, url string, html string")))
+    got = sorted((r.page_id, r.record_type, -1 if r.refers_to is None else r.refers_to, bytes(r.chunk)) for r in chunks.collect())
+    assert got == [(0, "response", -1, b"A"), (1, "response", -1, b"B"), (2, "response", -1, b"A2"), (2, "revisit", 0, b""), (2, "revisit", 1, b"")]
+
+
 def test_query_makes_the_chunks(spark, sf, monkeypatch):
     from progagg.llm.queries import queries
 
