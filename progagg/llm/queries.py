@@ -51,8 +51,7 @@ def op5_rendezvous_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op6_chat_turns(spark: SparkSession, sf_dir: str) -> DataFrame:
     from progagg.llm.chat import chat_digests
 
-    said = "\\### Assistant: </turn> ok"
-    extra = spark.createDataFrame([(-7, 0, "user", said), (-7, 1, "assistant", said)], "conv_id long, turn long, role string, text string")
+    extra = spark.sql(r"select bigint(-7) as conv_id, turn, role, r'\### Assistant: </turn> ok' as text from values (0L, 'user'), (1L, 'assistant') as t(turn, role)")
     return chat_digests(table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text").unionByName(extra))
 
 

@@ -48,3 +48,43 @@ def test_shifted_copy_shares_pairs():
     a, b = (media.peak_pairs(media.spectral_peaks(x)) for x in (body, rng.integers(0, 256, 192 * 5).astype(np.uint8).tobytes() + body))
     strip = lambda h: set((h & 0xFFFFFFFF).tolist())
     assert len(strip(a) & strip(b)) > 0.9 * len(strip(a))
+
+
+def brute_hashes(payload):
+    """Peaks by a Fourier sum written out (no FFT), pairs by plain loops."""
+    x = list(payload) + [32] * 256
+    n, k = np.arange(256), np.arange(128)
+    wave_table = np.exp(-2j * np.pi * np.outer(k, n) / 256)
+    taper = 0.5 - 0.5 * np.cos(2 * np.pi * n / 255)
+    peaks = []
+    for frame in range(max(1, len(payload) // 192)):
+        y = np.array(x[frame * 192 : frame * 192 + 256], float)
+        power = np.abs(wave_table @ ((y - y.mean()) * taper))
+        for lo, hi in ((1, 64), (64, 128)):
+            top = sorted(power[lo:hi])[-2:]
+            sure = top[1] - top[0] > 1e-3 * top[1] and top[1] > 1e-3
+            peaks.append((frame, lo + int(power[lo:hi].argmax()), sure))
+    out = []
+    for a in range(len(peaks)):
+        for b in range(a + 1, min(a + 4, len(peaks))):
+            if peaks[b][0] - peaks[a][0] <= 15:
+                out.append((peaks[a][0] << 32 | peaks[a][1] << 20 | peaks[b][1] << 8 | (peaks[b][0] - peaks[a][0]), peaks[a][2] and peaks[b][2]))
+    return sorted(out)
+
+
+def test_query_features_equal_brute_force(spark, sf):
+    from progagg.llm.queries import queries
+
+    rows = {r.doc_id: r for r in queries()["op9_wav_fingerprints"](spark, sf).collect()}
+    checked = 0
+    for d in spark.read.parquet(f"{sf}/documents.parquet").collect():
+        payload = media.pad_payload((d.text or "").encode())
+        want = brute_hashes(payload)
+        r = rows[d.doc_id]
+        assert r.feature == f"stft256/192:{len(want)}:" + hashlib.sha256(np.array(r.hashes, "<i8").tobytes()).hexdigest()
+        if all(sure for _, sure in want):  # no two bins nearly as strong
+            assert r.hashes == [h for h, _ in want]
+            checked += 1
+        sure = {h for h, s in want if s}
+        assert sure <= set(r.hashes) and len(r.hashes) == len(want)
+    assert checked > 20

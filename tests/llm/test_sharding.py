@@ -1,3 +1,5 @@
+import hashlib
+import math
 import zlib
 from collections import Counter, defaultdict
 
@@ -41,3 +43,31 @@ def test_query_reads_every_row(spark, sf):
     assert out.count() == spark.read.parquet(f"{sf}/documents.parquet").count()
     assert {r.law for r in out.select("law").distinct().collect()} == {"key"}
     assert "Python" not in out._jdf.queryExecution().toString()
+
+
+def brute_shard(key, n, weights=None):
+    """The shard of the greatest score, from hashlib's md5; the smallest of equal ones."""
+    scores = []
+    for s in range(n):
+        digits = hashlib.md5(f"shard:{key}:{s // 4}".encode()).hexdigest()[8 * (s % 4) : 8 * (s % 4) + 8]
+        scores.append(int(digits, 16) if weights is None else -weights[s] / math.log((int(digits, 16) + 0.5) / 2**32))
+    return max(range(n), key=lambda s: (scores[s], -s))
+
+
+def test_query_equals_brute_force(spark, sf):
+    from progagg.llm.queries import queries
+
+    rows = queries()["op5_rendezvous_shards"](spark, sf).collect()
+    slots = defaultdict(list)
+    for r in rows:
+        assert (r.shard, r.grown_shard) == (brute_shard(r.doc_id, 24), brute_shard(r.doc_id, 25))
+        slots[r.shard].append(r.slot)
+    assert all(sorted(s) == list(range(len(s))) for s in slots.values())
+    texts = {r.doc_id: (r.text or "").encode() for r in spark.read.parquet(f"{sf}/documents.parquet").collect()}
+    assert {r.doc_id: (r["size"], r.text_crc32) for r in rows} == {k: (len(v) + 8, zlib.crc32(v)) for k, v in texts.items()}
+
+
+def test_weighted_shards_equal_brute_force(spark, sf):
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    rows = assign_shards(docs, 3, weights=[1.0, 2.0, 5.0], grown_weight=2.0).collect()
+    assert all(r.shard == brute_shard(r.doc_id, 3, [1, 2, 5]) and r.grown_shard == brute_shard(r.doc_id, 4, [1, 2, 5, 2]) for r in rows)
