@@ -290,13 +290,14 @@ def outlines(pages: DataFrame) -> DataFrame:
     return _mapped(pages, _CANDIDATES, lambda outline, main_sha, within, around: (main_sha, within, around))
 
 
-def packed_blocks(pages: DataFrame) -> DataFrame:
-    """Text blocks of every page, compressed, each one's element, and the hashes and parents of the elements."""
+def parsed_pages(pages: DataFrame) -> DataFrame:
+    """Template candidates of every page; its text blocks, compressed, each one's element, and the hashes and parents of the elements."""
 
     def row(outline, main_sha, within, around) -> tuple:
-        return main_sha is not None, zlib.compress("\n".join(t for t, _, _ in outline.blocks).encode("utf-8"), 1), [k for _, k, _ in outline.blocks], outline.digest, outline.parent
+        packed = zlib.compress("\n".join(t for t, _, _ in outline.blocks).encode("utf-8"), 1)
+        return main_sha, within, around, main_sha is not None, packed, [k for _, k, _ in outline.blocks], outline.digest, outline.parent
 
-    return _mapped(pages, _PACKED, row)
+    return _mapped(pages, _CANDIDATES | _PACKED, row)
 
 
 def _kept_text(text: str, element: list[int], digest: list[int], parent: list[int], gone: list[int], main: bool) -> str:
@@ -364,7 +365,8 @@ def extract_main_text(pages: DataFrame, min_pages: int = MIN_PAGES) -> DataFrame
     Null or empty html gives empty text; repeated rows give repeated results;
     ids and urls may be null.
     """
-    outline = stored(outlines(pages), "outline")
+    parsed = stored(parsed_pages(pages), "parsed")  # each page is parsed once
+    outline = parsed.select(*_CANDIDATES)
     main = F.col("main_sha").isNotNull()
     found = outline.select("page_id", "url", "html_sha", _host(F.col("url")).alias("host"), main.alias("main"), F.explode(F.when(main, F.col("within")).otherwise(F.col("around"))).alias("subtree"))
     gone = (
@@ -382,5 +384,5 @@ def extract_main_text(pages: DataFrame, min_pages: int = MIN_PAGES) -> DataFrame
                 texts.append(text if not gone.is_valid else _kept_text(text, element.as_py(), digest.as_py(), parent.as_py(), gone.as_py(), main.as_py()))
             yield pa.RecordBatch.from_arrays([b.column("page_id"), b.column("url"), pa.array(texts, pa.string())], names=["page_id", "url", "text"])
 
-    both = packed_blocks(pages).join(gone, same, "left").select("page_id", "url", "main", "packed", "element", "digest", "parent", "gone")
+    both = parsed.select(*_PACKED).join(gone, same, "left").select("page_id", "url", "main", "packed", "element", "digest", "parent", "gone")
     return both.mapInArrow(run, "page_id long, url string, text string").withColumn("n_chars", F.length("text").cast("long"))
