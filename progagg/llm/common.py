@@ -34,7 +34,23 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     path = scratch(df.sparkSession, name)
     with small_batches(df.sparkSession):
         df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out._stored_at = path
+    return out
+
+
+def forget(*frames: DataFrame) -> None:
+    """Delete stored tables that nothing reads any more, and let Spark drop the shuffle files of plans that are gone."""
+    import gc
+
+    for df in frames:
+        if (path := getattr(df, "_stored_at", None)) is not None:
+            spark = df.sparkSession
+            own = spark._jvm.org.apache.hadoop.fs.Path(path)
+            own.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).delete(own, True)
+    if frames:
+        gc.collect()
+        frames[0].sparkSession._jvm.System.gc()
 
 
 def read_tasks(files: DataFrame) -> int:

@@ -32,7 +32,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from progagg.llm import shingles as sh
-from progagg.llm.common import stored
+from progagg.llm.common import forget, stored
 
 NUM, DEN = 75, 100
 #: Ids that may be broadcast to pick candidate texts; beyond it they are joined.
@@ -190,7 +190,9 @@ def _linked(docs: DataFrame, sets: DataFrame, pairs: DataFrame, num: int, den: i
     members, leaders = (_sets_of(docs, allowed.select(F.col(c).alias("doc_id")).distinct(), n_words) for c in ("b", "a"))
     with_b = allowed.join(members.select(F.col("doc_id").alias("b"), F.col("own_set").alias("xb")), "b")
     with_a = with_b.join(leaders.select(F.col("doc_id").alias("a"), F.col("own_set").alias("xa")), "a")
-    return with_a.mapInArrow(verify, "a long, b long").distinct()
+    links = stored(with_a.mapInArrow(verify, "a long, b long").distinct(), "links")
+    forget(allowed)
+    return links
 
 
 def components(links: DataFrame) -> DataFrame:
@@ -210,9 +212,12 @@ def components(links: DataFrame) -> DataFrame:
         jump = labels.select(F.col("node").alias("low"), F.col("label").alias("further"))
         jumped = stored(low.join(jump, "low", "left").select("node", "old", F.least("low", F.coalesce("further", "low")).alias("label")), "jumped")
         if jumped.where("label <> old").limit(1).count() == 0:
+            forget(edges, jumped)
             return labels  # nothing to hand on either
         handed = jumped.where("label < old").groupBy(F.col("old").alias("node")).agg(F.min("label").alias("handed"))
+        before = labels
         labels = stored(jumped.join(handed, "node", "left").select("node", F.least("label", "handed").alias("label")), "labels")
+        forget(before, jumped)
 
 
 def _classes(sets: DataFrame) -> DataFrame:
@@ -228,7 +233,9 @@ def _classes(sets: DataFrame) -> DataFrame:
     marked = keyed.join(F.broadcast(classes.where(hot).select(*keys, F.col("rep").alias("hot_rep"))), keys, "left")
     seldom = marked.where("hot_rep is null").join(classes.where(~hot), keys).select("doc_id", "rep", "n_shingles")
     often = marked.where("hot_rep is not null").select("doc_id", F.col("hot_rep").alias("rep"), "n_shingles")
-    return stored(seldom.unionByName(often).distinct(), "reps")
+    reps = stored(seldom.unionByName(often).distinct(), "reps")
+    forget(classes)
+    return reps
 
 
 def _open_groups(tied: DataFrame, reps: DataFrame, failed: DataFrame) -> DataFrame:
@@ -295,6 +302,17 @@ def _by_group(rows: DataFrame) -> DataFrame:
     return rows.repartition("sig", "i", "j").sortWithinPartitions("sig", "i", "j")
 
 
+def _distinct_comparisons(members: DataFrame) -> DataFrame:
+    """The members of one comparison of each make: groups that hold the same near members are checked once."""
+    by = ["sig", "i", "j"]
+    side = F.col("own") == F.col("i")
+    make = members.groupBy(*by).agg(
+        F.count(F.lit(1)).alias("m"), F.bit_xor(F.xxhash64("node", side)).alias("x"), F.sum(F.shiftright(F.xxhash64("node", side, F.lit(1)), 24)).alias("y")
+    )
+    kept = make.groupBy("m", "x", "y", (F.col("i") == F.col("j")).alias("same")).agg(F.min(F.struct(*by)).alias("one")).select("one.*")
+    return members.join(kept, by, "left_semi")
+
+
 def _group_links(docs: DataFrame, groups: DataFrame, labels: DataFrame, sets: DataFrame, num: int, den: int, n_words: int) -> DataFrame:
     """Links (a, b) between different components inside the groups, at most one a member and block comparison."""
     dealt = stored(_dealt(groups, labels), "dealt")
@@ -309,7 +327,8 @@ def _group_links(docs: DataFrame, groups: DataFrame, labels: DataFrame, sets: Da
             yield from part.select(["sig", "i", "j", "own", "node", "label"]).filter(pa.array(keep)).to_batches()
 
     near_members = stored(_by_group(dealt.join(marks, ["node", "n_shingles"])).mapInArrow(near, _NEAR), "near")
-    own = _sets_of(docs, near_members.select(F.col("node").alias("doc_id")).distinct(), n_words).select(F.col("doc_id").alias("node"), "own_set")
+    checked = stored(_distinct_comparisons(near_members), "checked")
+    own = _sets_of(docs, checked.select(F.col("node").alias("doc_id")).distinct(), n_words).select(F.col("doc_id").alias("node"), "own_set")
 
     def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part, group in _whole_groups(batches):
@@ -318,7 +337,9 @@ def _group_links(docs: DataFrame, groups: DataFrame, labels: DataFrame, sets: Da
             a, b = node[a], node[b]
             yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b), pa.int64()), pa.array(np.maximum(a, b), pa.int64())], names=["a", "b"])
 
-    return _by_group(near_members.join(own, "node")).mapInArrow(verify, "a long, b long").distinct()
+    links = stored(_by_group(checked.join(own, "node")).mapInArrow(verify, "a long, b long").distinct(), "links")
+    forget(dealt, near_members, checked)
+    return links
 
 
 def _words_of(column) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -407,21 +428,26 @@ def similarity_components(docs: DataFrame, num: int = NUM, den: int = DEN, n_wor
     sets = stored(set_table(docs, n_words), "sets")
     reps = _classes(sets)
     tied = stored(_tied(_holder_rows(docs, num, den, n_words)), "tied")
+    forget(tied.limit(0))  # its shuffle files
 
     raw = tied.select("leader", "member").distinct()
     mapped = raw.join(reps.select(F.col("doc_id").alias("leader"), F.col("rep").alias("ra")), "leader").join(reps.select(F.col("doc_id").alias("member"), F.col("rep").alias("rb")), "member")
     mapped = stored(mapped.select("leader", "member", F.least("ra", "rb").alias("a"), F.greatest("ra", "rb").alias("b")).where("a <> b"), "pairs")
-    links = stored(_linked(docs, sets, mapped.select("a", "b").distinct(), num, den, n_words), "links")
+    found = _linked(docs, sets, mapped.select("a", "b").distinct(), num, den, n_words)
     # rows of one id with several sets hang together as well
     same_id = reps.groupBy("doc_id").agg(F.min("rep").alias("a"), F.max("rep").alias("b")).where("a <> b").select("a", "b")
-    links = links.unionByName(same_id)
+    links = found.unionByName(same_id)
     labels = components(links)
 
     end = lambda x: labels.select(F.col("node").alias(x), F.col("label").alias(f"l{x}"))
     failed = mapped.join(end("a"), "a", "left").join(end("b"), "b", "left").where("coalesce(la, a) <> coalesce(lb, b)").select("leader", "member")
-    more = stored(_group_links(docs, stored(_open_groups(tied, reps, failed), "open"), labels, sets, num, den, n_words), "links")
+    groups = stored(_open_groups(tied, reps, failed), "open")
+    forget(mapped, tied)
+    more = _group_links(docs, groups, labels, sets, num, den, n_words)
     if more.limit(1).count():
-        labels = components(links.unionByName(more))
+        before, labels = labels, components(links.unionByName(more))
+        forget(before)
+    forget(groups, found, more)
 
     named = reps.groupBy("doc_id").agg(F.min("rep").alias("rep")).join(labels.select(F.col("node").alias("rep"), "label"), "rep", "left")
     named = named.select("doc_id", F.coalesce("label", "rep").alias("component_id"))
