@@ -24,7 +24,7 @@ from progagg.llm.chunk_ids import ChunkIds, code_points, ranges, text_of
 SPACE = "▁"
 #: Chunks whose ids a Python worker keeps; bounds its memory.
 CACHE_CHUNKS = 500_000
-BATCH_CHARS = 2 << 20  # characters of texts that are encoded and checked at once; a longer text goes alone
+BATCH_CHARS = 1 << 20  # characters of texts that are encoded and checked at once; a longer text goes alone
 LONG_CHUNK = 64  # characters; longer chunks are rare, not kept and merged one by one
 NEVER = np.iinfo(np.int32).max
 SCHEMA = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
