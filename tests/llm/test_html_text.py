@@ -1,5 +1,9 @@
+import hashlib
+import random
 import re
 
+from pyspark.sql import functions as F
+
 from progagg.llm import html_text as ht
 
 
@@ -117,3 +121,45 @@ def test_counts_match_brute_force(spark):
     outline = ht.outlines(spark.createDataFrame(rows, "page_id long, url string, html string"))
     got = {(r.host, r.subtree) for r in ht.template_subtrees(outline).where("not main").collect()}
     assert got == brute_templates(rows, ht.MIN_PAGES) and len(got) > 6
+
+
+def shuffled_bytes(spark):
+    sc = spark.sparkContext
+    sc._jsc.sc().listenerBus().waitUntilEmpty()
+    store, empty = sc._jsc.sc().statusStore(), sc._jvm.java.util.ArrayList()
+    stages = store.stageList(empty, False, False, sc._gateway.new_array(sc._jvm.double, 0), empty)
+    return sum(stages.apply(k).shuffleWriteBytes() for k in range(stages.size()))
+
+
+def test_texts_are_not_shuffled(spark):
+    words = random.Random(7)
+    top = "<div><p>Site name</p></div><p>"
+    rows = [(k, f"http://h{k % 4}.example/{k}", f"{top}{words.randbytes(20_000).hex()}</p>") for k in range(100)]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string").repartition(4).checkpoint()
+    before, key = shuffled_bytes(spark), "spark.sql.autoBroadcastJoinThreshold"
+    threshold = spark.conf.get(key)
+    try:
+        spark.conf.set(key, "-1")  # joins as on large tables
+        got = {r.page_id: r.text for r in ht.extract_main_text(pages).select("page_id", F.md5("text").alias("text")).collect()}
+    finally:
+        spark.conf.set(key, threshold)
+    assert got == {k: hashlib.md5(html[len(top) : -4].encode()).hexdigest() for k, _, html in rows}
+    assert shuffled_bytes(spark) - before < 200_000  # the texts are 4 MB, 2 MB compressed
+
+
+def test_records_of_several_parts_and_batches(spark):
+    words = random.Random(8)
+    long = {3: 3_000_000, 4: 700_000, 5: 700_000, 6: 700_000}  # some records start in one part and end in another
+    menu = "".join(f"<ul><li>menu {k}</li></ul>" for k in range(8))
+    rows = [(k % 50, f"http://h.example/{k}", f"{menu}<p>page {k} {words.randbytes(long.get(k, 10)).hex()}</p>") for k in range(60)]
+    rows += [(None, None, None), (70, "http://other.example/", f"{menu}<p>alone</p>"), (71, "http://other.example/", "")]
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(key)
+    try:
+        spark.conf.set(key, "3")  # the subtrees of a page come in several batches
+        got = ht.extract_main_text(spark.createDataFrame(rows, "page_id long, url string, html string").coalesce(1)).collect()
+    finally:
+        spark.conf.set(key, before)
+    alone = "\n".join(f"menu {k}" for k in range(8)) + "\nalone"
+    expected = [(i, url, html[len(menu) + 3 : -4]) for i, url, html in rows[:60]] + [(None, None, ""), (70, "http://other.example/", alone), (71, "http://other.example/", "")]
+    assert sorted(((r.page_id, r.url, r.text) for r in got), key=str) == sorted(expected, key=str)
