@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from progagg.session import scratch_folder
 
 BATCH_BYTES = 4 << 20
+BATCH_KEY = "spark.sql.execution.arrow.maxBytesPerBatch"
 
 
 def scratch(spark: SparkSession, name: str) -> str:
@@ -17,16 +18,33 @@ def scratch(spark: SparkSession, name: str) -> str:
     return f"{scratch_folder(spark)}/{name}-{uuid.uuid4().hex}"
 
 
+def bound_batches(spark: SparkSession) -> None:
+    """From now on Arrow batches of BATCH_BYTES at most go to the session's Python workers: rows can be large, and each batch is held several times."""
+    spark.conf.set(BATCH_KEY, str(BATCH_BYTES))
+
+
 @contextmanager
 def small_batches(spark: SparkSession):
-    """Arrow batches of BATCH_BYTES at most go to Python workers while this lasts: rows can be large, and each batch is held several times."""
-    key = "spark.sql.execution.arrow.maxBytesPerBatch"
-    before = spark.conf.get(key)
-    spark.conf.set(key, str(BATCH_BYTES))
+    """``bound_batches`` while this lasts."""
+    before = spark.conf.get(BATCH_KEY)
+    bound_batches(spark)
     try:
         yield
     finally:
-        spark.conf.set(key, before)
+        spark.conf.set(BATCH_KEY, before)
+
+
+def give_back() -> None:
+    """Hand this Python worker's free memory back to the system: Spark keeps idle workers, with all that their allocators hold."""
+    import ctypes
+    import sys
+
+    import pyarrow as pa
+
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None) if sys.platform == "linux" else None  # glibc has it
+    if trim:
+        trim(0)
 
 
 def stored(df: DataFrame, name: str) -> DataFrame:

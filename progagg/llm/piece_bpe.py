@@ -20,11 +20,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from progagg.llm.chunk_ids import ChunkIds, code_points, ranges, text_of
+from progagg.llm.common import give_back
 
 SPACE = "▁"
 #: Chunks whose ids a Python worker keeps; bounds its memory.
 CACHE_CHUNKS = 500_000
-BATCH_CHARS = 1 << 20  # characters of texts that are encoded and checked at once; a longer text goes alone
+BATCH_CHARS = 1 << 18  # characters of texts that are encoded and checked at once; a longer text goes alone
 LONG_CHUNK = 64  # characters; longer chunks are rare, not kept and merged one by one
 NEVER = np.iinfo(np.int32).max
 SCHEMA = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
@@ -275,6 +276,7 @@ def encode_documents(docs: DataFrame, model_path: str, check: bool = True) -> Da
             column = b.column("text")
             counts, ids, decoded = zip(*digests(model, (v.as_py() for v in column), check)) if b.num_rows else ((), (), ())
             yield pa.RecordBatch.from_arrays([b.column("doc_id").cast(pa.int64()), pa.array(counts, pa.int64()), pa.array(ids, pa.string()), pa.array(decoded, pa.string())], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
+        give_back()
 
     return docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).mapInArrow(run, SCHEMA)
 
@@ -293,5 +295,6 @@ def encode_ids(docs: DataFrame, model_path: str) -> DataFrame:
             texts = (v.as_py() or "" for v in b.column("text"))
             ids = [np.append(own, model.end) for part in _batches(texts) for own in model.ids_of(part)]
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(ids, pa.list_(pa.int32()))], names=[*b.schema.names, "token_ids"])
+        give_back()
 
     return docs.mapInArrow(run, schema)

@@ -68,3 +68,48 @@ def test_default_checks_every_batch(monkeypatch):
     monkeypatch.setattr(wrong, "encode", lambda text: [1])
     with pytest.raises(AssertionError):
         list(pb.digests(wrong, texts))
+
+
+def test_a_batch_of_new_chunks_takes_little_memory():
+    import tracemalloc
+
+    rng = random.Random(0)
+    words = ["".join(rng.choice("etaoinshrdlu") for _ in range(rng.randrange(2, 12))) for _ in range(60_000)]
+    texts = [" ".join(rng.choice(words) for _ in range(300)) for _ in range(600)]
+    model = pb.PieceModel(PATH)
+    assert sum(map(len, texts)) > 1 << 20
+    tracemalloc.start()
+    try:
+        before = tracemalloc.get_traced_memory()[0]
+        assert sum(1 for _ in pb.digests(model, iter(texts))) == len(texts)
+        assert tracemalloc.get_traced_memory()[1] - before < 32_000_000
+    finally:
+        tracemalloc.stop()
+
+
+def test_a_task_gives_its_free_memory_back(spark, monkeypatch):
+    import ctypes
+    import sys
+    from pathlib import Path
+
+    import pyarrow as pa
+    from progagg.llm.common import give_back
+
+    class Docs:  # hands over what a task runs
+        columns, schema = ["doc_id", "text"], spark.createDataFrame([], "doc_id long, text string").schema
+        select = lambda self, *a: self
+        mapInArrow = lambda self, run, schema: run
+
+    calls = []
+    monkeypatch.setattr(pb, "give_back", lambda: calls.append(1))
+    for f in (pb.encode_documents, pb.encode_ids):
+        out = f(Docs(), PATH)(iter([pa.RecordBatch.from_pydict({"doc_id": [1, 2], "text": ["a text", ""]})] * 2))
+        assert sum(b.num_rows for b in out) == 4
+    assert calls == [1, 1]
+    if sys.platform == "linux" and hasattr(ctypes.CDLL(None), "malloc_trim"):
+        held = lambda: int(Path("/proc/self/statm").read_text().split()[1]) * 4096
+        blocks = [bytes(2000) for _ in range(50_000)]
+        blocks = blocks[::25]  # what is left keeps the heap from shrinking by itself
+        full = held()
+        give_back()
+        assert full - held() > 30_000_000

@@ -19,3 +19,21 @@ def test_run_against_brute_force(spark, sf):
 def test_stages_keep_columns(spark, sf, odd_docs):
     for name, stage in cp.STAGES[1:-1]:
         assert stage(spark, odd_docs, sf).columns == odd_docs.columns, name
+
+
+def test_stages_bound_the_batches_of_python_workers(spark, sf, odd_docs, monkeypatch):
+    from progagg.llm.common import BATCH_BYTES, BATCH_KEY
+
+    for f in ("keep_good", "one_of_each", "remove_documents", "encode_documents"):
+        monkeypatch.setattr(cp, f, lambda docs, *a: docs)
+    before = spark.conf.get(BATCH_KEY)
+    try:
+        for name, stage in cp.STAGES:
+            spark.conf.set(BATCH_KEY, "64m")
+            stage(spark, odd_docs, sf)
+            assert spark.conf.get(BATCH_KEY) == str(BATCH_BYTES), name  # the result is computed later
+        spark.conf.set(BATCH_KEY, "64m")
+        cp.run(spark, sf)
+        assert spark.conf.get(BATCH_KEY) == "64m"
+    finally:
+        spark.conf.set(BATCH_KEY, before)
