@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
 
 from progagg.llm import shingles as sh
-from progagg.llm.common import stored
+from progagg.llm.common import give_back, stored
 
 WORD_BUCKETS = 64
 SOURCE_BUCKETS = 24
@@ -340,5 +340,6 @@ def keep_good(docs: DataFrame, labels: DataFrame, threshold: float = 0.5) -> Dat
         for b in batches:
             both, *_ = model.log_odds(*_batch_features(b))
             yield b.filter(pa.array(_sigmoid(both) >= threshold if model.usable else np.ones(b.num_rows, bool)))
+        give_back()
 
     return docs.mapInArrow(run, schema)

@@ -97,3 +97,18 @@ def test_query_equals_a_dense_reference(spark, sf):
     rows = queries()["op4_cotrained_quality"](spark, sf).collect()
     assert len(rows) == len(want) and all(abs(r.p_good - want[r.doc_id]) < 1e-5 for r in rows)
     assert all(r.keep == (want[r.doc_id] >= 0.5) for r in rows)
+
+
+def test_a_task_of_keep_good_gives_its_free_memory_back(odd_docs, monkeypatch):
+    import pyarrow as pa
+
+    class Docs:  # hands over what a task runs
+        columns, schema = odd_docs.columns, odd_docs.schema
+        mapInArrow = lambda self, run, schema: run
+
+    calls = []
+    monkeypatch.setattr(ql, "give_back", lambda: calls.append(1))
+    monkeypatch.setattr(ql, "train", lambda docs, labels: ql.QualityModel(*[ql.View(np.zeros(w), np.ones(w), np.zeros(w)) for w in (ql.TEXT_WIDTH, ql.META_WIDTH)], 0.0, False))
+    batch = pa.RecordBatch.from_pylist([r.asDict() for r in odd_docs.collect()])
+    out = ql.keep_good(Docs(), None)(iter([batch, batch]))
+    assert sum(b.num_rows for b in out) == 22 and calls == [1]
