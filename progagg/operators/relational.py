@@ -7,6 +7,8 @@ from collections.abc import Sequence
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from progagg.functions import ranking
+
 
 def with_blocks(df: DataFrame, id_expr: str, rows_per_block: int) -> DataFrame:
     """The table with the logical block of every row."""
@@ -19,7 +21,9 @@ def masked_sum(df: DataFrame, by: Sequence[str], value: str, masks: dict[str, st
 
 
 def equi_join(left: DataFrame, right: DataFrame, on: str, how: str = "inner", strategy: str | None = None) -> DataFrame:
-    """Equi, semi, anti and outer joins; ``strategy``: shuffle_hash, merge or broadcast."""
+    """Equi, semi, anti and outer joins; ``strategy``: shuffle_hash, merge or broadcast, which merges a right side of more than BROADCAST_ROWS rows (counted first)."""
+    if strategy == "broadcast" and right.count() > ranking.BROADCAST_ROWS:
+        strategy = "merge"  # the hint, as statistics of small files could still lead to a broadcast
     return left.join(right.hint(strategy) if strategy else right, F.expr(on), how)
 
 
