@@ -144,7 +144,9 @@ def cell_counts(rows: DataFrame) -> DataFrame:
 
 def allocation(rows: DataFrame, opts: TwoPhase) -> DataFrame:
     """n_h of every stratum under equal or Neyman allocation of the same total as the plain fraction."""
-    per = rows.groupBy("h").agg(F.count(F.lit(1)).alias("n1"), F.coalesce(F.stddev_pop("x"), F.lit(0.0)).alias("sd"))
+    # merged means of equal values are off by a rounding, and their deviation, at 1e-16, would weigh as much as the 1e-12 below
+    spread = F.when(F.min("x") < F.max("x"), F.stddev_pop("x")).otherwise(F.lit(0.0))
+    per = rows.groupBy("h").agg(F.count(F.lit(1)).alias("n1"), spread.alias("sd"))
     every = Window.partitionBy(F.lit(1))  # strata, not rows
     total = F.ceil(F.sum("n1").over(every) * F.lit(opts.f2))
     share = F.lit(1.0) / F.count(F.lit(1)).over(every) if opts.alloc == "equal" else (F.col("n1") * F.col("sd") + 1e-12) / F.sum(F.col("n1") * F.col("sd") + 1e-12).over(every)
